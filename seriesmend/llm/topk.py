@@ -103,12 +103,19 @@ class BitSlicedBlock:
         return np.flatnonzero(np.unpackbits(np.frombuffer(found.to_bytes(-(-self.n // 8), "little"), np.uint8), bitorder="little", count=self.n))
 
 
-def _matrix(vectors: list[bytes], dims: int) -> np.ndarray:
-    out = np.zeros((len(vectors), dims), np.int64)
-    for i, v in enumerate(vectors):
-        row = np.frombuffer(v, np.int64)
+def _packed(table: pa.Table) -> tuple[pa.Array, pa.Array, pa.Array]:
+    """Ids, one matrix of all vectors in the narrowest integers that hold it, and its type."""
+    rows = [np.frombuffer(v, np.int64) for v in table.column("v").to_pylist()]
+    out = np.zeros((len(rows), max(map(len, rows))), np.int64)
+    for i, row in enumerate(rows):
         out[i, : len(row)] = row
-    return out
+    low, high = (int(out.min()), int(out.max())) if out.size else (0, 0)
+    kind = next(k for k in ("<i1", "<i2", "<i4", "<i8") if np.iinfo(k).min <= low and high <= np.iinfo(k).max)
+    return pa.array([table.column("vec_id").to_pylist()], pa.list_(pa.int64())), pa.array([out.astype(kind).tobytes()], pa.binary()), pa.array([kind], pa.string())
+
+
+def _matrix(ids: list, data: bytes, kind: str) -> np.ndarray:
+    return np.frombuffer(data, kind).astype(np.int64).reshape(len(ids), -1)
 
 
 def quantised(vectors: DataFrame, scale: float = 64.0) -> DataFrame:
@@ -125,36 +132,34 @@ def quantised(vectors: DataFrame, scale: float = 64.0) -> DataFrame:
     return rows.mapInArrow(pack, "vec_id long, v binary")
 
 
-def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0, block_rows: int = 16384, query_group: int = 64) -> DataFrame:
+def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0, block_rows: int = 8192, query_group: int = 512) -> DataFrame:
     """query_id, rank, vec_id, score: each query's k best candidates among all rows."""
     index = quantised(vectors, scale)
     n = vectors.count()
-    blocks, groups = -(-max(n, 1) // block_rows), max(1, -(-n // (query_group * 20)))
+    blocks, groups = -(-max(n, 1) // block_rows), max(1, -(-index.where(is_query).count() // query_group))
     dealt = index.withColumn("block", F.pmod(F.xxhash64("vec_id", "v", F.lit(1)), F.lit(blocks)).cast("int"))
     queries = index.where(is_query).dropDuplicates(["vec_id", "v"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(2)), F.lit(groups)).cast("int"))
 
-    def gather(table: pa.Table) -> pa.Table:
-        return pa.table({"part": table.column("part").slice(0, 1), "ids": pa.array([table.column("vec_id").to_pylist()], pa.list_(pa.int64())), "vs": pa.array([table.column("v").to_pylist()], pa.list_(pa.binary()))})
+    def gathered(key: str, p: str):
+        def run(table: pa.Table) -> pa.Table:
+            return pa.Table.from_arrays([table.column(key).slice(0, 1), *_packed(table)], names=[key, f"{p}_ids", f"{p}_data", f"{p}_kind"])
+
+        return run, f"{key} int, {p}_ids array<long>, {p}_data binary, {p}_kind string"
 
-    packed = queries.groupBy("part").applyInArrow(gather, "part int, ids array<long>, vs array<binary>")
-    built = dealt.groupBy("block").applyInArrow(
-        lambda t: pa.table({"block": t.column("block").slice(0, 1), "b_ids": pa.array([t.column("vec_id").to_pylist()], pa.list_(pa.int64())), "b_vs": pa.array([t.column("v").to_pylist()], pa.list_(pa.binary()))}),
-        "block int, b_ids array<long>, b_vs array<binary>",
-    )
+    packed = queries.groupBy("part").applyInArrow(*gathered("part", "q"))
+    built = dealt.groupBy("block").applyInArrow(*gathered("block", "b"))
     sent = packed.withColumn("block", F.explode(F.expr(f"sequence(0, {blocks - 1})")))
-    paired = sent.join(built, "block").select("block", "part", "ids", "vs", "b_ids", "b_vs").repartition(F.col("block"), F.col("part"))
+    paired = sent.join(built, "block").select("q_ids", "q_data", "q_kind", "b_ids", "b_data", "b_kind", "block", "part").repartition(F.col("block"), F.col("part"))
 
     def search(batches):
-        cached: tuple = (None, None)
         for batch in batches:
             for row in range(batch.num_rows):
-                number, _, ids, vs, b_ids, b_vs = (batch.column(c)[row].as_py() for c in range(6))
-                dims = max(len(x) // 8 for x in (*vs, *b_vs))
-                if cached[0] != (number, dims):
-                    cached = ((number, dims), BitSlicedBlock(np.array(b_ids), _matrix(b_vs, dims)))
-                block = cached[1]
+                q_ids, q_data, q_kind, b_ids, b_data, b_kind = (batch.column(c)[row].as_py() for c in range(6))
+                queries, rows = _matrix(q_ids, q_data, q_kind), _matrix(b_ids, b_data, b_kind)
+                dims = min(queries.shape[1], rows.shape[1])  # what one side lacks counts as zero
+                queries, block = queries[:, :dims], BitSlicedBlock(np.array(b_ids), np.ascontiguousarray(rows[:, :dims]))
                 out = []
-                for qid, q in zip(ids, _matrix(vs, dims), strict=True):
+                for qid, q in zip(q_ids, queries, strict=True):
                     own = int((block.ids == qid).sum())
                     at = block.top(q, k + own)
                     at = at[block.ids[at] != qid]
