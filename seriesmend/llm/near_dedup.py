@@ -10,6 +10,7 @@ of copies costs one row.  Representatives that share a band bucket are candidate
 never emit all pairs: each round a few pivots per bucket are tested against the bucket's
 members of other components, and a bucket is finished when its untested members all lie in
 one component.  Every pair of a bucket is thus tested or already connected; no cap applies.
+Tests run from cheap to full: set sizes, signature bits (in the join), then the full sets.
 Misses come only from banding (32 bands of 4 rows: below 1e-7 for a link at 0.8).
 
 Defined cases.  Repeated rows are copies of each other.  A null doc_id stands alone
@@ -71,6 +72,22 @@ def minima(items: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return best
 
 
+def sketch(sig: np.ndarray) -> np.ndarray:
+    """The lowest four bits of every minimum, packed into 64-bit words.
+
+    A minimum that two sets do not share differs in two of its four bits on average, so the
+    number of differing bits measures 1 - similarity with word operations only."""
+    bits = ((sig[:, None] >> np.arange(4, dtype=np.uint32)) & 1).astype(np.uint8).ravel()
+    packed = np.packbits(np.pad(bits, (0, -len(bits) % 64)))
+    return packed.view("<i8").astype(np.int64)
+
+
+def sketch_limit(percent: int, minima_: int) -> int:
+    """Differing bits that a link exceeds less than once in three million (five sigma)."""
+    p = percent / 100
+    return int(np.ceil(2 * minima_ * (1 - p) + 5 * np.sqrt(minima_ * (4 * p * (1 - p) + (1 - p)))))
+
+
 def _signer(w: int, bands: int, rows: int):
     a, b = hash_family(bands * rows)
     salt = mix64(np.arange(1, bands + 1, dtype=np.uint64))
@@ -78,12 +95,14 @@ def _signer(w: int, bands: int, rows: int):
     def run(batches):
         for batch in batches:
             sets = shingle_sets(batch.column(1), w)
-            keys, band_keys, seen = [], [], {}
+            keys, band_keys, sketches, seen = [], [], [], {}
             for s in sets:
                 key = hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None
                 keys.append(key)
                 if key is not None and key not in seen:
-                    sig = minima(s, a, b).reshape(bands, rows).astype(np.uint64)
+                    sig = minima(s, a, b)
+                    sketches.append(sketch(sig))
+                    sig = sig.reshape(bands, rows).astype(np.uint64)
                     with np.errstate(over="ignore"):
                         h = salt.copy()
                         for r in range(rows):
@@ -92,9 +111,10 @@ def _signer(w: int, bands: int, rows: int):
                     band_keys.append(seen[key])
                 else:
                     band_keys.append(None)
+                    sketches.append(None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array(band_keys, pa.list_(pa.int64()))],
-                names=["doc_id", "n_shingles", "set_key", "bands"],
+                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.array(band_keys, pa.list_(pa.int64())), pa.array(sketches, pa.list_(pa.int64()))],
+                names=["doc_id", "n_shingles", "set_key", "bands", "sketch"],
             )
 
     return run
@@ -160,15 +180,20 @@ def near_duplicates(docs: DataFrame, w: int = 5, percent: int = 80, bands: int =
     """One row per row of docs: doc_id, n_shingles, component_id, kept."""
     spark = docs.sparkSession
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = stash(slim.mapInArrow(_signer(w, bands, rows), "doc_id long, n_shingles long, set_key binary, bands array<long>"), "signed")
+    signed = stash(slim.mapInArrow(_signer(w, bands, rows), "doc_id long, n_shingles long, set_key binary, bands array<long>, sketch array<long>"), "signed")
     reps = stash(
-        signed.where("set_key IS NOT NULL AND doc_id IS NOT NULL").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands", ignorenulls=True).alias("bands")),
+        signed.where("set_key IS NOT NULL AND doc_id IS NOT NULL").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("bands", ignorenulls=True).alias("bands"), F.first("sketch", ignorenulls=True).alias("sketch")),
         "reps",
     )
     # Buckets of two or more; the bucket id is the band key, which holds the band's number.
-    entries = reps.select("rep", "n", F.explode("bands").alias("bucket"))
-    crowded = entries.groupBy("bucket").agg(F.count("*").alias("c"), F.min("rep").alias("low")).where("c > 1")
-    members = stash(entries.join(crowded.select("bucket", "low"), "bucket"), "members")
+    entries = reps.select("rep", "n", F.posexplode("bands").alias("band", "bucket"))
+    crowded = entries.groupBy("bucket").agg(F.count("*").alias("c"), F.min(F.struct("rep", "n")).alias("low")).where("c > 1")
+    members = stash(entries.join(crowded.select("bucket", F.col("low.rep").alias("low"), F.col("low.n").alias("low_n")), "bucket"), "members")
+    marks = reps.select("rep", F.expr("transform(bands, x -> CAST(x & 2147483647 AS INT))").alias("marks"), "sketch")
+    width = -(-4 * bands * rows // 64)
+    apart = " + ".join(f"bit_count(sketch_a[{i}] ^ sketch_b[{i}])" for i in range(width))
+    # A pair counts in the first band that it shares, so no pair comes twice.
+    first_band = "CASE " + " ".join(f"WHEN marks_a[{i}] = marks_b[{i}] THEN {i}" for i in range(bands)) + " END = band"
     wanted = members.select("rep").distinct()
     sets = slim.where("doc_id IS NOT NULL").join(wanted.withColumnRenamed("rep", "doc_id"), "doc_id").mapInArrow(_setter(w, bands, rows), "rep long, sig binary, items binary")
     # A repeated doc_id may carry several texts; the representative's own set is the one whose size is on record.
@@ -179,10 +204,10 @@ def near_duplicates(docs: DataFrame, w: int = 5, percent: int = 80, bands: int =
         return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sig_a", "sig_b", "items_a", "items_b").mapInArrow(_confirmer(percent), "a long, b long")
 
     close = F.expr(f"100 * least(n_a, n_b) >= {percent} * greatest(n_a, n_b)")
-    first = members.where("rep <> low").join(reps.select(F.col("rep").alias("low"), F.col("n").alias("n_b")), "low").withColumnRenamed("n", "n_a").where(close)
+    first = members.where("rep <> low").withColumnsRenamed({"n": "n_a", "low_n": "n_b"}).where(close)
     links = confirmed(first.select(F.col("rep").alias("a"), F.col("low").alias("b")).distinct())
     comp = stash(connected_components(links), "components")
-    open_members, pivots, turn = members.where("rep <> low").select("bucket", "rep", "n"), 8, 0
+    open_members, pivots, turn = members.where("rep <> low").select("bucket", "band", "rep", "n"), 8, 0
     while True:
         seen = open_members.join(comp.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
         per = seen.groupBy("bucket", "component").agg(F.count("*").alias("c"))
@@ -191,16 +216,19 @@ def near_duplicates(docs: DataFrame, w: int = 5, percent: int = 80, bands: int =
         state = stash(seen.join(mixed, "bucket").withColumn("pick", (F.col("component") != F.col("major")) & (draw * F.col("rest") < pivots)), "state")
         if state.isEmpty():
             break
-        left = state.where("pick").select("bucket", F.col("rep").alias("a"), F.col("component").alias("c_a"), F.col("n").alias("n_a"))
-        right = state.select("bucket", F.col("rep").alias("b"), F.col("component").alias("c_b"), F.col("n").alias("n_b"))
-        pairs = left.join(right, "bucket").where(F.col("c_a") != F.col("c_b")).where(close).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        sides = state.join(marks, "rep")
+        left = sides.where("pick").select("bucket", "band", *[F.col(c).alias(f"{c}_a") for c in ("rep", "component", "n", "marks", "sketch")])
+        right = sides.select("bucket", *[F.col(c).alias(f"{c}_b") for c in ("rep", "component", "n", "marks", "sketch", "pick")])
+        # Of two pivots only one asks.
+        fresh = F.expr("component_a <> component_b AND (NOT pick_b OR rep_a < rep_b)") & close & F.expr(f"{apart} <= {sketch_limit(percent, bands * rows)}") & F.expr(first_band)
+        pairs = left.join(right, "bucket").where(fresh).select(F.least("rep_a", "rep_b").alias("a"), F.greatest("rep_a", "rep_b").alias("b"))
         links = confirmed(pairs)
         label = lambda s: comp.select(F.col("id").alias(s), F.col("component").alias(f"c_{s}"))
         joined = links.join(label("a"), "a", "left").join(label("b"), "b", "left").select(F.coalesce("c_a", "a").alias("a"), F.coalesce("c_b", "b").alias("b"))
         merged = connected_components(joined)
         known = comp.select("id", "component").unionByName(merged.select("id", F.col("id").alias("component"))).groupBy("id").agg(F.min("component").alias("component"))
         comp = stash(known.join(merged.select(F.col("id").alias("component"), F.col("component").alias("better")), "component", "left").select("id", F.coalesce("better", "component").alias("component")), "components")
-        open_members, pivots, turn = state.where("NOT pick").select("bucket", "rep", "n"), pivots * 4, turn + 1
+        open_members, pivots, turn = state.where("NOT pick").select("bucket", "band", "rep", "n"), pivots * 4, turn + 1
     labelled = reps.join(comp.withColumnRenamed("id", "rep"), "rep", "left").select("set_key", F.coalesce("component", "rep").alias("component_id"))
     out = signed.select("doc_id", "n_shingles", "set_key").join(labelled, "set_key", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
