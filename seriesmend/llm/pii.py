@@ -137,7 +137,7 @@ def fit(docs: DataFrame, sample: int = 1000, precision: float = 0.97, rounds: in
 
     ids = F.broadcast(sample_ids(docs, sample))
     cand = with_candidates(with_base_spans(docs.join(ids, "doc_id").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))))
-    rows = stash(cand.select("doc_id", F.explode("cand").alias("c")).select("doc_id", "c.g", "c.f", F.col("c.hit").cast("double").alias("label")).coalesce(1), "pii-sample")
+    rows = stash(cand.select("doc_id", F.explode("cand").alias("c")).select("doc_id", "c.g", "c.f", F.col("c.hit").cast("double").alias("label")).repartition(1), "pii-sample")
     rows = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(2)))
     if rows.where("part = 0").select("label").distinct().count() < 2:
         return Boosted()
