@@ -18,7 +18,9 @@ DAY = 86400.0
 #: Speed bounds of the daily smooth series, in value per day.
 DAILY = SpeedBounds(-20000.0, 20000.0, "signed", DAY)
 MONTHLY = SpeedBounds(-5000000.0, 5000000.0, "signed", 30 * DAY)
-US = F.unix_micros("t").alias("t_us")
+def _us():
+    return F.unix_micros("t").alias("t_us")
+
 
 
 def _r(c, n=6):
@@ -29,12 +31,12 @@ def _noisy(spark, sf, rate=0.2):
     return noise.inject_points(D.s1m(spark, sf), rate)
 
 
-def _rows(cleaned: DataFrame) -> DataFrame:
-    return cleaned.select("series_id", US, _r(F.col("x")[0], 4).alias("x"), _r(F.col("x_clean")[0], 4).alias("x_clean"), "is_dirty")
+def _rows(cleaned: DataFrame, digits: int = 4) -> DataFrame:
+    return cleaned.select("series_id", _us(), _r(F.col("x")[0], 4).alias("x"), _r(F.col("x_clean")[0], digits).alias("x_clean"), "is_dirty")
 
 
 def _dims(cleaned: DataFrame) -> DataFrame:
-    return cleaned.select("series_id", US, "is_dirty", F.posexplode("x_clean").alias("dim", "v")).select("series_id", "t_us", "dim", _r(F.col("v"), 4).alias("x_clean"), "is_dirty")
+    return cleaned.select("series_id", _us(), "is_dirty", F.posexplode("x_clean").alias("dim", "v")).select("series_id", "t_us", "dim", _r(F.col("v"), 4).alias("x_clean"), "is_dirty")
 
 
 # ---- expression operators ----
@@ -51,21 +53,21 @@ def moments_global(spark, sf):
 
 
 def moments_local(spark, sf):
-    return batch.local_moments(D.s1m(spark, sf)).select(US, _r(F.col("mu"), 3).alias("mu"), _r(F.col("sd"), 3).alias("sd"))
+    return batch.local_moments(D.s1m(spark, sf)).select(_us(), _r(F.col("mu"), 6).alias("mu"), _r(F.col("sd"), 3).alias("sd"))
 
 
 def soft_score(spark, sf):
-    return batch.with_score(D.s1m(spark, sf)).select(US, _r(F.col("score"), 8).alias("score"))
+    return batch.with_score(D.s1m(spark, sf)).select(_us(), _r(F.col("score"), 8).alias("score"))
 
 
 def decay_weight(spark, sf):
     w = Window.partitionBy("series_id").orderBy("t")
     d = D.s1(spark, sf).withColumn("gap", (F.unix_micros("t") - F.unix_micros(F.lag("t").over(w))) / (1e6 * DAY)).where("gap IS NOT NULL")
-    return d.select(US, _r(E.decay(F.col("gap"), 0.1), 10).alias("w"))
+    return d.select(_us(), _r(E.decay(F.col("gap"), 0.1), 10).alias("w"))
 
 
 def speed_adjacent(spark, sf):
-    return batch.adjacent_speeds(D.s1m(spark, sf), DAILY).select(US, _r(F.col("speed"), 3).alias("speed"), "ok")
+    return batch.adjacent_speeds(D.s1m(spark, sf), DAILY).select(_us(), _r(F.col("speed"), 6).alias("speed"), "ok")
 
 
 def hard_violations(spark, sf):
@@ -90,7 +92,7 @@ def box_bounds(spark, sf):
     w = Window.partitionBy("series_id").orderBy("t")
     d = D.s1m(spark, sf).select("t", *[f(F.col("x")[0]).over(w).alias(n) for n, f in (("p", F.lag), ("n", F.lead))], F.lag("t").over(w).alias("pt"), F.lead("t").over(w).alias("nt")).where("p IS NOT NULL AND n IS NOT NULL")
     a, b = ((F.unix_micros(x) - F.unix_micros(y)) / (1e6 * DAY) for x, y in (("t", "pt"), ("nt", "t")))
-    return d.select(US, _r(E.box_low(F.col("p"), a, F.col("n"), b, DAILY), 3).alias("lo"), _r(E.box_high(F.col("p"), a, F.col("n"), b, DAILY), 3).alias("hi"))
+    return d.select(_us(), _r(E.box_low(F.col("p"), a, F.col("n"), b, DAILY), 3).alias("lo"), _r(E.box_high(F.col("p"), a, F.col("n"), b, DAILY), 3).alias("hi"))
 
 
 def surrogate_keys(spark, sf):
@@ -100,20 +102,20 @@ def surrogate_keys(spark, sf):
 
 def interpolate_repair(spark, sf):
     keep = E.uniform(F.lit(7), F.unix_micros("t")) >= 0.3
-    return batch.interpolate(D.s1m(spark, sf), keep).select(US, _r(F.col("x_clean")[0], 3).alias("x_clean"))
+    return batch.interpolate(D.s1m(spark, sf), keep).select(_us(), _r(F.col("x_clean")[0], 0).alias("x_clean"))
 
 
 def noise_point(spark, sf):
-    return _noisy(spark, sf).select(US, F.col("x_true")[0].alias("x_true"), _r(F.col("x")[0], 3).alias("x"), "injected")
+    return _noisy(spark, sf).select(_us(), F.col("x_true")[0].alias("x_true"), _r(F.col("x")[0], 4).alias("x"), "injected")
 
 
 def noise_segment(spark, sf):
-    return noise.inject_segments(D.s1m(spark, sf)).select(US, "injected", _r(F.col("x")[0], 3).alias("x"))
+    return noise.inject_segments(D.s1m(spark, sf)).select(_us(), "injected", _r(F.col("x")[0], 3).alias("x"))
 
 
 def noise_dims(spark, sf):
     d = noise.inject_dims(D.s6m(spark, sf))
-    return d.select(US, "injected", F.posexplode("x").alias("dim", "v")).select("t_us", "injected", "dim", _r(F.col("v"), 3).alias("x"))
+    return d.select(_us(), "injected", F.posexplode("x").alias("dim", "v")).select("t_us", "injected", "dim", _r(F.col("v"), 3).alias("x"))
 
 
 def noise_rates(spark, sf):
@@ -130,7 +132,7 @@ def path_dp_trace(spark, sf):
 
 
 def clean_batch_daily(spark, sf):
-    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(max_lookback=60)))
+    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(max_lookback=60)), 0)
 
 
 def clean_batch_users(spark, sf):
@@ -143,11 +145,11 @@ def clean_batch_md(spark, sf):
 
 
 def clean_batch_unpruned(spark, sf):
-    return _rows(batch.clean_batch(D.s2(spark, sf), MONTHLY, Params(k=None)))
+    return _rows(batch.clean_batch(D.s2(spark, sf), MONTHLY, Params(k=None)), 0)
 
 
 def clean_hard_only(spark, sf):
-    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(soft=False, max_lookback=60)))
+    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(soft=False, max_lookback=60)), 0)
 
 
 def clean_monotone(spark, sf):
@@ -185,11 +187,11 @@ def clean_auto(spark, sf):
 
 
 def train_slice(spark, sf):
-    return causal.training_slice(D.s6m(spark, sf), 0.01, 50).select(US)
+    return causal.training_slice(D.s6m(spark, sf), 0.01, 50).select(_us())
 
 
 def lag_matrix(spark, sf):
-    d = causal.lag_matrix(D.s6m(spark, sf), 2).select(US, F.posexplode("f").alias("k", "v"))
+    d = causal.lag_matrix(D.s6m(spark, sf), 2).select(_us(), F.posexplode("f").alias("k", "v"))
     return d.select("t_us", "k", _r(F.col("v"), 6).alias("v"))
 
 
@@ -244,7 +246,7 @@ def b_ewma(spark, sf):
 
 
 def moving_average(spark, sf):
-    return B.moving_average(D.s1m(spark, sf)).select(US, _r(F.col("x_clean")[0], 3).alias("x_clean"))
+    return B.moving_average(D.s1m(spark, sf)).select(_us(), _r(F.col("x_clean")[0], 6).alias("x_clean"))
 
 
 def transition_matrix(spark, sf):
@@ -334,7 +336,7 @@ def natural_noise(spark, sf):
 
 
 def event_xy(spark, sf):
-    return D.s10(spark, sf).select(US, F.col("x")[0].alias("value"), F.col("x")[1].alias("k"))
+    return D.s10(spark, sf).select(_us(), F.col("x")[0].alias("value"), F.col("x")[1].alias("k"))
 
 
 def hourly_tumbling(spark, sf):
@@ -358,7 +360,7 @@ def regularize_daily(spark, sf):
     days = d.groupBy("series_id").agg(F.explode(F.sequence(F.min("t"), F.max("t"), F.expr("interval 1 day"))).alias("t"))
     full = days.join(d, ["series_id", "t"], "left")
     held = F.last(F.col("x")[0], ignorenulls=True).over(Window.partitionBy("series_id").orderBy("t"))
-    return full.select(US, F.coalesce(F.col("x")[0], F.lit(0.0)).alias("zero"), held.alias("hold"))
+    return full.select(_us(), F.coalesce(F.col("x")[0], F.lit(0.0)).alias("zero"), held.alias("hold"))
 
 
 def asof_prev(spark, sf):
@@ -370,11 +372,11 @@ def asof_prev(spark, sf):
 
 
 def region_daily(spark, sf):
-    return D.s5(spark, sf).select(US, *[F.col("x")[k].alias(f"r{k}") for k in range(5)])
+    return D.s5(spark, sf).select(_us(), *[F.col("x")[k].alias(f"r{k}") for k in range(5)])
 
 
 def layout_cells(spark, sf):
-    return D.s6(spark, sf).select(US, F.posexplode("x").alias("dim", "v"))
+    return D.s6(spark, sf).select(_us(), F.posexplode("x").alias("dim", "v"))
 
 
 def unlabelled_docs(spark, sf):
@@ -387,7 +389,7 @@ def join_order_lines(spark, sf):
 
 
 def topk_changes(spark, sf):
-    d = _noisy(spark, sf).select(US, _r(F.abs(F.col("x")[0] - F.col("x_true")[0]), 3).alias("change"))
+    d = _noisy(spark, sf).select(_us(), _r(F.abs(F.col("x")[0] - F.col("x_true")[0]), 3).alias("change"))
     return d.orderBy(F.desc("change"), "t_us").limit(20)
 
 
@@ -429,23 +431,23 @@ NOISE = f"z AS (SELECT us, v AS x_true, {_u(chr(39) + '42' + chr(39), chr(39) +
 ORACLE = {
     "scan_counts": " UNION ALL ".join(f"SELECT '{n}' AS name, count(*) AS n FROM {n}" for n in ["region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations"]),
     "moments_global": f"WITH {S6} SELECT dim::INTEGER AS dim, round(avg(v), 4) AS mu, round(stddev_pop(v), 4) AS sd, count(*) AS n FROM c GROUP BY dim",
-    "moments_local": f"WITH {S1M} SELECT us AS t_us, round(avg(v) OVER w, 3) AS mu, round(stddev_pop(v) OVER w, 3) AS sd FROM s WINDOW w AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND 9 FOLLOWING)",
+    "moments_local": f"WITH {S1M} SELECT us AS t_us, round(avg(v) OVER w, 6) AS mu, round(stddev_pop(v) OVER w, 3) AS sd FROM s WINDOW w AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND 9 FOLLOWING)",
     "soft_score": f"WITH {S1M} SELECT us AS t_us, round(exp(-0.01 * abs(v - mu) / sd), 8) AS score FROM s, m",
     "decay_weight": f"WITH {S1}, g AS (SELECT us, (us - lag(us) OVER (ORDER BY us)) / 86400e6 AS gap FROM s1) SELECT us AS t_us, round(exp(-0.1 * gap), 10) AS w FROM g WHERE gap IS NOT NULL",
-    "speed_adjacent": f"WITH {S1M}, g AS (SELECT us, (v - lag(v) OVER (ORDER BY us)) / ((us - lag(us) OVER (ORDER BY us)) / 86400e6) AS sp FROM s) SELECT us AS t_us, round(sp, 3) AS speed, abs(sp) <= 20000 AS ok FROM g WHERE sp IS NOT NULL",
+    "speed_adjacent": f"WITH {S1M}, g AS (SELECT us, (v - lag(v) OVER (ORDER BY us)) / ((us - lag(us) OVER (ORDER BY us)) / 86400e6) AS sp FROM s) SELECT us AS t_us, round(sp, 6) AS speed, abs(sp) <= 20000 AS ok FROM g WHERE sp IS NOT NULL",
     "hard_violations": "WITH g AS (SELECT user_id, (value - lag(value) OVER w) / ((epoch_us(ts) - lag(epoch_us(ts)) OVER w) / 1e6) AS sp FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) SELECT 'user-' || user_id AS series_id, count(*) FILTER (abs(sp) > 0.01 + 1e-12) AS violations FROM g WHERE sp IS NOT NULL GROUP BY 1",
     "dag_edges": f"WITH {S2} SELECT a.i AS j, b.i AS i, round((b.us - a.us) / 2592000e6, 6) AS gap, round(b.score * exp(-0.1 * (b.us - a.us) / 2592000e6), 8) AS weight FROM r a JOIN r b ON a.i < b.i WHERE abs((b.v - a.v) / ((b.us - a.us) / 2592000e6)) <= 5000000",
     "preds_k": f"WITH {S1M}, r AS (SELECT (row_number() OVER (ORDER BY us))::INTEGER AS i, us, v FROM s), e AS (SELECT b.i AS i, a.i AS j, (row_number() OVER (PARTITION BY b.i ORDER BY a.i DESC))::INTEGER AS nth FROM r a JOIN r b ON a.i < b.i AND a.i >= b.i - 40 WHERE abs((b.v - a.v) / ((b.us - a.us) / 86400e6)) <= 20000 + 1e-12) SELECT i, nth, j FROM e WHERE nth <= 3",
     "bounds_estimate": "WITH g AS (SELECT user_id, (value - lag(value) OVER w) / ((epoch_us(ts) - lag(epoch_us(ts)) OVER w) / 1e6) AS sp FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) SELECT 'user-' || user_id AS series_id, round(quantile_cont(sp, 0.05), 8) AS vmin, round(quantile_cont(sp, 0.95), 8) AS vmax FROM g WHERE sp IS NOT NULL GROUP BY 1",
     "box_bounds": f"WITH {S1M}, g AS (SELECT us, lag(v) OVER w AS p, lead(v) OVER w AS n, (us - lag(us) OVER w) / 86400e6 AS a, (lead(us) OVER w - us) / 86400e6 AS b FROM s WINDOW w AS (ORDER BY us)) SELECT us AS t_us, round(greatest(p - 20000 * a, n - 20000 * b), 3) AS lo, round(least(p + 20000 * a, n + 20000 * b), 3) AS hi FROM g WHERE p IS NOT NULL AND n IS NOT NULL",
-    "interpolate_repair": f"WITH {S1M}, k AS (SELECT us, v, {_u(chr(39) + '7' + chr(39), 'us')} >= 0.3 AS keep FROM s), f AS (SELECT us, v, keep, last_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER b AS pu, last_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER b AS pv, first_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER a AS nu, first_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER a AS nv FROM k WINDOW b AS (ORDER BY us ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), a AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)) SELECT us AS t_us, round(CASE WHEN keep THEN v WHEN pu IS NULL THEN nv WHEN nu IS NULL THEN pv ELSE pv + (us - pu) / (nu - pu)::DOUBLE * (nv - pv) END, 3) AS x_clean FROM f",
-    "noise_point": f"WITH {S1M}, {NOISE.format(rate=0.2)} SELECT us AS t_us, x_true, round(x, 3) AS x, injected FROM n",
+    "interpolate_repair": f"WITH {S1M}, k AS (SELECT us, v, {_u(chr(39) + '7' + chr(39), 'us')} >= 0.3 AS keep FROM s), f AS (SELECT us, v, keep, last_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER b AS pu, last_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER b AS pv, first_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER a AS nu, first_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER a AS nv FROM k WINDOW b AS (ORDER BY us ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), a AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)) SELECT us AS t_us, round(CASE WHEN keep THEN v WHEN pu IS NULL THEN nv WHEN nu IS NULL THEN pv ELSE pv + (us - pu) / (nu - pu)::DOUBLE * (nv - pv) END, 0) AS x_clean FROM f",
+    "noise_point": f"WITH {S1M}, {NOISE.format(rate=0.2)} SELECT us AS t_us, x_true, round(x, 4) AS x, injected FROM n",
     "noise_rates": f"WITH {S1M}, " + ", ".join(f"n{k} AS (WITH {NOISE.format(rate=r)} SELECT count(*) FILTER (injected) AS n, {r}::DOUBLE AS rate FROM n)" for k, r in enumerate((0.05, 0.1, 0.2, 0.3))) + " " + " UNION ALL ".join(f"SELECT n, rate FROM n{k}" for k in range(4)),
     "topk_changes": f"WITH {S1M}, {NOISE.format(rate=0.2)} SELECT us AS t_us, round(abs(x - x_true), 3) AS change FROM n ORDER BY change DESC, t_us LIMIT 20",
     "train_slice": f"WITH {S6} SELECT us AS t_us FROM (SELECT us, row_number() OVER (ORDER BY us) AS i, count(*) OVER () AS n FROM s6) WHERE i <= greatest(ceil(0.01 * n), 50)",
     "bh_qvalues": f"WITH p AS (SELECT n_nationkey AS source, round({_u(chr(39) + 'p' + chr(39), 'n_nationkey')}, 8) AS p FROM nation), r AS (SELECT source, p, row_number() OVER (ORDER BY p, source) AS r, count(*) OVER () AS m FROM p) SELECT source, p, round(least(min(p * m / r) OVER (ORDER BY r DESC), 1.0), 8) AS q FROM r",
     "ols_lag1": f"WITH {S1M}, g AS (SELECT v AS y, lag(v) OVER (ORDER BY us) AS x FROM s) SELECT round(regr_slope(y, x), 6) AS coef, round(regr_intercept(y, x), 1) AS bias FROM g WHERE x IS NOT NULL",
-    "moving_average": f"WITH {S1M} SELECT us AS t_us, round(avg(v) OVER (ORDER BY us ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 3) AS x_clean FROM s",
+    "moving_average": f"WITH {S1M} SELECT us AS t_us, round(avg(v) OVER (ORDER BY us ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 6) AS x_clean FROM s",
     "transition_matrix": f"WITH {S1M}, q AS (SELECT us, ntile(8) OVER (ORDER BY v, us) AS a FROM s), l AS (SELECT a::INTEGER AS a, (lead(a) OVER (ORDER BY us))::INTEGER AS b FROM q), g AS (SELECT a, b, count(*) AS n FROM l WHERE b IS NOT NULL GROUP BY 1, 2) SELECT a, b, n, round(n / sum(n) OVER (PARTITION BY a), 8) AS p FROM g",
     "event_xy": "SELECT epoch_us(ts) AS t_us, value, (props->>'k')::DOUBLE AS k FROM events",
     "hourly_tumbling": "SELECT epoch_us(date_trunc('hour', ts)::TIMESTAMP) AS t_us, event_type, count(*) AS n, round(avg(value), 6) AS v FROM events GROUP BY 1, 2",
@@ -467,5 +469,16 @@ d(i, dps, prev) AS (SELECT 0, []::DOUBLE[], 0 UNION ALL
   SELECT k.i, list_append(d.dps, b.v), b.j FROM d JOIN k ON k.i = d.i + 1,
   LATERAL (SELECT list_reduce(list_transform(k.p, lambda q: struct_pack(v := d.dps[q.j] + q.w, j := q.j)), lambda x, y: CASE WHEN y.v > x.v + 1e-12 THEN y ELSE x END, struct_pack(v := k.score, j := k.i)) AS s), LATERAL (SELECT s.v AS v, s.j AS j) b),
 o AS (SELECT d.i, d.dps[d.i] AS dp, d.prev FROM d WHERE d.i > 0)"""
-_STEP2 = "(SELECT median(g) FROM (SELECT us - lag(us) OVER (ORDER BY us) AS g FROM s))"
-ORACLE["path_dp_trace"] = "WITH RECURSIVE " + S2 + _DP.format(step=_STEP2, back=100000, unit="2592000e6", top=5000000, k=5).replace("/ (SELECT", "/ (SELECT") + " SELECT r.i, round(r.score, 8) AS score, round(o.dp, 6) AS dp, o.prev AS prev FROM o JOIN r ON r.i = o.i"
+ORACLE["path_dp_trace"] = "WITH RECURSIVE " + S2 + _DP.format(step="2592000e6", back=100000, unit="2592000e6", top=5000000, k=5) + " SELECT r.i, round(r.score, 8) AS score, round(o.dp, 6) AS dp, o.prev AS prev FROM o JOIN r ON r.i = o.i"
+
+#: Way back over the recursion, and repair between kept rows.
+_CLEAN = """, n0 AS (SELECT count(*) AS n FROM r), top AS (SELECT i FROM o WHERE dp > (SELECT max(dp) FROM o) - 1e-12 ORDER BY i LIMIT 1),
+way(i) AS (SELECT i FROM top UNION ALL SELECT o.prev FROM way JOIN o ON o.i = way.i WHERE o.prev <> way.i),
+kept AS (SELECT r.i, r.us, r.v, r.i IN (SELECT i FROM way) AS keep FROM r),
+f AS (SELECT *, last_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER b AS pu, last_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER b AS pv, first_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER a AS nu, first_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER a AS nv
+  FROM kept WINDOW b AS (ORDER BY us ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), a AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING))
+SELECT '{name}' AS series_id, us AS t_us, round(v, 4) AS x, round(CASE WHEN keep THEN v WHEN pu IS NULL THEN nv WHEN nu IS NULL THEN pv ELSE pv + (us - pu) / (nu - pu)::DOUBLE * (nv - pv) END, 0) AS x_clean, NOT keep AS is_dirty FROM f"""
+ORACLE["clean_batch_unpruned"] = "WITH RECURSIVE " + S2 + _DP.format(step="2592000e6", back=100000, unit="2592000e6", top=5000000, k=1000000) + _CLEAN.format(name="monthly")
+_R1 = f"{S1M}, {NOISE.format(rate=0.2)}, m2 AS (SELECT avg(x) AS mu, stddev_pop(x) AS sd FROM n), r AS (SELECT (row_number() OVER (ORDER BY us))::INTEGER AS i, us, x AS v, round(exp(-{{alpha}} * abs(x - mu) / sd), 12) AS score FROM n, m2)"
+ORACLE["clean_batch_daily"] = "WITH RECURSIVE " + _R1.format(alpha=0.01) + _DP.format(step="86400e6", back=60, unit="86400e6", top=20000, k=5) + _CLEAN.format(name="orders")
+ORACLE["clean_hard_only"] = "WITH RECURSIVE " + _R1.format(alpha=0.0) + _DP.format(step="1e18", back=60, unit="86400e6", top=20000, k=5) + _CLEAN.format(name="orders")
