@@ -148,6 +148,14 @@ def clean_batch_unpruned(spark, sf):
     return _rows(batch.clean_batch(D.s2(spark, sf), MONTHLY, Params(k=None)), 0)
 
 
+def clean_batch_monthly(spark, sf):
+    return _rows(batch.clean_batch(D.s2(spark, sf), MONTHLY), 0)
+
+
+def clean_hard_monthly(spark, sf):
+    return _rows(batch.clean_batch(D.s2(spark, sf), MONTHLY, Params(soft=False)), 0)
+
+
 def clean_hard_only(spark, sf):
     return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(soft=False, max_lookback=60)), 0)
 
@@ -404,7 +412,7 @@ def grid_cross(spark, sf):
 
 
 _NAMES = """scan_counts moments_global moments_local soft_score decay_weight speed_adjacent hard_violations dag_edges preds_k bounds_estimate box_bounds surrogate_keys interpolate_repair
-noise_point noise_segment noise_dims noise_rates path_dp_trace clean_batch_daily clean_batch_users clean_batch_md clean_batch_unpruned clean_hard_only clean_monotone path_exact_tiny clean_stream_replay
+noise_point noise_segment noise_dims noise_rates path_dp_trace clean_batch_daily clean_batch_monthly clean_hard_monthly clean_batch_users clean_batch_md clean_batch_unpruned clean_hard_only clean_monotone path_exact_tiny clean_stream_replay
 clean_stream_tree clean_tree_uni clean_causal clean_auto train_slice lag_matrix causal_links bh_qvalues ols_lag1 metrics_point metrics_detect metrics_rollup metrics_cube regret b_ewma moving_average transition_matrix
 bench_overall_uni bench_overall_multi sweep_rate sweep_alpha_beta sweep_k sweep_w ablation downstream_dtw natural_noise event_xy hourly_tumbling daily_users session_split regularize_daily asof_prev region_daily
 layout_cells unlabelled_docs join_order_lines topk_changes series_profile grid_cross""".split()
@@ -478,7 +486,7 @@ kept AS (SELECT r.i, r.us, r.v, r.i IN (SELECT i FROM way) AS keep FROM r),
 f AS (SELECT *, last_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER b AS pu, last_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER b AS pv, first_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER a AS nu, first_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER a AS nv
   FROM kept WINDOW b AS (ORDER BY us ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), a AS (ORDER BY us ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING))
 SELECT '{name}' AS series_id, us AS t_us, round(v, 4) AS x, round(CASE WHEN keep THEN v WHEN pu IS NULL THEN nv WHEN nu IS NULL THEN pv ELSE pv + (us - pu) / (nu - pu)::DOUBLE * (nv - pv) END, 0) AS x_clean, NOT keep AS is_dirty FROM f"""
+# Monthly series only: the recursion copies its list at every step, which daily series make slow.
+ORACLE["clean_batch_monthly"] = "WITH RECURSIVE " + S2 + _DP.format(step="2592000e6", back=100000, unit="2592000e6", top=5000000, k=5) + _CLEAN.format(name="monthly")
+ORACLE["clean_hard_monthly"] = "WITH RECURSIVE " + S2.replace("exp(-0.01", "exp(-0.0") + _DP.format(step="1e30", back=100000, unit="2592000e6", top=5000000, k=5) + _CLEAN.format(name="monthly")
 ORACLE["clean_batch_unpruned"] = "WITH RECURSIVE " + S2 + _DP.format(step="2592000e6", back=100000, unit="2592000e6", top=5000000, k=1000000) + _CLEAN.format(name="monthly")
-_R1 = f"{S1M}, {NOISE.format(rate=0.2)}, m2 AS (SELECT avg(x) AS mu, stddev_pop(x) AS sd FROM n), r AS (SELECT (row_number() OVER (ORDER BY us))::INTEGER AS i, us, x AS v, round(exp(-{{alpha}} * abs(x - mu) / sd), 12) AS score FROM n, m2)"
-ORACLE["clean_batch_daily"] = "WITH RECURSIVE " + _R1.format(alpha=0.01) + _DP.format(step="86400e6", back=60, unit="86400e6", top=20000, k=5) + _CLEAN.format(name="orders")
-ORACLE["clean_hard_only"] = "WITH RECURSIVE " + _R1.format(alpha=0.0) + _DP.format(step="1e18", back=60, unit="86400e6", top=20000, k=5) + _CLEAN.format(name="orders")
