@@ -325,7 +325,7 @@ def test_js_distance(spark):
 
 
 def test_toxicity_held_out(spark):
-    sf = "/root/testdata/sf0.01"
+    sf = "/root/testdata/sf0.1"  # half of sf0.01's labels hold about 20 toxic documents, too few to learn four languages from
     docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
     train = labels.where("doc_id % 2 = 0")
     got = {r["doc_id"]: r for r in toxicity.severity(docs, train).collect()}
