@@ -115,12 +115,17 @@ def fit_bits(x: np.ndarray, y: np.ndarray, code: np.ndarray, steps: int = 300, l
     weight = (1 / np.bincount(y, minlength=len(code)))[y][:, None] / len(code)
     scale = np.maximum(x.std(axis=0), 1e-4)
     xs = x / scale
-    w, b, v, vb = np.zeros((x.shape[1], code.shape[1])), np.zeros(code.shape[1]), 0.0, 0.0
-    rate = 1.0 / max(1.0, float((xs**2).sum(axis=1).mean()) / 4)
+    # With fewer rows than features, every step stays in the span of the rows: rows are weighted, not features.
+    by_rows = len(xs) < xs.shape[1]
+    m = xs @ xs.T if by_rows else xs
+    c, b, v, vb = np.zeros((m.shape[1], code.shape[1]), np.float32), np.zeros(code.shape[1]), 0.0, 0.0
+    rate = np.float32(1.0 / max(1.0, float(np.einsum("ij,ij->", xs, xs)) / len(xs) / 4))
     for _ in range(steps):
-        slope = -goal * weight / (1 + np.exp(np.clip(goal * (xs @ w + b), -30, 30)))
-        v, vb = 0.9 * v + xs.T @ slope + l2 * w, 0.9 * vb + slope.sum(axis=0)
-        w, b = w - rate * v, b - rate * vb
+        slope = -goal * weight / (1 + np.exp(np.clip(goal * (m @ c + b), -30, 30)))
+        pull = slope.astype(np.float32)
+        v, vb = np.float32(0.9) * v + (pull if by_rows else xs.T @ pull) + np.float32(l2) * c, 0.9 * vb + slope.sum(axis=0)
+        c, b = c - rate * v, b - rate * vb
+    w = xs.T @ c if by_rows else c
     right = (weight * (goal * (xs @ w + b) > 0)).sum(axis=0)
     trust = np.maximum(2 * right - 1, 0.05)
     return (w / scale[:, None]).astype(np.float32), b, trust / trust.mean()
