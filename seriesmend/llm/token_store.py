@@ -29,13 +29,14 @@ A null doc_id comes first.  Extra columns are ignored.
 from __future__ import annotations
 
 import hashlib
+import itertools
 import json
-import re
 import uuid
 import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -44,10 +45,12 @@ from .common import mix64, n_partitions, shared_dir, split_words
 END_ID = 1
 _WINDOW = 16
 _POLY = 0xEDB88320
+#: Words of Latin-1 letters and signs; others go through the tokenizer as a whole.
+PLAIN = r"^[!-;=-~¡-¬®-ÿ]+$"
 
 
 class WordEncoder:
-    """Encodes words, each on its own, with a tokenizers file."""
+    """Encodes distinct words, each on its own, with a tokenizers file."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -57,30 +60,55 @@ class WordEncoder:
         split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         import regex
 
-        self.split = regex.compile(split)
+        # Words are split in one go, joined by blanks that stand as pieces of their own.
+        self.split = regex.compile(f" |{split}")
         self.model = self.whole.model
         # Byte-level alphabet: printable bytes stand for themselves, the rest follow from 256 on.
-        keep = [*range(33, 127), *range(161, 173), *range(174, 256)]
-        rest = [b for b in range(256) if b not in set(keep)]
-        self.alphabet = {b: chr(b) for b in keep} | {b: chr(256 + i) for i, b in enumerate(rest)}
-        self.plain = re.compile(r"[!-;=-~¡-¬®-ÿ]+")
+        keep = {*range(33, 127), *range(161, 173), *range(174, 256)}
+        self.alphabet = {b: chr(256 + i) for i, b in enumerate(b for b in range(256) if b not in keep)}
         self.normal = self.whole.normalizer.normalize_str
         self.known: dict[str, list[int]] = {}
 
-    def __call__(self, word: str) -> list[int]:
-        if not self.plain.fullmatch(word):
-            return self.whole.encode(word, add_special_tokens=False).ids
-        out: list[int] = []
-        for piece in self.split.findall(word.lower() if word.isascii() else self.normal(word)):
-            got = self.known.get(piece)
-            if got is None:
-                text = piece if piece.isascii() else "".join(self.alphabet[b] for b in piece.encode())
-                got = [t.id for t in self.model.tokenize(text)]
-                if len(self.known) > 200_000:
-                    self.known.clear()
-                self.known[piece] = got
-            out += got
-        return out
+    def piece(self, piece: str) -> list[int]:
+        got = self.known.get(piece)
+        if got is None:
+            text = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.alphabet)
+            got = [t.id for t in self.model.tokenize(text)]
+            if len(self.known) > 200_000:
+                self.known.clear()
+            self.known[piece] = got
+        return got
+
+    def __call__(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all words in a row, and the number of ids of each word."""
+        simple = pc.match_substring_regex(words, PLAIN).to_numpy(zero_copy_only=False) if len(words) else np.zeros(0, bool)
+        plain, size = np.flatnonzero(simple), np.zeros(len(words), np.int64)
+        odd = {i: self.whole.encode(w, add_special_tokens=False).ids for i, w in zip(np.flatnonzero(~simple).tolist(), words.filter(pa.array(~simple)).to_pylist(), strict=True)}
+        pieces = self.split.findall(self.normal(" ".join(words.take(pa.array(plain)).to_pylist())))
+        coded = pa.array(pieces, pa.large_string()).dictionary_encode()
+        codes, texts = coded.indices.to_numpy(), coded.dictionary.to_pylist()
+        del pieces, coded
+        each = [[] if t == " " else self.piece(t) for t in texts]
+        n = np.fromiter(map(len, each), np.int64, len(each))
+        flat = np.fromiter(itertools.chain.from_iterable(each), np.uint32, int(n.sum()))
+        ends = np.array([t == " " for t in texts], bool)
+        if len(plain):
+            word = plain[np.cumsum(ends[codes])]
+            size += np.bincount(word, n[codes], len(words)).astype(np.int64)
+        ids = gather(flat, n, codes)
+        if odd:
+            size[list(odd)] = [len(x) for x in odd.values()]
+            out = np.zeros(int(size.sum()), np.uint32)
+            out[np.repeat(simple, size)] = ids
+            out[np.repeat(~simple, size)] = np.fromiter(itertools.chain.from_iterable(odd.values()), np.uint32)
+            ids = out
+        return ids, size
+
+
+def gather(flat: np.ndarray, size: np.ndarray, codes: np.ndarray) -> np.ndarray:
+    """Lists of `size` entries, laid end to end in flat, in the order of codes."""
+    n = size[codes]
+    return flat[np.repeat((np.cumsum(size) - size)[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())]
 
 
 _encoders: dict[str, WordEncoder] = {}
@@ -96,18 +124,11 @@ def encoder(path: str) -> WordEncoder:
 def encode_texts(texts, path: str, slices: int = 256):
     """Yields (first text, offsets, ids) for slices of the batch; ids hold the end ids."""
     off, codes, vocab = split_words(texts)
-    enc = encoder(path)
-    per = [enc(w) for w in vocab.to_pylist()]
-    size = np.array([len(p) for p in per], np.int64) if per else np.zeros(0, np.int64)
-    flat = np.fromiter((i for p in per for i in p), np.uint32, int(size.sum()))
-    del per
-    begin = np.cumsum(size) - size
+    flat, size = encoder(path)(vocab)
     for k in range(0, len(off) - 1, slices):
         hi = min(k + slices, len(off) - 1)
         c = codes[off[k] : off[hi]]
-        n = size[c]
-        done = np.cumsum(n)
-        ids = flat[np.repeat(begin[c] - (done - n), n) + np.arange(done[-1] if len(done) else 0)]
+        ids, done = gather(flat, size, c), np.cumsum(size[c])
         ends = np.concatenate([[0], done])[off[k + 1 : hi + 1] - off[k]]
         out = np.insert(ids, ends, END_ID)
         yield k, np.concatenate([[0], ends + np.arange(1, hi - k + 1)]), out
