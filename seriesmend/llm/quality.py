@@ -21,47 +21,46 @@ from .common import WORD_RE, stash
 
 # Character classes (each a negated class, whose matches are cut out before counting).
 CLASSES = {"upper": r"[^\p{Lu}]+", "digit": r"[^0-9]+", "space": r"[^\x20\x09-\x0D]+", "symbol": r"[^#*$%&|<>]+", "mark": r"[^.,;:!?'\"()\[\]/@_=+-]+"}
+#: Runs of characters in no class; cut out once, so the classes are counted on what little remains.
+NO_CLASS = r"[^\p{Lu}0-9\x20\x09-\x0D#*$%&|<>.,;:!?'\"()\[\]/@_=+-]+"
 # Common words of the languages at hand, lower case.
-COMMON = (
+_WORDS = (
     "the of and to in is that for was with on as by at it from this be are or an a "
     "der die das und ist nicht mit von zu den ein eine auf im für auch sich "
     "le la les de des et est un une que qui dans pour par sur avec en du "
     "el los las y una por con para del se su"
-).split()
-
-
-def _window_repeats(words: str) -> str:
-    """Words that lie in a 3-word window found at least twice, from an array of words."""
-    n = f"size({words})"
-    keys = f"transform(sequence(0, {n} - 3), i -> xxhash64({words}[i], {words}[i + 1], {words}[i + 2]))"
-    tagged = f"array_sort(transform({keys}, (h, i) -> named_struct('h', h, 'i', i)))"
-    return keys, tagged
+)
+#: In the order of their bytes, in which Spark sorts strings.
+COMMON = sorted(_WORDS.split(), key=str.encode)
 
 
 def counts(docs: DataFrame) -> DataFrame:
     """The narrow table: base counts and histograms of every row of docs."""
     d = docs.select("doc_id", F.col("lang").cast("string").alias("lang"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     d = d.withColumn("words", F.expr(f"regexp_extract_all(text, r'{WORD_RE}', 0)")).withColumn("n", F.size("words"))
-    keys, _ = _window_repeats("words")
+    keys = "transform(sequence(0, n - 3), i -> xxhash64(words[i], words[i + 1], words[i + 2]))"
     d = d.withColumn("keys", F.expr(f"CASE WHEN n >= 3 THEN {keys} ELSE CAST(array() AS array<bigint>) END"))
     # Only documents with a repeated window sort their windows.
-    tagged = "array_sort(transform(keys, (h, i) -> named_struct('h', h, 'i', i)))"
+    tagged = "sort_array(transform(keys, (h, i) -> named_struct('h', h, 'i', i)))"
     d = d.withColumn("tagged", F.expr(f"CASE WHEN size(array_distinct(keys)) < size(keys) THEN {tagged} ELSE CAST(array() AS array<struct<h: bigint, i: int>>) END"))
     m = "size(tagged)"
     twice = f"filter(tagged, (t, j) -> (j > 0 AND tagged[j - 1].h = t.h) OR (j < {m} - 1 AND get(tagged, j + 1).h = t.h))"
-    d = d.withColumn("at", F.expr(f"array_sort(transform({twice}, t -> t.i))"))
+    d = d.withColumn("at", F.expr(f"sort_array(transform({twice}, t -> t.i))"))
     d = d.withColumn("n_repeat_words", F.expr("CAST(aggregate(at, named_struct('end', 0, 'sum', 0), (acc, i) -> named_struct('end', i + 3, 'sum', acc.sum + i + 3 - greatest(acc.end, i)), acc -> acc.sum) AS BIGINT)"))
     d = d.withColumn("lines", F.expr("CASE WHEN contains(text, '\\n') THEN filter(split(text, '\\n', -1), x -> x RLIKE r'[^\\x20\\x09-\\x0D]') ELSE CAST(array() AS array<string>) END"))
     chars = F.length("text")
+    d = d.withColumn("cut", F.regexp_replace("text", F.lit(NO_CLASS), F.lit("")))
     for name, pattern in CLASSES.items():
-        inverted = F.length(F.regexp_replace("text", F.lit(pattern), F.lit("")))
-        d = d.withColumn(f"c_{name}", inverted)
+        d = d.withColumn(f"c_{name}", F.length(F.regexp_replace("cut", F.lit(pattern), F.lit(""))))
     d = d.withColumn("chars", chars)
-    listed = "array(" + ", ".join(f"'{w}'" for w in COMMON) + ")"
     inside = "(" + ", ".join(f"'{w}'" for w in COMMON) + ")"
-    d = d.withColumn("common", F.expr(f"array_sort(filter(transform(words, w -> lower(w)), w -> w IN {inside}))"))
-    tally = f"transform({listed}, w -> CASE WHEN array_contains(array_distinct(common), w) THEN size(filter(common, x -> x = w)) ELSE 0 END)"
-    d = d.withColumn("word_hist", F.expr(f"CASE WHEN size(common) = 0 THEN array_repeat(0, {len(COMMON)}) ELSE {tally} END"))
+    # Every listed word joins the sorted words once, so its count is the gap to the next one less one.
+    listed = "array(" + ", ".join(f"'{w}'" for w in COMMON) + ")"
+    d = d.withColumn("common", F.expr(f"filter(transform(words, w -> lower(w)), w -> w IN {inside})"))
+    d = d.withColumn("ranked", F.expr(f"sort_array(concat(common, {listed}))"))
+    d = d.withColumn("first_at", F.expr(f"transform({listed}, w -> array_position(ranked, w))"))
+    gap = "(p, i) -> CAST(coalesce(get(first_at, i + 1), size(ranked) + 1) - p - 1 AS INT)"
+    d = d.withColumn("word_hist", F.expr(f"CASE WHEN size(common) = 0 THEN array_repeat(0, {len(COMMON)}) ELSE transform(first_at, {gap}) END"))
     rest = F.col("chars") - sum((F.col(f"c_{c}") for c in CLASSES), F.lit(0))
     return d.select(
         "doc_id", "lang", F.col("n").cast("long").alias("n_words"), (F.col("chars") - F.col("c_space")).cast("long").alias("word_chars"), F.col("c_symbol").cast("long").alias("n_symbols"),
@@ -71,13 +70,22 @@ def counts(docs: DataFrame) -> DataFrame:
     )
 
 
-def js_sql(p: str, q: str) -> str:
-    """Jensen-Shannon distance (base 2) of two arrays of counts; 1 when the first is all zero."""
-    total = lambda a: f"aggregate({a}, CAST(0 AS DOUBLE), (s, x) -> s + x)"
-    share = lambda a: f"transform({a}, x -> x / {total(a)})"
+def share_sql(counts_: str) -> str:
+    """An array of counts as parts of its total; null when all are zero."""
+    total = f"aggregate({counts_}, CAST(0 AS DOUBLE), (s, x) -> s + x)"
+    # The total rides in a one-element array, so it is summed once a row.
+    return f"transform(array({total}), t -> CASE WHEN t > 0 THEN transform({counts_}, x -> x / t) END)[0]"
+
+
+def distance_sql(p: str, q: str) -> str:
+    """Jensen-Shannon distance (base 2) of two arrays of shares; 1 when either is null."""
     term = "(a, b) -> (CASE WHEN a > 0 THEN a * log2(2 * a / (a + b)) ELSE 0D END) + (CASE WHEN b > 0 THEN b * log2(2 * b / (a + b)) ELSE 0D END)"
-    body = f"sqrt(greatest(0D, aggregate(zip_with({share(p)}, {share(q)}, {term}), CAST(0 AS DOUBLE), (s, x) -> s + x) / 2))"
-    return f"CASE WHEN {total(p)} > 0 AND {total(q)} > 0 THEN {body} ELSE 1D END"
+    return f"coalesce(sqrt(greatest(0D, aggregate(zip_with({p}, {q}, {term}), CAST(0 AS DOUBLE), (s, x) -> s + x) / 2)), 1D)"
+
+
+def js_sql(p: str, q: str) -> str:
+    """Jensen-Shannon distance (base 2) of two arrays of counts; 1 when either is all zero."""
+    return distance_sql(share_sql(p), share_sql(q))
 
 
 def references(narrow: DataFrame) -> DataFrame:
@@ -90,16 +98,14 @@ def quality(docs: DataFrame, max_char_js: float = 0.35, max_word_js: float = 0.6
     """doc_id, n_words, the four base counts, base_failed, char_js, word_js, kept.
 
     share: a language needs this share of all rows to serve as a reference."""
-    spark = docs.sparkSession
     narrow = stash(counts(docs), "quality")
     refs = [r for r in references(narrow).orderBy(F.desc("n"), "lang").limit(200).collect()]  # a row per language
     total = sum(r["n"] for r in refs)
     refs = [r for r in refs if r["n"] >= share * total and (r["lang"] is not None or len(refs) == 1)] or refs
-    lit = lambda rows: "array(" + ", ".join("array(" + ", ".join(f"{float(x)!r}D" for x in r) + ")" for r in rows) + ")"
-    del spark
-    d = narrow
+    lit = lambda r: "array(" + ", ".join(f"{float(x) / sum(r)!r}D" for x in r) + ")" if sum(r) > 0 else "CAST(NULL AS array<double>)"
+    d = narrow.withColumns({f"{name}_share": F.expr(share_sql(f"{name}_hist")) for name in ("char", "word")})
     for name in ("char", "word"):
-        each = [js_sql(f"{name}_hist", lit([r[f"{name}_hist"]])[6:-1]) for r in refs]
+        each = [distance_sql(f"{name}_share", lit(r[f"{name}_hist"])) for r in refs]
         d = d.withColumn(f"{name}_js", F.expr("least(" + ", ".join(each) + ")" if len(each) > 1 else each[0] if each else "1D"))
     base_failed = F.expr("n_words < 50 OR 100 * n_repeat_words > 50 * n_words")
     far = (F.col("n_words") >= min_words) & (F.col("word_chars") >= min_chars) & ((F.col("char_js") > max_char_js) | (F.col("word_js") > max_word_js))
