@@ -67,6 +67,10 @@ class WordEncoder:
         keep = {*range(33, 127), *range(161, 173), *range(174, 256)}
         self.alphabet = {b: chr(256 + i) for i, b in enumerate(b for b in range(256) if b not in keep)}
         self.normal = self.whole.normalizer.normalize_str
+        # Plain words are composed and hold no white space, so of these steps only lower case tells.
+        steps = [n for n in spec["normalizer"].get("normalizers", []) if n["type"] != "NFC" and n.get("pattern") != {"Regex": r"\s+"}]
+        if [n["type"] for n in steps] == ["Lowercase"]:
+            self.normal = str.lower
         self.known: dict[str, list[int]] = {}
 
     def piece(self, piece: str) -> list[int]:
@@ -134,19 +138,22 @@ def encode_texts(texts, path: str, slices: int = 256):
         yield k, np.concatenate([[0], ends + np.arange(1, hi - k + 1)]), out
 
 
-def cut_points(ids: np.ndarray, average: int, least: int, most: int) -> list[int]:
-    """Ends of content-defined chunks of one stream."""
-    n = len(ids)
-    if n <= least:
-        return [n]
+def rolling_marks(ids: np.ndarray, average: int) -> np.ndarray:
+    """Places of a stream, ascending, at which the hash of the last 16 ids asks for a cut.
+
+    The first 15 places of the stream have shorter windows."""
     with np.errstate(over="ignore"):
         g = mix64(ids.astype(np.uint64) + np.uint64(1))
-        h = np.zeros(n, np.uint64)
-        for j in range(_WINDOW):
-            h[j:] += g[: n - j] << np.uint64(j)
-    marks = np.flatnonzero((h >> np.uint64(40)) % np.uint64(average) == 0) + 1
+        h = g.copy()
+        for j in range(1, min(_WINDOW, len(ids))):
+            h[j:] += g[:-j] << np.uint64(j)
+    return np.flatnonzero((h >> np.uint64(40)) % np.uint64(average) == 0) + 1
+
+
+def chunk_ends(n: int, marks: list[int], least: int, most: int) -> list[int]:
+    """Ends of the chunks of a stream of n ids with marks inside it."""
     out, last = [], 0
-    for m in [*marks.tolist(), n]:
+    for m in [*marks, n]:
         while m - last > most:
             last += most
             out.append(last)
@@ -157,6 +164,11 @@ def cut_points(ids: np.ndarray, average: int, least: int, most: int) -> list[int
     return out
 
 
+def cut_points(ids: np.ndarray, average: int, least: int, most: int) -> list[int]:
+    """Ends of the content-defined chunks of one stream."""
+    return chunk_ends(len(ids), rolling_marks(ids, average).tolist(), least, most)
+
+
 def _chunker(path: str, width: int, average: int, least: int, most: int):
     kind = np.dtype(f"<u{width}")
     names = ["hash", "payload", "n", "doc_id", "copy", "seq", "after", "n_doc"]
@@ -166,17 +178,22 @@ def _chunker(path: str, width: int, average: int, least: int, most: int):
         for batch in batches:
             for first, off, ids in encode_texts(batch.column(2), path):
                 rows: list[list] = [[] for _ in names]
+                # One rolling hash over the documents of the slice: a chunk has 16 ids at least,
+                # so no window that decides a cut reaches over a document's start.
+                marks = rolling_marks(ids, average)
+                span = np.searchsorted(marks, off, side="right")
+                payloads, keys, copies = ids.astype(kind), batch.column(0).slice(first, len(off) - 1).to_pylist(), batch.column(1).slice(first, len(off) - 1).to_pylist()
                 for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist(), strict=True)):
                     last = 0
-                    for seq, end in enumerate(cut_points(ids[a:b], average, least, most)):
-                        payload = ids[a + last : a + end].astype(kind).tobytes()
+                    for seq, end in enumerate(chunk_ends(b - a, (marks[span[i] : span[i + 1]] - a).tolist(), least, most)):
+                        payload = payloads[a + last : a + end].tobytes()
                         h = hashlib.sha256(payload).digest()[:16]
                         new = h not in sent
                         if new:
                             if len(sent) > 1_000_000:
                                 sent.clear()
                             sent.add(h)
-                        for col, v in zip(rows, (h, payload if new else None, end - last, batch.column(0)[first + i].as_py(), batch.column(1)[first + i].as_py(), seq, b - a - end, b - a), strict=True):
+                        for col, v in zip(rows, (h, payload if new else None, end - last, keys[i], copies[i], seq, b - a - end, b - a), strict=True):
                             col.append(v)
                         last = end
                 types = (pa.binary(), pa.binary(), *[pa.int64()] * 6)
@@ -208,6 +225,8 @@ def write_store(docs: DataFrame, tokenizer: str, folder: str | None = None, widt
     """Encode docs and write the store; returns its folder."""
     spark = docs.sparkSession
     folder = folder or f"{shared_dir(spark)}/seriesmend/store-{uuid.uuid4().hex}"
+    if least < _WINDOW:
+        raise ValueError(f"a chunk holds {_WINDOW} ids at least")
     run, kind = _chunker(tokenizer, width, average, least, most)
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.xxhash64(F.col("text").cast("string")), F.lit(0)).alias("copy"), F.col("text").cast("string").alias("text"))
     dealt = slim.mapInArrow(run, kind).repartition(n_partitions(spark), "hash")
@@ -273,7 +292,7 @@ def merkle_root(spark: SparkSession, folder: str) -> str | None:
 
 def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Product of polynomials modulo the CRC polynomial (bit-reversed representation)."""
-    a, b, p = a.astype(np.uint64), b.astype(np.uint64), np.zeros(len(a), np.uint64)
+    a, b, p = a.astype(np.uint64), b.astype(np.uint64), np.zeros(max(len(a), len(b)) if len(a) and len(b) else 0, np.uint64)
     one = np.uint64(1)
     for i in range(31, -1, -1):
         p ^= np.where((a >> np.uint64(i)) & one, b, np.uint64(0))
@@ -283,9 +302,10 @@ def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 def _shift(n: np.ndarray) -> np.ndarray:
     """x ** (8 * n) modulo the CRC polynomial, for arrays of byte counts."""
-    out, base, n = np.full(len(n), 1 << 31, np.uint64), np.full(len(n), 1 << 23, np.uint64), n.astype(np.uint64)
+    out, base, n = np.full(len(n), 1 << 31, np.uint64), np.full(1, 1 << 23, np.uint64), n.astype(np.uint64)
     while n.any():
-        out = np.where(n & np.uint64(1), _times(out, base), out)
+        odd = np.flatnonzero(n & np.uint64(1))
+        out[odd] = _times(base, out[odd])
         base = _times(base, base)
         n = n >> np.uint64(1)
     return out
