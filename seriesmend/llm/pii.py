@@ -7,24 +7,29 @@ code points, end exclusive).  Patterns are written with possessive repeats and l
 starts, which match the same spans in linear time on very long runs.
 
 Candidates.  Wide generators propose address-like and number-like spans that may overlap.
-Boosted trees (Spark ML) score them on format and context features; they are fitted on the
-candidates of a bounded sample of documents (`sample`, chosen by hash), labelled by whether a
-base span of the same family overlaps.  Thresholds are calibrated per generator on the other
-half of the sample for a wanted precision.  Trees become CASE expressions, so scoring stays
-in the scan, without Python, joins or shuffles.  Accepted candidates that overlap no base span
-are added to the base spans.
+Boosted trees (Spark ML) score them on format and context features, labelled by whether a
+base span of the same family overlaps.  One pass writes the candidates of all documents as a
+narrow table.  Texts fall into two halves by hash; each half has its own trees, fitted on at
+most `sample` candidates per generator of the other half (chosen by hash), so no candidate is
+scored by trees that saw its text.  Only the fit is bounded: the threshold of each generator
+is the lowest score bin from which the wanted precision holds, counted over the candidates of
+all documents.  Trees become CASE expressions, so scoring stays in the scan, without Python,
+joins or shuffles.  Accepted candidates that overlap no base span are added to the base spans.
 
 Defined cases.  Null texts count as empty.  Repeated rows give repeated results.  Empty tables
-or samples without both labels give base spans only.  Extra columns are ignored by `find_pii`
-and kept by `redact`.
+or candidates of one label only give base spans only; a generator that reaches the precision
+in no bin adds none.  Extra columns are ignored by `find_pii` and kept by `redact`.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+from math import log
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import sample_ids, stash
+from .common import stash
 
 # The base patterns, in linear-time form.
 EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -37,6 +42,7 @@ ADDRESS_LIKE = r"(?<![^\x20\x09-\x0D|])[^\x20\x09-\x0D@|]{1,80}+@[^\x20\x09-\x0D
 NUMBER_LIKE = r"(?<![0-9])[+(]?[0-9](?:[\x20().-]{0,2}[0-9]){6,24}+(?![0-9])"
 GROUPED = r"(?<![0-9])[0-9]{3,4}(?:[-.\x20][0-9]{3,4}){2,3}+(?![0-9])"
 GENERATORS = {"address": (ADDRESS_LIKE, "@", 0), "number": (NUMBER_LIKE, "[0-9]", 3), "grouped": (GROUPED, "[0-9]", 2)}
+NUMERIC = r"text RLIKE r'[0-9][0-9\x20().-]{5}'"
 CUES = "(?i)(?:mail|contact|write|phone|tel|call|mobile|card|visa|iban|account|host|server|addr)"
 FEATURES = ("digits", "chars", "separators", "plus", "at", "dots", "groups", "luhn", "cue", "glued", "digit_after", "generator")
 
@@ -91,7 +97,7 @@ def with_candidates(based: DataFrame) -> DataFrame:
     """Adds column cand: array<struct<start, end, k, g, family, f array<double>, hit>>."""
     d, names = based, []
     for g, (name, (pattern, need, k)) in enumerate(GENERATORS.items()):
-        test = "contains(text, '@')" if need == "@" else "text RLIKE r'[0-9][0-9\\x20().-]{5}'"
+        test = "contains(text, '@')" if need == "@" else NUMERIC
         found = matches_sql("text", pattern, test)
         before = "substr(text, greatest(1, x.start - 31), least(32, x.start))"
         dg = _digits("x.s")
@@ -110,10 +116,17 @@ def with_candidates(based: DataFrame) -> DataFrame:
     return d.withColumn("cand", F.concat(*names)).drop(*names)
 
 
+#: Score bins of the calibration, and the half of a text.
+BINS = 200
+FOLD = "pmod(xxhash64(text, 3), 2)"
+
+
 class Boosted:
-    """A fitted ensemble as SQL: score expression over an array of features, and thresholds."""
+    """Fitted ensembles as SQL: score of an array of features, and thresholds.
 
-    def __init__(self, trees: list[tuple[float, object]] = (), thresholds: dict[int, float] | None = None):
+    trees: for each half of the texts, the (weight, tree) pairs that score it."""
+
+    def __init__(self, trees: list[list[tuple[float, object]]] = (), thresholds: dict[int, float] | None = None):
         self.trees, self.thresholds = list(trees), thresholds or {}
 
     @staticmethod
@@ -123,41 +136,52 @@ class Boosted:
         i, cut, low, high = node
         return f"CASE WHEN {f}[{i}] <= {cut!r}D THEN {Boosted._case(low, f)} ELSE {Boosted._case(high, f)} END"
 
-    def margin(self, f: str) -> str:
-        return " + ".join(f"{w!r}D * ({self._case(t, f)})" for w, t in self.trees) or "0D"
+    def margin(self, f: str, fold: str) -> str:
+        sums = [" + ".join(f"{w!r}D * ({self._case(t, f)})" for w, t in half) or "0D" for half in self.trees] or ["0D"]
+        return f"CASE WHEN {fold} = 0 THEN {sums[0]} ELSE {sums[-1]} END"
+
+    def bin(self, f: str, fold: str) -> str:
+        """The probability's bin, from 0 to BINS."""
+        return f"CAST(floor({BINS} / (1 + exp(-2 * ({self.margin(f, fold)})))) AS INT)"
+
 
-    def probability(self, f: str) -> str:
-        return f"(1 / (1 + exp(-2 * ({self.margin(f)}))))"
+def _tree(node):
+    if node.subtreeDepth() == 0:
+        return node.prediction()
+    split = node.split()
+    return (split.featureIndex(), split.threshold(), _tree(node.leftChild()), _tree(node.rightChild()))
 
 
 def fit(docs: DataFrame, sample: int = 1000, precision: float = 0.97, rounds: int = 8, depth: int = 3) -> Boosted:
-    """Fit trees and thresholds on the candidates of at most `sample` documents."""
+    """Trees from at most `sample` candidates per generator and half; thresholds from all."""
     from pyspark.ml.classification import GBTClassifier
     from pyspark.ml.functions import array_to_vector
 
-    ids = F.broadcast(sample_ids(docs, sample))
-    cand = with_candidates(with_base_spans(docs.join(ids, "doc_id").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))))
-    rows = stash(cand.select("doc_id", F.explode("cand").alias("c")).select("doc_id", "c.g", "c.f", F.col("c.hit").cast("double").alias("label")).repartition(1), "pii-sample")
-    rows = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(2)))
-    if rows.where("part = 0").select("label").distinct().count() < 2:
+    slim = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where(f"contains(text, '@') OR {NUMERIC}")
+    cand = with_candidates(with_base_spans(slim)).withColumn("fold", F.expr(FOLD))
+    rows = stash(cand.select("doc_id", "fold", F.posexplode("cand").alias("nth", "c")).select("doc_id", "fold", "nth", "c.g", "c.f", F.col("c.hit").cast("double").alias("label")), "pii-candidates")
+    draw = [F.xxhash64("doc_id", "nth"), "doc_id", "nth", "f"]
+    picked = [rows.where(f"fold = {h} AND g = {g}").orderBy(*draw).limit(sample) for h in (0, 1) for g in range(len(GENERATORS))]
+    drawn = stash(reduce(DataFrame.unionByName, picked).repartition(1), "pii-sample")
+    seen = {(r["fold"], r["label"]): r["count"] for r in drawn.groupBy("fold", "label").count().collect()}  # at most 4 rows
+    if len({label for _, label in seen}) < 2:
         return Boosted()
-    train = rows.where("part = 0").select("label", array_to_vector("f").alias("features"))
-    model = GBTClassifier(maxIter=rounds, maxDepth=depth, maxBins=32, seed=5, cacheNodeIds=False).fit(train)
-
-    def tree(node):
-        if node.subtreeDepth() == 0:
-            return node.prediction()
-        split = node.split()
-        return (split.featureIndex(), split.threshold(), tree(node.leftChild()), tree(node.rightChild()))
-
-    boosted = Boosted([(w, tree(t._call_java("rootNode"))) for w, t in zip(model.treeWeights, model.trees, strict=True)])
-    grid = (0.5, 0.6, 0.7, 0.8, 0.9, 0.95, 0.98)
-    scored = rows.where("part = 1").withColumn("p", F.expr(boosted.probability("f")))
-    stats = scored.groupBy("g").agg(*[F.expr(f"count_if(p >= {t})").alias(f"n{i}") for i, t in enumerate(grid)], *[F.expr(f"count_if(p >= {t} AND label = 1)").alias(f"h{i}") for i, t in enumerate(grid)]).collect()  # a row per generator
-    for r in stats:
-        ok = [t for i, t in enumerate(grid) if r[f"n{i}"] >= 10 and r[f"h{i}"] >= precision * r[f"n{i}"]]
-        if ok:
-            boosted.thresholds[r["g"]] = min(ok)
+    boosted = Boosted()
+    for half in (0, 1):
+        no, yes = (seen.get((1 - half, label), 0) for label in (0.0, 1.0))
+        if not no or not yes:  # nothing to tell apart: the share alone, drawn to the middle
+            boosted.trees.append([(1.0, 0.5 * log((yes + 0.5) / (no + 0.5)))])
+            continue
+        train = drawn.where(f"fold = {1 - half}").select("label", array_to_vector("f").alias("features"))
+        model = GBTClassifier(maxIter=rounds, maxDepth=depth, maxBins=32, seed=5, cacheNodeIds=False).fit(train)
+        boosted.trees.append([(w, _tree(t._call_java("rootNode"))) for w, t in zip(model.treeWeights, model.trees, strict=True)])
+    stats = rows.groupBy("g", F.expr(boosted.bin("f", "fold")).alias("bin")).agg(F.count("*").alias("n"), F.sum("label").alias("hits")).collect()  # at most generators x bins rows
+    for g in {r["g"] for r in stats}:
+        n = hits = 0
+        for r in sorted((r for r in stats if r["g"] == g and r["bin"] >= BINS // 2), key=lambda r: -r["bin"]):
+            n, hits = n + r["n"], hits + r["hits"]
+            if hits >= precision * n:
+                boosted.thresholds[g] = r["bin"] / BINS
     return boosted
 
 
@@ -166,10 +190,10 @@ def with_spans(docs: DataFrame, model: Boosted) -> DataFrame:
     based = with_base_spans(docs)
     if not model.thresholds:
         return based.withColumn("spans", F.col("base"))
-    limit = "CASE c.g " + " ".join(f"WHEN {g} THEN {t!r}D" for g, t in model.thresholds.items()) + " ELSE 2D END"
+    limit = "CASE c.g " + " ".join(f"WHEN {g} THEN {round(t * BINS)}" for g, t in model.thresholds.items()) + f" ELSE {BINS + 1} END"
     clear = "NOT exists(base, b -> b.start < c.end AND c.start < b.end)"
-    d = with_candidates(based).withColumn("fresh", F.expr(f"filter(cand, c -> {clear})")).drop("cand")
-    d = d.withColumn("added", F.expr(f"transform(filter(fresh, c -> {model.probability('c.f')} >= {limit}), c -> named_struct('start', c.start, 'k', c.k, 'end', c.end))")).drop("fresh")
+    d = with_candidates(based).withColumn("fresh", F.expr(f"filter(cand, c -> {clear})")).drop("cand").withColumn("fold", F.expr(f"CASE WHEN size(fresh) > 0 THEN {FOLD} END"))
+    d = d.withColumn("added", F.expr(f"transform(filter(fresh, c -> {model.bin('c.f', 'fold')} >= {limit}), c -> named_struct('start', c.start, 'k', c.k, 'end', c.end))")).drop("fresh", "fold")
     return d.withColumn("spans", F.expr("array_sort(array_distinct(concat(base, added)))")).drop("added")
 
 

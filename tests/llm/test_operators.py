@@ -127,6 +127,15 @@ def test_pii_model_finds_formats_and_calibrates(spark, docs):
     assert pii.fit(docs.limit(0)).trees == []
 
 
+def test_pii_thresholds_cover_all_documents(spark):
+    """61 documents with candidates among 6,000 without any; the last one matches no base pattern."""
+    told = [f"please mail a{i}@b.cd now" for i in range(10, 60)] + [f"please mail b{i}@herd now" for i in range(10, 20)]
+    d = frame(spark, ["nothing to see"] * 6000 + told + ["please mail jörg@büro.de now"])
+    assert 0 in pii.fit(d).thresholds
+    got = {r["doc_id"]: r["spans"] for r in pii.find_pii(d).collect()}
+    assert got[6060] == "email:12:24" and got[6000] == "email:12:20" and not any(got[i] for i in (0, *range(6050, 6060)))
+
+
 def test_pii_redaction(spark):
     d = frame(spark, ["mail a@b.cd now", None, "ip 1.2.3.4, +1 (017) 555-7713!", ""])
     got = {r["doc_id"]: r for r in pii.redact(d).collect()}
