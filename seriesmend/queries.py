@@ -132,7 +132,7 @@ def path_dp_trace(spark, sf):
 
 
 def clean_batch_daily(spark, sf):
-    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(max_lookback=60)), 0)
+    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY), 0)
 
 
 def clean_batch_users(spark, sf):
@@ -141,7 +141,7 @@ def clean_batch_users(spark, sf):
 
 def clean_batch_md(spark, sf):
     d = noise.inject_points(D.s6m(spark, sf))
-    return _dims(batch.clean_batch(d, batch.bounds_of(D.s6m(spark, sf), 0.95), Params(max_lookback=60)))
+    return _dims(batch.clean_batch(d, batch.bounds_of(D.s6m(spark, sf), 0.95)))
 
 
 def clean_batch_unpruned(spark, sf):
@@ -157,11 +157,11 @@ def clean_hard_monthly(spark, sf):
 
 
 def clean_hard_only(spark, sf):
-    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(soft=False, max_lookback=60)), 0)
+    return _rows(batch.clean_batch(_noisy(spark, sf), DAILY, Params(soft=False)), 0)
 
 
 def clean_monotone(spark, sf):
-    return _rows(batch.clean_batch(noise.inject_points(D.s11(spark, sf), 0.05), SpeedBounds.monotone(), Params(max_lookback=120)))
+    return _rows(batch.clean_batch(noise.inject_points(D.s11(spark, sf), 0.05), SpeedBounds.monotone()))
 
 
 def path_exact_tiny(spark, sf):
@@ -222,7 +222,7 @@ def ols_lag1(spark, sf):
 # ---- measures, baselines ----
 
 
-def _scored(spark, sf, p=Params(max_lookback=60)):
+def _scored(spark, sf, p=Params()):
     n = _noisy(spark, sf)
     return metrics.with_truth(batch.clean_batch(n.select("series_id", "t", "x"), DAILY, p), n)
 
@@ -246,7 +246,7 @@ def metrics_cube(spark, sf):
 
 def regret(spark, sf):
     n = _noisy(spark, sf).select("series_id", "t", "x")
-    return metrics.regret(batch.clean_batch(n, DAILY, Params(max_lookback=60)), online.clean_stream_batch(n, DAILY), 0.1, 10)
+    return metrics.regret(batch.clean_batch(n, DAILY), online.clean_stream_batch(n, DAILY), 0.1, 10)
 
 
 def b_ewma(spark, sf):
@@ -280,7 +280,7 @@ def _multi_baseline(name):
 
 
 def _methods(multi: bool, bounds):
-    own = {"path_batch": lambda d: batch.clean_batch(d, bounds, Params(max_lookback=60)), "path_stream": lambda d: online.clean_stream_batch(d, bounds), "path_stream_tree": lambda d: online.clean_stream_batch(d, bounds, Params(search="tree")), "identity": B.identity}
+    own = {"path_batch": lambda d: batch.clean_batch(d, bounds), "path_stream": lambda d: online.clean_stream_batch(d, bounds), "path_stream_tree": lambda d: online.clean_stream_batch(d, bounds, Params(search="tree")), "identity": B.identity}
     if multi:
         own["path_causal"] = lambda d: causal.clean_causal(d, bounds, causal.train(d))
     return own | {f"b_{k}": (lambda d, f=f: f(d, bounds)) for k, f in (B.MULTI if multi else B.ONE_DIM).items()}
@@ -318,10 +318,10 @@ def _sweep(key, values, make):
     return run
 
 
-sweep_rate = _sweep("rate", (0.05, 0.1, 0.2, 0.3, 0.5, 0.8), lambda v, n, s, f: (Params(max_lookback=60), _noisy(s, f, v)))
-sweep_alpha_beta = _sweep("alpha_beta", ((0.001, 0.1), (0.01, 0.01), (0.01, 0.1), (0.1, 0.1), (1.0, 0.1), (0.01, 1.0)), lambda v, n, s, f: (Params(alpha=v[0], beta=v[1], max_lookback=60), n))
-sweep_k = _sweep("k", (1, 2, 3, 5, 10, None), lambda v, n, s, f: (Params(k=v, max_lookback=60), n))
-ablation = _sweep("soft", (True, False), lambda v, n, s, f: (Params(soft=v, max_lookback=60), n))
+sweep_rate = _sweep("rate", (0.05, 0.1, 0.2, 0.3, 0.5, 0.8), lambda v, n, s, f: (Params(), _noisy(s, f, v)))
+sweep_alpha_beta = _sweep("alpha_beta", ((0.001, 0.1), (0.01, 0.01), (0.01, 0.1), (0.1, 0.1), (1.0, 0.1), (0.01, 1.0)), lambda v, n, s, f: (Params(alpha=v[0], beta=v[1]), n))
+sweep_k = _sweep("k", (1, 2, 3, 5, 10, None), lambda v, n, s, f: (Params(k=v), n))
+ablation = _sweep("soft", (True, False), lambda v, n, s, f: (Params(soft=v), n))
 
 
 def sweep_w(spark, sf):
@@ -336,7 +336,7 @@ def downstream_dtw(spark, sf):
 
 def natural_noise(spark, sf):
     d = D.s13(spark, sf)
-    out = batch.clean_batch(d, batch.bounds_of(d, 0.9), Params(max_lookback=200))
+    out = batch.clean_batch(d, batch.bounds_of(d, 0.9))
     return out.groupBy("series_id").agg(F.count("*").alias("n"), F.count_if("is_dirty").alias("changed"))
 
 

@@ -1,5 +1,6 @@
 """Engine queries against DuckDB, and invariants over Spark."""
 
+import inspect
 import os
 
 import duckdb
@@ -8,6 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from seriesmend import queries as Q
+from seriesmend.kernels.paths import path_dp
 from seriesmend.model import Params, SpeedBounds
 from seriesmend.operators import batch, causal, noise, online
 from seriesmend.sources import datasets as D
@@ -72,3 +74,11 @@ def test_live_stream_equals_replay(spark, sf, tmp_path):
     live = {(r["series_id"], r["t"]): r["x_clean"][0] for r in spark.table("live").collect() if r["series_id"] != "zz"}
     want = {(r["series_id"], r["t"]): r["x_clean"][0] for r in online.clean_stream_batch(s, b).collect()}
     assert len(live) > 0.5 * len(want) and all(abs(want[k] - v) < 1e-9 for k, v in live.items())
+
+
+def test_registered_path_queries_scan_all_earlier_rows():
+    """A stretch of 250 rows out of reach must not cut the path."""
+    assert "max_lookback" not in inspect.getsource(Q)
+    x = np.where((np.arange(600) >= 100) & (np.arange(600) < 350), 1e9, 0.0)[:, None]
+    _, _, keep = path_dp(x, np.arange(600.0), np.ones(600), Q.DAILY, Q._scored.__defaults__[0])
+    assert keep[:100].all() and keep[350:].all() and not keep[100:350].any()
