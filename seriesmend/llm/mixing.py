@@ -6,8 +6,9 @@
    classifier alone.
 2. Expected tokens of domain d under document rates r are sum_i r_i * tokens_i * p_id.  The
    rates minimise the squared relative miss of the targets plus a small pull to rate 1, by
-   projected gradient with momentum over the box [0, max_rate].  One distributed aggregate
-   per step returns as many numbers as there are domains; a document's rate is replayed from
+   projected gradient with momentum over the nonnegative rates, until every domain is within
+   `tolerance` of its target or the miss falls no more.  `unmet` names the domains that stay
+   outside with their relative miss (empty: none).  One distributed aggregate per step returns as many numbers as there are domains; a document's rate is replayed from
    the history of those gradients, so no state is kept or gathered.
 3. copies = floor(rate) plus one more with the probability of the fraction, drawn by hash.
 
@@ -48,6 +49,11 @@ def fit_softmax(x: np.ndarray, y: np.ndarray, k: int, l2: float = 1e-3, steps: i
     x1 = np.column_stack([x, np.ones(len(x), np.float32)])
     w, v = np.zeros((x1.shape[1], k), np.float32), np.zeros((x1.shape[1], k), np.float32)
     hot = np.eye(k, dtype=np.float32)[y]
+    misses: list[float] = []
+
+    def relative(have: np.ndarray) -> np.ndarray:
+        return (have - goal * scale) / np.maximum(goal * scale, 1e-9)
+
     for _ in range(steps):
         v = 0.9 * v + (x1.T @ (softmax(x1 @ w) - hot) / len(x) + l2 * w)
         w = w - 1.0 * v
@@ -59,14 +65,14 @@ def softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(axis=1, keepdims=True)
 
 
-def replay(a: np.ndarray, history: list[np.ndarray], step: float, pull: float, max_rate: float) -> tuple[np.ndarray, np.ndarray]:
+def replay(a: np.ndarray, history: list[np.ndarray], step: float, pull: float) -> tuple[np.ndarray, np.ndarray]:
     """Rates after the projected-gradient steps of `history`, and the point of the next gradient.
 
     a: rows of domain shares (tokens times posterior, relative to the targets)."""
     r = np.ones(len(a))
     look, t = r, 1.0
     for g in history:
-        new = np.clip(look - step * (a @ g / np.maximum(a.sum(axis=1), 1e-300) + pull * (look - 1)), 0, max_rate)
+        new = np.clip(look - step * (a @ g / np.maximum(a.sum(axis=1), 1e-300) + pull * (look - 1)), 0, None)
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         look, r, t = new + (t - 1) / t2 * (new - r), new, t2
     return r, look
@@ -78,15 +84,15 @@ def target_weights(totals: dict[str, float], temperature: float = 2.0) -> dict[s
     return {d: x / sum(w.values()) for d, x in w.items()}
 
 
-def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | None = None, sample: int = 3000, trust: float = 0.9, max_rate: float = 4.0, pull: float = 0.002, steps: int = 24, seed: int = 11) -> DataFrame:
-    """doc_id, tokens, rate, copies for every row of docs."""
+def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | None = None, sample: int = 3000, trust: float = 0.9, pull: float = 0.002, steps: int = 96, tolerance: float = 2e-3, seed: int = 11) -> DataFrame:
+    """doc_id, tokens, rate, copies, unmet for every row of docs."""
     spark = docs.sparkSession
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(domain).cast("string").alias("domain"), F.col("text").cast("string").alias("text"))
     known = slim.where("domain IS NOT NULL AND doc_id IS NOT NULL")
     domains = sorted(r[0] for r in known.select("domain").distinct().collect())
     k = len(domains)
     if k == 0:
-        return slim.select("doc_id", F.expr("CAST(0 AS BIGINT)").alias("tokens"), F.lit(1.0).alias("rate"), F.lit(1).cast("long").alias("copies"))
+        return slim.select("doc_id", F.expr("CAST(0 AS BIGINT)").alias("tokens"), F.lit(1.0).alias("rate"), F.lit(1).cast("long").alias("copies"), F.lit("").alias("unmet"))
     index = {d: i for i, d in enumerate(domains)}
     ids = F.broadcast(known.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample))
 
@@ -133,21 +139,30 @@ def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | Non
     goal = np.maximum(goal / max(goal.sum(), 1e-300) * mass.sum(), 1e-9 * max(mass.sum(), 1.0))
     scale = 1 / np.maximum(mass, 1e-9)
     history: list[np.ndarray] = []
+    misses: list[float] = []
+
+    def relative(have: np.ndarray) -> np.ndarray:
+        return (have - goal * scale) / np.maximum(goal * scale, 1e-9)
+
     for _ in range(steps):
-        have = summed(lambda m: (m * scale).T @ replay(m * scale, history, 0.9, pull, max_rate)[1])
+        have = summed(lambda m: (m * scale).T @ replay(m * scale, history, 0.9, pull)[1])
         miss = have - goal * scale  # of the domain's own mass
-        if np.abs(miss / np.maximum(goal * scale, 1e-9)).max() < 2e-3:
+        misses.append(float(np.abs(relative(have)).max()))
+        if misses[-1] < tolerance or len(misses) > 24 and min(misses[-8:]) > 0.99 * min(misses[:-8]):
             break
         history.append(miss)
 
+    left = relative(summed(lambda m: (m * scale).T @ replay(m * scale, history, 0.9, pull)[0]))
+    unmet = ",".join(f"{d}:{x:.4f}" for d, x, g in zip(domains, left, goal, strict=True) if abs(x) >= tolerance and abs(x) * g >= 1e-6 * goal.sum())
+
     def rated(batches):
         for batch in batches:
             m = matrix(batch)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tokens"), pa.array(replay(m * scale, history, 0.9, pull, max_rate)[0])], names=["doc_id", "tokens", "rate"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tokens"), pa.array(replay(m * scale, history, 0.9, pull)[0])], names=["doc_id", "tokens", "rate"])
 
     rated_rows = soft.mapInArrow(rated, "doc_id long, tokens long, rate double").withColumn("rate", F.when(F.col("tokens") > 0, F.col("rate")).otherwise(1.0))
     draw = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
-    return rated_rows.withColumn("copies", (F.floor("rate") + (draw < F.col("rate") - F.floor("rate")).cast("long")).cast("long"))
+    return rated_rows.withColumn("copies", (F.floor("rate") + (draw < F.col("rate") - F.floor("rate")).cast("long")).cast("long")).withColumn("unmet", F.lit(unmet))
 
 
 def apply_mix(docs: DataFrame, **options) -> DataFrame:

@@ -382,6 +382,16 @@ def test_mixing_meets_targets(spark):
     assert out.columns == d.columns and out.count() == sum(r["copies"] for r in mixing.mix(d, targets={"a": 0.3, "b": 0.4, "c": 0.3}).collect())
 
 
+def test_mixing_meets_targets_of_small_domains(spark):
+    """A domain of 2 % of the tokens needs rate 25; one without a text cannot be met and is named."""
+    rows = [(i, " ".join(f"{'b' if i % 50 == 0 else 'a'}{x}" for x in range(30)), "b" if i % 50 == 0 else "a") for i in range(600)]
+    d = spark.createDataFrame(rows + [(700, None, "c")], "doc_id long, text string, source string")
+    got = mixing.mix(d, targets={"a": 0.5, "b": 0.5}, trust=1.0).where("tokens > 0").collect()
+    share = sum(r["rate"] * r["tokens"] for r in got if r["doc_id"] % 50 == 0) / sum(r["tokens"] for r in got)
+    assert share == pytest.approx(0.5, abs=0.005) and {r["unmet"] for r in got} == {""}
+    assert "c:-1.0000" in mixing.mix(d, targets={"a": 0.4, "b": 0.4, "c": 0.2}, trust=1.0).first()["unmet"]
+
+
 def test_mixing_edges(spark):
     d = frame(spark, AWKWARD)
     assert [r["copies"] for r in mixing.mix(d.withColumn("source", F.lit(None).cast("string"))).collect()] == [1] * len(AWKWARD)
