@@ -4,7 +4,9 @@ character-class and common-word histograms to language references.
 References are pooled over all documents by their language column (rows of unknown language
 pool as one language of their own when no other exists).  A document is compared with every
 reference and takes the smallest distance, so its own language label is no input of its
-verdict.  Documents below `min_words` words or `min_chars` characters are too short for their
+verdict.  The word limit of a reference is the distance of a text without any common word, or
+`max_word_js` where that is less; a text at the limit fails.  A reference with under `listed`
+of its words in the list (a language the list does not know) has no word limit.  Documents below `min_words` words or `min_chars` characters are too short for their
 histograms and are judged by the base rules alone.  One pass over the texts makes a narrow
 table of counts (written to the shared folder); references and verdicts read that table.
 
@@ -94,7 +96,7 @@ def references(narrow: DataFrame) -> DataFrame:
     return narrow.groupBy("lang").agg(F.count("*").alias("n"), sums("char_hist", len(CLASSES) + 1), sums("word_hist", len(COMMON) + 1))
 
 
-def quality(docs: DataFrame, max_char_js: float = 0.35, max_word_js: float = 0.62, min_words: int = 50, min_chars: int = 200, share: float = 0.005) -> DataFrame:
+def quality(docs: DataFrame, max_char_js: float = 0.35, max_word_js: float = 0.62, min_words: int = 50, min_chars: int = 200, share: float = 0.005, listed: float = 0.05) -> DataFrame:
     """doc_id, n_words, the four base counts, base_failed, char_js, word_js, kept.
 
     share: a language needs this share of all rows to serve as a reference."""
@@ -107,6 +109,10 @@ def quality(docs: DataFrame, max_char_js: float = 0.35, max_word_js: float = 0.6
     for name in ("char", "word"):
         each = [distance_sql(f"{name}_share", lit(r[f"{name}_hist"])) for r in refs]
         d = d.withColumn(f"{name}_js", F.expr("least(" + ", ".join(each) + ")" if len(each) > 1 else each[0] if each else "1D"))
+    # Per reference: its own distance against its limit, which follows from the pooled counts of all rows.
+    none = "array_append(array_repeat(0D, " + str(len(COMMON)) + "), 1D)"
+    tests = [f"({distance_sql('word_share', ref)} >= least({max_word_js!r}D, {distance_sql(none, ref)} - 1e-9D))" for r in refs if sum(r["word_hist"][:-1]) >= listed * sum(r["word_hist"]) > 0 and (ref := lit(r["word_hist"]))]
+    d = d.withColumn("wordless", F.expr(" AND ".join(tests) if refs and len(tests) == len(refs) else "false"))
     base_failed = F.expr("n_words < 50 OR 100 * n_repeat_words > 50 * n_words")
-    far = (F.col("n_words") >= min_words) & (F.col("word_chars") >= min_chars) & ((F.col("char_js") > max_char_js) | (F.col("word_js") > max_word_js))
+    far = (F.col("n_words") >= min_words) & (F.col("word_chars") >= min_chars) & ((F.col("char_js") > max_char_js) | F.col("wordless") | (F.col("word_js") > max_word_js))
     return d.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base_failed.alias("base_failed"), F.round("char_js", 6).alias("char_js"), F.round("word_js", 6).alias("word_js"), (~base_failed & ~far).alias("kept"))

@@ -321,6 +321,15 @@ def test_quality_tells_prose_from_junk(docs, spark):
     assert [r["kept"] for r in quality.quality(docs.select("doc_id", "text", "lang").union(junk)).where("doc_id = -1").collect()] == [False]
 
 
+def test_quality_fails_texts_without_common_words(docs, spark):
+    """Junk of ordinary characters, with the letters and marks of prose: only the words tell."""
+    rng = np.random.default_rng(4)
+    junk = " ".join("".join(rng.choice(list("etaoinshrdlu"), 5)) + ("." if i % 12 == 11 else "") for i in range(200))
+    d = docs.select("doc_id", "text", "lang").union(spark.createDataFrame([(-1, junk, None)], "doc_id long, text string, lang string"))
+    got = quality.quality(d).where("doc_id = -1").first()
+    assert not got["base_failed"] and got["char_js"] <= 0.35 and not got["kept"]
+
+
 def test_js_distance(spark):
     p, q = [3.0, 1.0, 0.0], [1.0, 1.0, 2.0]
     a, b = np.array(p) / 4, np.array(q) / 4
