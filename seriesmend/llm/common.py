@@ -21,12 +21,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one is set only where none is configured."""
+    """The folder of spark.checkpoint.dir; where none is configured, a temporary one, in local mode only."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         sc = spark.sparkContext
         known = sc._jsc.sc().getCheckpointDir()
         if known.isEmpty():
+            if not sc.master.startswith("local[") and sc.master != "local":
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             sc.setCheckpointDir(tempfile.mkdtemp(prefix="seriesmend-"))
             known = sc._jsc.sc().getCheckpointDir()
         base = known.get()
@@ -45,7 +47,16 @@ def stash(df: DataFrame, label: str, partition_by: str | None = None) -> DataFra
         writer.partitionBy(partition_by).parquet(path)
     else:
         writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stashed_at = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Delete the files of a stash that no later step reads."""
+    jvm = df.sparkSession._jvm
+    path = jvm.org.apache.hadoop.fs.Path(df._stashed_at)
+    path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
 def n_partitions(spark: SparkSession) -> int:
