@@ -22,24 +22,40 @@ def decay(gap: Column, beta: float) -> Column:
     return F.exp(-beta * gap)
 
 
-def speed(xi: Column, ti: Column, xj: Column, tj: Column, unit_s: float, mode: str = "signed") -> Column:
-    dt = (F.unix_micros(ti) - F.unix_micros(tj)) / (1e6 * unit_s)
-    if mode == "signed":
-        return (xi[0] - xj[0]) / dt
-    return F.sqrt(F.aggregate(F.zip_with(xi, xj, lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)) / dt
+def gap(ti: Column, tj: Column, unit_s: float) -> Column:
+    """Time from tj to ti in units."""
+    return (F.unix_micros(ti) - F.unix_micros(tj)) / (1e6 * unit_s)
 
 
-def in_bounds(v: Column, b: SpeedBounds) -> Column:
-    ok = F.lit(True)
-    if b.lo != -inf:
-        ok = ok & (v >= b.lo - EDGE)
-    if b.hi != inf:
-        ok = ok & (v <= b.hi + EDGE)
-    return ok
+def distance(xi: Column, xj: Column) -> Column:
+    """Euclidean distance of two rows."""
+    return F.sqrt(F.aggregate(F.zip_with(xi, xj, lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v))
 
 
-def feasible(xi: Column, ti: Column, xj: Column, tj: Column, b: SpeedBounds) -> Column:
-    return in_bounds(speed(xi, ti, xj, tj, b.unit or 1.0, b.mode), b)
+def speed(xi: Column, ti: Column, xj: Column, tj: Column, unit_s: float, mode: str = "signed") -> Column:
+    """Speed from row j to row i; null for rows at the same time."""
+    dt = F.nullif(gap(ti, tj, unit_s), F.lit(0.0))
+    return (xi[0] - xj[0]) / dt if mode == "signed" else distance(xi, xj) / dt
+
+
+def in_bounds(v: Column, b: SpeedBounds, lo: Column | None = None, hi: Column | None = None) -> Column:
+    """Whether a speed keeps the bounds (given as columns where they differ by series)."""
+    ok = v.isNotNull()
+    if lo is not None or b.lo != -inf:
+        ok = ok & (v >= (F.lit(b.lo) if lo is None else lo) - EDGE)
+    if hi is not None or b.hi != inf:
+        ok = ok & (v <= (F.lit(b.hi) if hi is None else hi) + EDGE)
+    return F.coalesce(ok, F.lit(False))
+
+
+def feasible(xi: Column, ti: Column, xj: Column, tj: Column, b: SpeedBounds, lo: Column | None = None, hi: Column | None = None) -> Column:
+    """Whether row i may follow row j; rows at the same time never follow each other."""
+    unit = b.unit or 1.0
+    if b.mode == "per_dim":
+        dt = F.nullif(gap(ti, tj, unit), F.lit(0.0))
+        low, high = (F.lit(b.lo) if lo is None else lo) - EDGE, (F.lit(b.hi) if hi is None else hi) + EDGE
+        return F.coalesce(F.forall(F.zip_with(xi, xj, lambda p, q: (p - q) / dt), lambda v: (v >= low) & (v <= high)), F.lit(False))
+    return in_bounds(speed(xi, ti, xj, tj, unit, b.mode), b, lo, hi)
 
 
 def box_low(prev: Column, dt_prev: Column, nxt: Column, dt_next: Column, b: SpeedBounds) -> Column:

@@ -38,12 +38,14 @@ def scores(x: np.ndarray, mu: np.ndarray, sd: np.ndarray, alpha: float, kind: st
 def feasible(xi: np.ndarray, ti: float, xj: np.ndarray, tj: np.ndarray, b: SpeedBounds) -> np.ndarray:
     """Whether row i may follow each of the earlier rows j."""
     dt = ti - tj
+    later = dt > 0
+    dt = np.where(later, dt, 1.0)
     d = xi - xj
     if b.mode == "per_dim":
         v = d / dt[:, None]
-        return ((v >= b.lo - EDGE) & (v <= b.hi + EDGE)).all(axis=1)
+        return later & ((v >= b.lo - EDGE) & (v <= b.hi + EDGE)).all(axis=1)
     v = (d[:, 0] if b.mode == "signed" else np.sqrt((d**2).sum(axis=1))) / dt
-    return (v >= b.lo - EDGE) & (v <= b.hi + EDGE)
+    return later & (v >= b.lo - EDGE) & (v <= b.hi + EDGE)
 
 
 def predecessors(x: np.ndarray, t: np.ndarray, b: SpeedBounds, k: int | None, lookback: int | None = None, stats: dict | None = None):
@@ -226,6 +228,102 @@ def surrogates(x: np.ndarray, t: np.ndarray, b: SpeedBounds, which: str = "repai
     return (x - lo * t[:, None]).max(axis=1), (x - hi * t[:, None]).min(axis=1)
 
 
+class Envelope:
+    """Upper envelope of lines (offset, slope, row) over known query places, as a Li Chao tree."""
+
+    def __init__(self, places: list[float]):
+        self.z, self.best = places, [None] * (4 * max(len(places), 1))
+
+    def insert(self, line: tuple[float, float, int]) -> None:
+        node, lo, hi = 1, 0, len(self.z) - 1
+        while True:
+            own = self.best[node]
+            if own is None:
+                self.best[node] = line
+                return
+            mid = (lo + hi) // 2
+            if line[0] + line[1] * self.z[mid] > own[0] + own[1] * self.z[mid]:
+                self.best[node], line, own = line, own, line
+            if lo == hi:
+                return
+            # The loser can only win on the side where its slope leads.
+            if line[1] < own[1] and mid > lo:
+                node, hi = 2 * node, mid - 1
+            elif line[1] > own[1] and mid < hi:
+                node, lo = 2 * node + 1, mid + 1
+            else:
+                return
+
+    def query(self, at: int) -> tuple[float, int]:
+        node, lo, hi, top = 1, 0, len(self.z) - 1, (-np.inf, -1)
+        while node < len(self.best) and self.best[node] is not None:
+            line = self.best[node]
+            top = max(top, (line[0] + line[1] * self.z[at], line[2]))
+            mid = (lo + hi) // 2
+            if at < mid:
+                node, hi = 2 * node, mid - 1
+            elif at > mid:
+                node, lo = 2 * node + 1, mid + 1
+            else:
+                break
+        return top
+
+
+def envelope_path(x, t, s, b: SpeedBounds, p: Params, a, place, ranks: int, stats: dict | None = None):
+    """dp and prev of the exact additive recurrence by divide and conquer over time.
+
+    With times counted from the window's start, the weight of predecessor j for row i is the
+    line dp_j + z e^(beta t_j) at z = s_i e^(-beta t_i); a prefix tree over the second
+    projection keeps an envelope of lines a node.  Proposals are verified; where the projections
+    admit a pair that the constraint forbids, the row is searched directly."""
+    n = len(t)
+    up = np.exp(p.beta * (t - t[0])) if n else t
+    z = s / up if n else s
+    dp, prev = s.astype(float).copy(), np.arange(n)
+
+    def offer(i: int, j: int) -> None:
+        c = dp[j] + s[i] * exp(-p.beta * (t[i] - t[j]))
+        if c > dp[i] + TIE:
+            dp[i], prev[i] = c, j
+
+    def solve(lo: int, hi: int) -> None:
+        if hi - lo < 2:
+            return
+        mid = (lo + hi) // 2
+        solve(lo, mid)
+        rows = sorted(range(mid, hi), key=lambda q: z[q])
+        at, zs = {q: k for k, q in enumerate(rows)}, [float(z[q]) for q in rows]
+        tree: dict[int, Envelope] = {}
+        lefts = sorted(range(lo, mid), key=lambda q: (a[q], q))
+        used = 0
+        for i in sorted(range(mid, hi), key=lambda q: (a[q], q)):
+            while used < len(lefts) and a[lefts[used]] <= a[i] + EDGE:
+                q, node = lefts[used], place[lefts[used]] + 1
+                while node <= ranks:
+                    tree.setdefault(node, Envelope(zs)).insert((float(dp[q]), float(up[q]), q))
+                    node += node & -node
+                    if stats is not None:
+                        stats["updates"] = stats.get("updates", 0) + 1
+                used += 1
+            top, node = (-np.inf, -1), place[i] + 1
+            while node > 0:
+                if node in tree:
+                    top = max(top, tree[node].query(at[i]))
+                node -= node & -node
+            j = top[1]
+            if j < 0:
+                continue
+            if feasible(x[i], t[i], x[j : j + 1], t[j : j + 1], b)[0]:
+                offer(i, j)
+            else:
+                for q in np.flatnonzero(feasible(x[i], t[i], x[lo:mid], t[lo:mid], b))[::-1] + lo:
+                    offer(i, int(q))
+        solve(mid, hi)
+
+    solve(0, n)
+    return dp, prev
+
+
 def tree_path(x, t, s, b: SpeedBounds, p: Params, which: str = "repaired", stats: dict | None = None):
     """dp and prev by divide and conquer over time with a prefix-maximum tree.
 
@@ -239,13 +337,7 @@ def tree_path(x, t, s, b: SpeedBounds, p: Params, which: str = "repaired", stats
     place = [rank[v] for v in bb.tolist()]
     dp, prev = s.astype(float).copy(), np.arange(n)
     if p.search == "envelope":
-        for i in range(n):
-            for j in np.flatnonzero((a[:i] <= a[i] + EDGE) & (bb[:i] >= bb[i] - EDGE))[::-1]:
-                if feasible(x[i], t[i], x[j : j + 1], t[j : j + 1], b)[0]:
-                    c = dp[j] + s[i] * exp(-p.beta * (t[i] - t[j]))
-                    if c > dp[i] + TIE:
-                        dp[i], prev[i] = c, j
-        return dp, prev
+        return envelope_path(x, t, s, b, p, a, place, len(rank), stats)
     tree = PrefixMax(len(rank))
 
     def offer(i: int, lefts: list[int], used: int) -> None:

@@ -24,6 +24,9 @@ class SpeedBounds:
     mode: str = "signed"
     unit: float | None = None
 
+    def with_limits(self, lo: float, hi: float) -> SpeedBounds:
+        return replace(self, lo=float(lo), hi=float(hi))
+
     @staticmethod
     def monotone() -> SpeedBounds:
         return SpeedBounds(0.0, inf, "signed")
@@ -36,6 +39,9 @@ class SpeedBounds:
 class Params:
     """Defaults of all cleaners; K None keeps every feasible predecessor.
 
+    max_lookback None searches all earlier rows, as the offline method is defined; the chunked
+    strategy needs a limit.
+
     gap: temporal decay over `time` (in median steps) or `index`.  max_lookback limits how far
     back predecessors are sought, in rows.  edge_policy: rows outside the kept range `hold`
     the nearest kept value or `keep` their own."""

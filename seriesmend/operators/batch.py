@@ -32,30 +32,47 @@ def local_moments(df: DataFrame, window: int = 10, dim: int = 0) -> DataFrame:
 
 
 def with_score(df: DataFrame, alpha: float = 0.01, kind: str = "abs") -> DataFrame:
-    """Rows with their soft score by global moments."""
+    """Rows with their soft score by global moments (joined by series; Spark broadcasts them
+    when it finds them small)."""
     return df.join(global_moments(df), "series_id").withColumn("score", E.soft_score(F.col("x"), F.col("mu"), F.col("sd"), alpha, kind)).drop("mu", "sd", "n")
 
 
-def estimate_bounds(df: DataFrame, lo: float = 0.0, hi: float = 0.95, unit_s: float = 1.0, mode: str = "signed") -> DataFrame:
-    """series_id, vmin, vmax: exact quantiles of adjacent speeds."""
+def steps_taken(df: DataFrame, unit_s: float, mode: str) -> DataFrame:
+    """series_id, v: speed of every step between adjacent rows (rows at the same time left out)."""
     w = Window.partitionBy("series_id").orderBy("t")
     v = df.withColumn("px", F.lag("x").over(w)).withColumn("pt", F.lag("t").over(w)).where("px IS NOT NULL AND t > pt")
-    v = v.select("series_id", E.speed(F.col("x"), F.col("t"), F.col("px"), F.col("pt"), unit_s, mode).alias("v"))
-    return v.groupBy("series_id").agg(F.percentile("v", F.lit(lo)).alias("vmin"), F.percentile("v", F.lit(hi)).alias("vmax"))
+    return v.select("series_id", E.speed(F.col("x"), F.col("t"), F.col("px"), F.col("pt"), unit_s, mode).alias("v"))
+
+
+def estimate_bounds(df: DataFrame, lo: float = 0.0, hi: float = 0.95, unit_s: float = 1.0, mode: str = "signed", exact: bool = True) -> DataFrame:
+    """series_id, vmin, vmax: quantiles of adjacent speeds, exact or by sketch."""
+    q = (lambda p: F.percentile("v", F.lit(p))) if exact else (lambda p: F.percentile_approx("v", p, 10000))
+    return steps_taken(df, unit_s, mode).groupBy("series_id").agg(q(lo).alias("vmin"), q(hi).alias("vmax"))
+
+
+def robust_bounds(df: DataFrame, unit_s: float, mode: str = "signed", c: float = 3.0, exact: bool = False) -> DataFrame:
+    """series_id, lo, hi per series from the rows as they are, dirty ones included: c times the
+    median size of a step.  As long as most steps join two clean rows, the median is one of
+    theirs.  A row per series; no driver action."""
+    v = steps_taken(df, unit_s, mode).select("series_id", F.abs("v").alias("v"))
+    mid = F.percentile("v", F.lit(0.5)) if exact else F.percentile_approx("v", 0.5, 10000)
+    top = (F.lit(c) * mid).alias("hi")
+    return v.groupBy("series_id").agg(top).select("series_id", (F.lit(0.0) if mode == "norm" else -F.col("hi")).alias("lo"), "hi")
+
+
+def limited(df: DataFrame, limits: DataFrame | None) -> DataFrame:
+    """Rows with the bounds of their series (columns lo, hi), as the cleaners take them."""
+    return df if limits is None else df.join(limits.select("series_id", "lo", "hi"), "series_id", "left")
 
 
 def bounds_of(df: DataFrame, hi: float = 0.95, mode: str | None = None) -> SpeedBounds:
     """One pair of bounds for all series, from approximate quantiles of adjacent speeds in
-    steps (one row to the driver)."""
-    first = df.select(F.size("x")).first()
-    mode = mode or ("norm" if first and first[0] > 1 else "signed")
+    steps (one driver action; `robust_bounds` needs none)."""
     w = Window.partitionBy("series_id").orderBy("t")
     d = df.withColumn("px", F.lag("x").over(w)).where("px IS NOT NULL")
-    if mode == "norm":
-        v = F.sqrt(F.aggregate(F.zip_with("x", "px", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, z: s + z))
-    else:
-        v = F.abs(F.col("x")[0] - F.col("px")[0])
-    top = d.agg(F.percentile_approx(v, hi, 10000)).first()[0]
+    v = F.when(F.size("x") > 1, E.distance(F.col("x"), F.col("px"))).otherwise(F.abs(F.col("x")[0] - F.col("px")[0])) if mode is None else E.distance(F.col("x"), F.col("px")) if mode == "norm" else F.abs(F.col("x")[0] - F.col("px")[0])
+    top, d_max = d.agg(F.percentile_approx(v, hi, 10000), F.max(F.size("x"))).first()
+    mode = mode or ("norm" if (d_max or 1) > 1 else "signed")
     top = float(top) if top is not None and np.isfinite(top) else inf
     return SpeedBounds(0.0 if mode == "norm" else -top, top, mode)
 
@@ -87,46 +104,74 @@ def dag_edges(df: DataFrame, b: SpeedBounds, alpha: float = 0.01, beta: float =
     return pairs.select("series_id", "j", "i", "gap", (F.col("score") * E.decay(F.col("gap"), beta)).alias("weight"))
 
 
-def pruned_predecessors(df: DataFrame, b: SpeedBounds, k: int = 5, lookback: int = 64) -> DataFrame:
+def pruned_predecessors(df: DataFrame, b: SpeedBounds, k: int = 5, lookback: int = 64, limits: DataFrame | None = None) -> DataFrame:
     """series_id, t, i, preds: row numbers of the k nearest feasible earlier rows within the
     look-back, nearest first; array expressions over a row frame, no Python."""
     w = Window.partitionBy("series_id").orderBy("t")
-    rows = df.withColumn("i", F.row_number().over(w)).withColumn("past", F.collect_list(F.struct("i", "t", "x")).over(w.rowsBetween(-lookback, -1)))
-    ok = F.filter(F.reverse("past"), lambda p: E.feasible(F.col("x"), F.col("t"), p["x"], p["t"], b))
+    rows = limited(df, limits).withColumn("i", F.row_number().over(w)).withColumn("past", F.collect_list(F.struct("i", "t", "x")).over(w.rowsBetween(-lookback, -1)))
+    own = (None, None) if limits is None else (F.col("lo"), F.col("hi"))
+    ok = F.filter(F.reverse("past"), lambda p: E.feasible(F.col("x"), F.col("t"), p["x"], p["t"], b, *own))
     return rows.select("series_id", "t", "i", F.slice(F.transform(ok, lambda p: p["i"]), 1, k).alias("preds"))
 
 
 # ---- grouped kernels ----
 
 
-def arrays(table: pa.Table, extra: str | None = None):
+def matrix(column: pa.ChunkedArray) -> np.ndarray:
+    """A list column as a matrix; missing rows and values are NaN."""
+    rows = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
+    if len(rows) == 0:
+        return np.zeros((0, 1))
+    sizes = rows.value_lengths().fill_null(0).to_numpy()
+    d = int(sizes.max()) or 1
+    if (sizes == d).all():
+        return rows.flatten().cast(pa.float64()).to_numpy(zero_copy_only=False).reshape(len(rows), d).astype(float)
+    return np.array([[np.nan if v is None else v for v in r] if r is not None and len(r) == d else [np.nan] * d for r in rows.to_pylist()], float).reshape(len(rows), d)
+
+
+def as_lists(m: np.ndarray) -> pa.Array:
+    """A matrix as a list column."""
+    return pa.ListArray.from_arrays(pa.array(np.arange(len(m) + 1) * m.shape[1], pa.int32()), pa.array(np.ascontiguousarray(m, float).ravel()))
+
+
+def arrays(table: pa.Table):
     """A group's rows in time order: sorted table, t in microseconds, x as a matrix with NaN."""
-    table = table.take(pa.array(np.argsort(table.column("t").cast(pa.timestamp("us", "UTC")).cast(pa.int64()).to_numpy(), kind="stable")))
     t = table.column("t").cast(pa.timestamp("us", "UTC")).cast(pa.int64()).to_numpy()
-    rows = table.column("x").to_pylist()
-    d = max((len(r) for r in rows if r is not None), default=1)
-    x = np.array([[np.nan if v is None else v for v in r] if r is not None and len(r) == d else [np.nan] * d for r in rows], float).reshape(len(rows), d)
-    return table, t, x
+    table = table.take(pa.array(np.argsort(t, kind="stable")))
+    return table, np.sort(t, kind="stable"), matrix(table.column("x"))
+
+
+def own_bounds(table: pa.Table, b: SpeedBounds, d: int) -> SpeedBounds:
+    """The bounds of the group's series: its columns lo, hi, or else the ones given."""
+    if "lo" in table.column_names:
+        lo, hi = table.column("lo")[0].as_py(), table.column("hi")[0].as_py()
+        b = b.with_limits(-inf if lo is None else lo, inf if hi is None else hi)
+    return b.for_dims(d)
 
 
 def cleaned_table(table: pa.Table, x: np.ndarray, clean: np.ndarray, dirty: np.ndarray, s=None, dp=None, prev=None) -> pa.Table:
     n = len(x)
     nan = np.full(n, np.nan)
     return pa.table({
-        "series_id": table.column("series_id"), "t": table.column("t"), "x": table.column("x"), "x_clean": pa.array(list(clean), pa.list_(pa.float64())), "is_dirty": pa.array(dirty.astype(bool)),
+        "series_id": table.column("series_id"), "t": table.column("t"), "x": table.column("x"), "x_clean": as_lists(clean), "is_dirty": pa.array(dirty.astype(bool)),
         "score": pa.array(nan if s is None else s), "dp": pa.array(nan if dp is None else dp), "prev": pa.array(np.arange(n) if prev is None else prev, pa.int32()),
     })
 
 
-def per_series(df: DataFrame, clean_one, schema: str = CLEANED) -> DataFrame:
-    """One shuffle by series; clean_one sees one series at a time as an Arrow table."""
-    return df.groupBy("series_id").applyInArrow(clean_one, schema)
+def per_series(df: DataFrame, clean_one, schema: str = CLEANED, *extra: str) -> DataFrame:
+    """One shuffle by series; clean_one sees one series at a time as an Arrow table.
+
+    Ids, times and values are cast to the types of SERIES, so that neither names of other types
+    nor arrays declared without nulls reach the kernels."""
+    cols = [F.col("series_id").cast("string").alias("series_id"), F.col("t").cast("timestamp").alias("t"), F.col("x").cast("array<double>").alias("x")]
+    cols += [F.col(c).cast("double").alias(c) for c in ("lo", "hi") if c in df.columns] + [F.col(c) for c in extra]
+    return df.select(*cols).groupBy("series_id").applyInArrow(clean_one, schema)
 
 
 def batch_kernel(b: SpeedBounds, p: Params):
     def clean_one(table: pa.Table) -> pa.Table:
         table, t_us, x = arrays(table)
-        bounds = b.for_dims(x.shape[1])
+        bounds = own_bounds(table, b, x.shape[1])
         t = paths.steps(t_us, bounds)
         s = paths.scores(x, *paths.moments(x), p.alpha, p.kind)
         if p.accel is not None:
@@ -138,9 +183,12 @@ def batch_kernel(b: SpeedBounds, p: Params):
     return clean_one
 
 
-def clean_batch(df: DataFrame, b: SpeedBounds, p: Params = Params()) -> DataFrame:
-    """Every series cleaned by the K-pruned maximum-weight path (one task per series)."""
-    return per_series(df, batch_kernel(b, p))
+def clean_batch(df: DataFrame, b: SpeedBounds, p: Params = Params(), limits: DataFrame | None = None) -> DataFrame:
+    """Every series cleaned by the K-pruned maximum-weight path (one task per series; see
+    `chunked.clean_chunked` for series too long for one task).
+
+    limits: bounds per series (series_id, lo, hi), which replace those of b."""
+    return per_series(limited(df, limits), batch_kernel(b, p))
 
 
 def path_exact(df: DataFrame, b: SpeedBounds, p: Params = Params(), solver: str = "bnb", limit: int = 24) -> DataFrame:
@@ -148,7 +196,7 @@ def path_exact(df: DataFrame, b: SpeedBounds, p: Params = Params(), solver: str
 
     def clean_one(table: pa.Table) -> pa.Table:
         table, t_us, x = arrays(table)
-        bounds = b.for_dims(x.shape[1])
+        bounds = own_bounds(table, b, x.shape[1])
         t = paths.steps(t_us, bounds)
         s = paths.scores(x, *paths.moments(x), p.alpha, p.kind)
         keep = paths.exact_path(x, t, s, bounds, p.beta, solver, limit)

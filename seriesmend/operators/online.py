@@ -7,9 +7,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import expressions as E
 from ..kernels import paths
-from ..model import CLEANED, Params, SpeedBounds
-from .batch import arrays, clean_batch, cleaned_table, per_series
+from ..model import Params, SpeedBounds
+from .batch import arrays, clean_batch, cleaned_table, limited, own_bounds, per_series
 
 
 def replay(x: np.ndarray, t: np.ndarray, b: SpeedBounds, p: Params, extra: np.ndarray | None = None, w_stats: float = 1.0):
@@ -30,47 +31,79 @@ def replay(x: np.ndarray, t: np.ndarray, b: SpeedBounds, p: Params, extra: np.nd
     return out, changed, total
 
 
-def clean_stream_batch(df: DataFrame, b: SpeedBounds, p: Params = Params()) -> DataFrame:
-    """The online method over whole series (search `direct`, `tree`, `literal` or `envelope`)."""
+def clean_stream_batch(df: DataFrame, b: SpeedBounds, p: Params = Params(), limits: DataFrame | None = None) -> DataFrame:
+    """The online method over whole series (search `direct`, `tree`, `literal` or `envelope`).
+
+    limits: bounds per series (series_id, lo, hi), which replace those of b."""
 
     def clean_one(table: pa.Table) -> pa.Table:
         table, t_us, x = arrays(table)
-        bounds = b.for_dims(x.shape[1])
+        bounds = own_bounds(table, b, x.shape[1])
         out, changed, s = replay(x, paths.steps(t_us, bounds), bounds, p)
         return cleaned_table(table, x, out, changed, s)
 
-    return per_series(df, clean_one)
+    return per_series(limited(df, limits), clean_one)
 
 
 def per_dimension(df: DataFrame, method) -> DataFrame:
     """Run a one-dimensional method on every dimension and merge the results."""
-    cell = df.select(F.concat_ws("#", "series_id", F.format_string("%06d", "dim")).alias("series_id"), "t", F.array("v").alias("x")) if "dim" in df.columns else None
-    if cell is None:
-        cell = df.select("series_id", "t", F.posexplode("x").alias("dim", "v")).select(F.concat_ws("#", "series_id", F.format_string("%06d", "dim")).alias("series_id"), "t", F.array("v").alias("x"))
-    done = method(cell).select(F.substring_index("series_id", "#", 1).alias("series_id"), "t", F.substring_index("series_id", "#", -1).cast("int").alias("dim"), F.col("x")[0].alias("v"), F.col("x_clean")[0].alias("c"), "is_dirty")
+    name = F.concat(F.col("series_id"), F.format_string("#%06d", "dim")).alias("series_id")
+    cell = df.select("series_id", "t", F.posexplode("x").alias("dim", "v")).select(name, "t", F.array("v").alias("x"))
+    done = method(cell).select(F.regexp_replace("series_id", "#[0-9]{6}$", "").alias("series_id"), "t", F.right("series_id", F.lit(6)).cast("int").alias("dim"), F.col("x")[0].alias("v"), F.col("x_clean")[0].alias("c"), "is_dirty")
     rows = done.groupBy("series_id", "t").agg(F.sort_array(F.collect_list(F.struct("dim", "v", "c"))).alias("r"), F.bool_or("is_dirty").alias("is_dirty"))
     return rows.select("series_id", "t", F.col("r.v").alias("x"), F.col("r.c").alias("x_clean"), "is_dirty", *[F.lit(None).cast(k).alias(n) for n, k in (("score", "double"), ("dp", "double"), ("prev", "int"))])
 
 
-def surrogate_keys(df: DataFrame, b: SpeedBounds, block: int = 64, unit_s: float = 86400.0) -> DataFrame:
-    """block, i, a, b, b_rank of every row: the two projections and the rank of the second."""
+def anchors(df: DataFrame, b: SpeedBounds, p: Params = Params(), limits: DataFrame | None = None) -> DataFrame:
+    """series_id, t, anchor_t: for every row, the row of its window that vouches for it (null: none)."""
+
+    def find(table: pa.Table) -> pa.Table:
+        table, t_us, x = arrays(table)
+        bounds = own_bounds(table, b, x.shape[1])
+        t, out = paths.steps(t_us, bounds), []
+        for og in range(len(t)):
+            hi = min(len(t), og + p.window)
+            s = paths.scores(np.nan_to_num(x[og:hi]), *paths.moments(x[og:hi]), p.alpha, p.kind)
+            a = paths.best_anchor(x[og:hi], t[og:hi], s, bounds, p)
+            out.append(None if a is None else int(t_us[og + a]))
+        return pa.table({"series_id": table.column("series_id"), "t": table.column("t"), "anchor_t": pa.array(out, pa.timestamp("us", "UTC"))})
+
+    return per_series(limited(df, limits), find, "series_id string, t timestamp, anchor_t timestamp")
+
+
+def surrogate_keys(df: DataFrame, b: SpeedBounds, block: int = 64, unit_s: float = 86400.0, alpha: float = 0.01, beta: float = 0.1, which: str = "repaired") -> DataFrame:
+    """block, i, a, b, b_rank, c of every row: the two projections, the rank of the second, and
+    the block's soft score decayed by the time from the block's first row.
+
+    which: `repaired` (norm bounds lose no feasible pair) or `printed`."""
     w = Window.partitionBy("series_id").orderBy("t")
     d = df.withColumn("i", F.row_number().over(w) - 1).withColumn("block", F.floor(F.col("i") / block))
+    own = Window.partitionBy("series_id", "block")
     u = F.unix_micros("t") / (1e6 * unit_s)
-    d = d.withColumn("a", F.array_max("x") + b.hi * u).withColumn("b", F.array_min("x") - b.hi * u)
-    return d.select("series_id", "block", "i", "a", "b", F.dense_rank().over(Window.partitionBy("series_id", "block").orderBy(F.desc("b"))).alias("b_rank"))
-
-
-def clean_auto(df: DataFrame, b: SpeedBounds, p: Params = Params(), online: bool = True) -> DataFrame:
-    """Batch offline; online the plain method for one dimension and the causal one for more."""
+    if which == "repaired":
+        d = d.withColumn("a", F.array_max("x") + b.hi * u).withColumn("b", F.array_min("x") - b.hi * u)
+    else:
+        d = d.withColumn("a", F.array_max("x") - b.lo * u).withColumn("b", F.array_min("x") - b.hi * u)
+    dims = F.transform("x", lambda v, i: F.struct(i.alias("dim"), v.alias("v")))
+    m = d.select("series_id", "block", F.explode(dims).alias("c")).groupBy("series_id", "block", "c.dim").agg(F.avg("c.v").alias("mu"), F.stddev_pop("c.v").alias("sd"))
+    m = m.groupBy("series_id", "block").agg(F.sort_array(F.collect_list(F.struct("dim", "mu", "sd"))).alias("m")).select("series_id", "block", F.col("m.mu").alias("mu"), F.col("m.sd").alias("sd"))
+    gap = u - F.min(u).over(own)
+    d = d.withColumn("gap", gap).join(m, ["series_id", "block"])
+    c = E.soft_score(F.col("x"), F.col("mu"), F.col("sd"), alpha) * E.decay(F.col("gap"), beta)
+    return d.select("series_id", "block", "i", "a", "b", F.dense_rank().over(own.orderBy(F.desc("b"))).alias("b_rank"), c.alias("c"))
+
+
+def clean_auto(df: DataFrame, b: SpeedBounds, p: Params = Params(), online: bool = True, dims: int | None = None, limits: DataFrame | None = None) -> DataFrame:
+    """Batch offline; online the plain method for one dimension and the causal one for more.
+
+    dims: the number of dimensions, where known; otherwise one row is read."""
     if not online:
-        return clean_batch(df, b, p)
-    first = df.select(F.size("x")).first()
-    if not first or first[0] < 2:
-        return clean_stream_batch(df, b, p)
+        return clean_batch(df, b, p, limits)
+    if dims is None:
+        first = df.select(F.size("x")).first()
+        dims = first[0] if first else 1
+    if dims < 2:
+        return clean_stream_batch(df, b, p, limits)
     from .causal import clean_causal, train
 
-    return clean_causal(df, b, train(df), p)
-
-
-__all__ = ["CLEANED", "clean_auto", "clean_stream_batch", "per_dimension", "replay", "surrogate_keys"]
+    return clean_causal(df, b, train(df), p, limits=limits)
