@@ -6,15 +6,21 @@ gives the matches, split with the same pattern the gaps, and running sums the po
 code points, end exclusive).  Patterns are written with possessive repeats and look-behind
 starts, which match the same spans in linear time on very long runs.
 
-Candidates.  Wide generators propose address-like and number-like spans that may overlap.
-Boosted trees (Spark ML) score them on format and context features, labelled by whether a
-base span of the same family overlaps.  One pass writes the candidates of all documents as a
+Candidates.  Wide generators propose spans that look like addresses, numbers, groups of digits
+or keys and may overlap.  Boosted trees (Spark ML) score them on format and context features.
+Their labels do not ask the base patterns: a candidate counts as personal when format and
+check-sum evidence agree (a host with an alphabetic top level; a Luhn-valid number of card
+length; a country code and 10 to 15 digits; four octets; a long mixed key after an
+assignment), as harmless when it is contradicted (no dot after the at sign, a failed check sum,
+an octet over 255, too few digits, a run of letters), and as unknown otherwise.  Unknown
+candidates are scored but teach nothing.  One pass writes the candidates of all documents as a
 narrow table.  Texts fall into two halves by hash; each half has its own trees, fitted on at
-most `sample` candidates per generator of the other half (chosen by hash), so no candidate is
-scored by trees that saw its text.  Only the fit is bounded: the threshold of each generator
-is the lowest score bin from which the wanted precision holds, counted over the candidates of
-all documents.  Trees become CASE expressions, so scoring stays in the scan, without Python,
-joins or shuffles.  Accepted candidates that overlap no base span are added to the base spans.
+most `sample` labelled candidates per generator of the other half (chosen by hash), so no
+candidate is scored by trees that saw its text.  Only the fit is bounded: the threshold of each
+generator is the lowest score bin from which the wanted precision holds, counted over the
+labelled candidates of all documents.  Trees become CASE expressions, so scoring stays in the
+scan, without Python, joins or shuffles.  Accepted candidates that overlap no base span are
+added to the base spans; keys and tokens are a kind of their own, `secret`.
 
 Defined cases.  Null texts count as empty.  Repeated rows give repeated results.  Empty tables
 or candidates of one label only give base spans only; a generator that reaches the precision
@@ -37,14 +43,18 @@ IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 KINDS = ("email", "ip", "card", "phone")
+#: What spans may also be, besides the base kinds.
+ADDED_KINDS = (*KINDS, "secret")
 # The generators and what must be in a text for each to matter.
-ADDRESS_LIKE = r"(?<![^\x20\x09-\x0D|])[^\x20\x09-\x0D@|]{1,80}+@[^\x20\x09-\x0D@|]{3,255}+"
-NUMBER_LIKE = r"(?<![0-9])[+(]?[0-9](?:[\x20().-]{0,2}[0-9]){6,24}+(?![0-9])"
+ADDRESS_LIKE = r"(?<![^\x20\x09-\x0D|])[^\x20\x09-\x0D@|]++@[^\x20\x09-\x0D@|]{3,}+"
+NUMBER_LIKE = r"(?<![0-9])[+(]?[0-9][0-9\x20().-]{5,}[0-9]"
 GROUPED = r"(?<![0-9])[0-9]{3,4}(?:[-.\x20][0-9]{3,4}){2,3}+(?![0-9])"
-GENERATORS = {"address": (ADDRESS_LIKE, "@", 0), "number": (NUMBER_LIKE, "[0-9]", 3), "grouped": (GROUPED, "[0-9]", 2)}
+KEY_LIKE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}+"
 NUMERIC = r"text RLIKE r'[0-9][0-9\x20().-]{5}'"
+KEYED = r"text RLIKE r'[A-Za-z0-9+/_-]{16}'"
+GENERATORS = {"address": (ADDRESS_LIKE, "contains(text, '@')"), "number": (NUMBER_LIKE, NUMERIC), "grouped": (GROUPED, NUMERIC), "key": (KEY_LIKE, KEYED)}
 CUES = "(?i)(?:mail|contact|write|phone|tel|call|mobile|card|visa|iban|account|host|server|addr)"
-FEATURES = ("digits", "chars", "separators", "plus", "at", "dots", "groups", "luhn", "cue", "glued", "digit_after", "generator")
+FEATURES = ("digits", "chars", "separators", "plus", "at", "dots", "groups", "luhn", "cue", "glued", "digit_after", "generator", "turns", "assigned", "dots_after_at", "capitals")
 
 
 def _sql(pattern: str) -> str:
@@ -93,25 +103,51 @@ def with_base_spans(docs: DataFrame) -> DataFrame:
     return d.withColumn("base", F.expr("array_sort(concat(b_email, b_ip, b_card, b_phone))")).drop("m_email", "m_ip", "m_card", "m_phone")
 
 
-def with_candidates(based: DataFrame) -> DataFrame:
-    """Adds column cand: array<struct<start, end, k, g, family, f array<double>, hit>>."""
+# Parts of the evidence.
+OCTETS = r"^0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]{1,2})(?:\.0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]{1,2})){3}$"
+QUAD = r"^[0-9]+(?:\.[0-9]+){3}$"
+HOSTED = r"^[A-Za-z0-9][A-Za-z0-9._%+-]*+@[A-Za-z0-9][A-Za-z0-9.-]*[.][A-Za-z]{2,}[.,;:!?)>\]]*+$"
+CARD_FORM = r"^[0-9]+$|^[0-9]{4}(?:[\x20-][0-9]{2,7}){2,4}$"
+TURNS = r"[A-Za-z][0-9]|[0-9][A-Za-z]"
+ASSIGNED = r"[=:][\x20]?[\x22']?$"
+
+
+def label_sql(name: str, before: str) -> str:
+    """1 when format and check sum agree, 0 when they are contradicted, null when unknown."""
+    dg = _digits("x.s")
+    if name == "address":
+        return f"CASE WHEN x.s RLIKE r'{HOSTED}' THEN 1D WHEN NOT contains(substring_index(x.s, '@', -1), '.') THEN 0D END"
+    if name == "key":
+        turns = f"regexp_count(x.s, r'{TURNS}')"
+        return f'CASE WHEN {turns} >= 6 AND {before} RLIKE r"{ASSIGNED}" THEN 1D WHEN {turns} <= 1 THEN 0D END'
+    card = f"length({dg}) BETWEEN 13 AND 19 AND x.s RLIKE r'{CARD_FORM}'"
+    return (
+        f"CASE WHEN x.s RLIKE r'{QUAD}' THEN CASE WHEN x.s RLIKE r'{OCTETS}' THEN 1D ELSE 0D END "
+        f"WHEN {card} THEN CASE WHEN {luhn_sql(dg)} THEN 1D ELSE 0D END "
+        f"WHEN startswith(x.s, '+') THEN CASE WHEN length({dg}) BETWEEN 10 AND 15 AND x.s RLIKE r'^[+][1-9]' THEN 1D ELSE 0D END "
+        f"WHEN length({dg}) < 9 THEN 0D END"
+    )
+
+
+def with_candidates(based: DataFrame, labelled: bool = False) -> DataFrame:
+    """Adds column cand: array<struct<start, k, end, g, f array<double>, label>> (label null unless asked for)."""
     d, names = based, []
-    for g, (name, (pattern, need, k)) in enumerate(GENERATORS.items()):
-        test = "contains(text, '@')" if need == "@" else NUMERIC
+    for g, (name, (pattern, test)) in enumerate(GENERATORS.items()):
         found = matches_sql("text", pattern, test)
         before = "substr(text, greatest(1, x.start - 31), least(32, x.start))"
         dg = _digits("x.s")
+        kind = {"address": "0", "key": "4"}.get(name, f"CASE WHEN x.s RLIKE r'{QUAD}' THEN 1 WHEN length({dg}) BETWEEN 13 AND 19 THEN 2 ELSE 3 END")
         features = ", ".join(
             f"CAST({e} AS DOUBLE)"
             for e in (
                 f"length({dg})", "length(x.s)", f"length(x.s) - length({dg})", "startswith(x.s, '+')", "contains(x.s, '@')",
                 "length(x.s) - length(replace(x.s, '.', ''))", "regexp_count(x.s, r'[0-9]+')", f"CASE WHEN length({dg}) BETWEEN 12 AND 24 THEN {luhn_sql(dg)} ELSE false END",
                 f"{before} RLIKE r'{CUES}'", "substr(text, x.start, 1) RLIKE r'[A-Za-z0-9]' AND x.start > 0", "substr(text, x.end + 1, 1) RLIKE r'[A-Za-z0-9]'", str(g),
+                f"regexp_count(x.s, r'{TURNS}')", f'{before} RLIKE r"{ASSIGNED}"', "CASE WHEN contains(x.s, '@') THEN regexp_count(substring_index(x.s, '@', -1), r'[.]') ELSE 0 END", "regexp_count(x.s, r'[A-Z]')",
             )
         )
-        kin = "b.k = 0" if k == 0 else "b.k <> 0"
-        hit = f"exists(base, b -> {kin} AND b.start < x.end AND x.start < b.end)"
-        d = d.withColumn(f"c_{name}", F.expr(f"transform({found}, x -> named_struct('start', x.start, 'k', {k}, 'end', x.end, 'g', {g}, 'f', array({features}), 'hit', {hit}))"))
+        label = label_sql(name, before) if labelled else "CAST(NULL AS DOUBLE)"
+        d = d.withColumn(f"c_{name}", F.expr(f"transform({found}, x -> named_struct('start', x.start, 'k', {kind}, 'end', x.end, 'g', {g}, 'f', array({features}), 'label', CAST({label} AS DOUBLE)))"))
         names.append(f"c_{name}")
     return d.withColumn("cand", F.concat(*names)).drop(*names)
 
@@ -157,9 +193,10 @@ def fit(docs: DataFrame, sample: int = 1000, precision: float = 0.97, rounds: in
     from pyspark.ml.classification import GBTClassifier
     from pyspark.ml.functions import array_to_vector
 
-    slim = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where(f"contains(text, '@') OR {NUMERIC}")
-    cand = with_candidates(with_base_spans(slim)).withColumn("fold", F.expr(FOLD))
-    rows = stash(cand.select("doc_id", "fold", F.posexplode("cand").alias("nth", "c")).select("doc_id", "fold", "nth", "c.g", "c.f", F.col("c.hit").cast("double").alias("label")), "pii-candidates")
+    slim = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where(f"contains(text, '@') OR {NUMERIC} OR {KEYED}")
+    cand = with_candidates(slim, labelled=True).withColumn("fold", F.expr(FOLD))
+    rows = cand.select("doc_id", "fold", F.posexplode("cand").alias("nth", "c")).where("c.label IS NOT NULL")
+    rows = stash(rows.select("doc_id", "fold", "nth", "c.g", "c.f", "c.label"), "pii-candidates")
     draw = [F.xxhash64("doc_id", "nth"), "doc_id", "nth", "f"]
     picked = [rows.where(f"fold = {h} AND g = {g}").orderBy(*draw).limit(sample) for h in (0, 1) for g in range(len(GENERATORS))]
     drawn = stash(reduce(DataFrame.unionByName, picked).repartition(1), "pii-sample")
@@ -185,6 +222,12 @@ def fit(docs: DataFrame, sample: int = 1000, precision: float = 0.97, rounds: in
     return boosted
 
 
+def outermost(spans: str) -> str:
+    """Spans that lie in no other, longer one (the array rides in a lambda, so it is made once)."""
+    inner = "filter(a, s -> NOT exists(a, o -> o.start <= s.start AND s.end <= o.end AND o.end - o.start > s.end - s.start))"
+    return f"transform(array({spans}), a -> {inner})[0]"
+
+
 def with_spans(docs: DataFrame, model: Boosted) -> DataFrame:
     """docs(..., text) plus base and spans (base and accepted candidates, by start, then kind)."""
     based = with_base_spans(docs)
@@ -194,19 +237,24 @@ def with_spans(docs: DataFrame, model: Boosted) -> DataFrame:
     clear = "NOT exists(base, b -> b.start < c.end AND c.start < b.end)"
     d = with_candidates(based).withColumn("fresh", F.expr(f"filter(cand, c -> {clear})")).drop("cand").withColumn("fold", F.expr(f"CASE WHEN size(fresh) > 0 THEN {FOLD} END"))
     d = d.withColumn("added", F.expr(f"transform(filter(fresh, c -> {model.bin('c.f', 'fold')} >= {limit}), c -> named_struct('start', c.start, 'k', c.k, 'end', c.end))")).drop("fresh", "fold")
-    return d.withColumn("spans", F.expr("array_sort(array_distinct(concat(base, added)))")).drop("added")
+    return d.withColumn("spans", F.expr(f"array_sort(array_distinct(concat(base, {outermost('added')})))")).drop("added")
 
 
 def _joined(spans: str) -> Column:
-    names = "array(" + ", ".join(f"'{k}'" for k in KINDS) + ")"
+    names = "array(" + ", ".join(f"'{k}'" for k in ADDED_KINDS) + ")"
     return F.expr(f"array_join(transform({spans}, s -> concat({names}[s.k], ':', s.start, ':', s.end)), ',')")
 
 
 def find_pii(docs: DataFrame, sample: int = 1000) -> DataFrame:
-    """doc_id, counts of base spans by kind, base_sha256, spans (kind:start:end, comma-joined)."""
+    """doc_id, counts of base spans by kind, base_sha256, spans (kind:start:end, comma-joined),
+    n_spans and n_added (the number of spans, and of those that the base patterns lack)."""
     slim = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     d = with_spans(slim, fit(docs, sample))
-    return d.select("doc_id", *[F.size(f"b_{k}").cast("long").alias(f"n_{k}") for k in KINDS], F.sha2(_joined("base"), 256).alias("base_sha256"), _joined("spans").alias("spans"))
+    names = "array(" + ", ".join(f"'{k}'" for k in ADDED_KINDS) + ")"
+    told = f"transform(array(spans), a -> named_struct('s', array_join(transform(a, s -> concat({names}[s.k], ':', s.start, ':', s.end)), ','), 'n', CAST(size(a) AS BIGINT)))[0]"
+    d = d.select("doc_id", *[F.size(f"b_{k}").cast("long").alias(f"n_{k}") for k in KINDS], F.sha2(_joined("base"), 256).alias("base_sha256"), F.expr(told).alias("told"))
+    n_base = sum((F.col(f"n_{k}") for k in KINDS), F.lit(0))
+    return d.select("doc_id", *[f"n_{k}" for k in KINDS], "base_sha256", F.col("told.s").alias("spans"), F.col("told.n").alias("n_spans"), (F.col("told.n") - n_base).alias("n_added"))
 
 
 def redact(docs: DataFrame, sample: int = 1000) -> DataFrame:
@@ -216,7 +264,7 @@ def redact(docs: DataFrame, sample: int = 1000) -> DataFrame:
     columns = docs.columns
     inner = docs.select(*[F.col(f"`{c}`").alias(f"__{i}") for i, c in enumerate(columns)], F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     d = with_spans(inner, fit(docs, sample))
-    tags = "array(" + ", ".join(f"'[{k.upper()}]'" for k in KINDS) + ")"
+    tags = "array(" + ", ".join(f"'[{k.upper()}]'" for k in ADDED_KINDS) + ")"
     step = f"""(acc, s) -> CASE WHEN s.start >= acc.at THEN named_struct('at', s.end, 'out', concat(acc.out, array(substr(text, acc.at + 1, s.start - acc.at), {tags}[s.k])))
                ELSE named_struct('at', greatest(acc.at, s.end), 'out', acc.out) END"""
     redone = F.expr(f"CASE WHEN size(spans) = 0 THEN text ELSE aggregate(spans, named_struct('at', 0, 'out', CAST(array() AS array<string>)), {step}, acc -> concat(array_join(acc.out, ''), substr(text, acc.at + 1))) END")
