@@ -1,14 +1,21 @@
 """Quality rules in Spark SQL: base counts, and Jensen-Shannon distance of a document's
 character-class and common-word histograms to language references.
 
-References are pooled over all documents by their language column (rows of unknown language
-pool as one language of their own when no other exists).  A document is compared with every
-reference and takes the smallest distance, so its own language label is no input of its
-verdict.  The word limit of a reference is the distance of a text without any common word, or
-`max_word_js` where that is less; a text at the limit fails.  A reference with under `listed`
-of its words in the list (a language the list does not know) has no word limit.  Documents below `min_words` words or `min_chars` characters are too short for their
-histograms and are judged by the base rules alone.  One pass over the texts makes a narrow
-table of counts (written to the shared folder); references and verdicts read that table.
+Common words are learned: per language, the words in most documents, counted over all
+documents (lower case, one count a document).  A language's reference holds the median share of each
+class and the mean share of each word over its documents that are long enough and pass the base
+rules, so that junk moves it little; rows of unknown language make one reference when no other exists,
+and a language needs `min_docs` such documents to serve, unless none has so many.  A document is compared with every reference and takes the smallest distance, so its
+own language label is no input of its verdict.
+
+Limits come from the data: a far fence of the distances (third quartile plus `spread` times
+the distance of the quartiles) over all documents that are long enough and pass the base rules.
+For words, a reference's limit is the distance of a text without any common word where that is
+less; a text at the limit fails.  A reference with under `listed` of its words in the list has
+no word limit.  Documents below `min_words` words or `min_chars` characters are too short for
+their histograms and are judged by the base rules alone.  One pass over the texts counts
+words, one makes a narrow table of counts (written to the shared folder); references, fences
+and verdicts read that table.
 
 Defined cases.  Null texts have no words (and fail the base rule).  Repeated rows give
 repeated results; an empty table an empty result; extra columns are ignored.
@@ -16,7 +23,7 @@ repeated results; an empty table an empty result; extra columns are ignored.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WORD_RE, stash
@@ -25,18 +32,27 @@ from .common import WORD_RE, stash
 CLASSES = {"upper": r"[^\p{Lu}]+", "digit": r"[^0-9]+", "space": r"[^\x20\x09-\x0D]+", "symbol": r"[^#*$%&|<>]+", "mark": r"[^.,;:!?'\"()\[\]/@_=+-]+"}
 #: Runs of characters in no class; cut out once, so the classes are counted on what little remains.
 NO_CLASS = r"[^\p{Lu}0-9\x20\x09-\x0D#*$%&|<>.,;:!?'\"()\[\]/@_=+-]+"
-# Common words of the languages at hand, lower case.
-_WORDS = (
-    "the of and to in is that for was with on as by at it from this be are or an a "
-    "der die das und ist nicht mit von zu den ein eine auf im für auch sich "
-    "le la les de des et est un une que qui dans pour par sur avec en du "
-    "el los las y una por con para del se su"
-)
-#: In the order of their bytes, in which Spark sorts strings.
-COMMON = sorted(_WORDS.split(), key=str.encode)
-
-
-def counts(docs: DataFrame) -> DataFrame:
+def common_words(docs: DataFrame, per_lang: int = 24, share: float = 0.02) -> list[str]:
+    """The words of most documents of each language, in the order of their bytes.
+
+    Counted over all documents with partial sums; only words of at least `share` of a
+    language's documents are ranked, so what is ranked and collected is bounded by the number
+    of languages."""
+    d = docs.select(F.coalesce(F.col("lang").cast("string"), F.lit("")).alias("lang"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    n = d.groupBy("lang").agg(F.count("*").alias("n"))
+    words = d.select("lang", F.explode(F.expr(f"array_distinct(regexp_extract_all(lower(text), r'{WORD_RE}', 0))")).alias("word")).groupBy("lang", "word").agg(F.count("*").alias("c"))
+    often = words.join(F.broadcast(n), "lang").where(F.col("c") >= share * F.col("n"))  # n: a row per language
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("c"), "word"))
+    rows = often.withColumn("nth", nth).where(F.col("nth") <= per_lang).select("lang", "word").collect()  # per_lang rows a language
+    named = {r["word"] for r in rows if r["lang"]} or {r["word"] for r in rows}
+    return sorted(named, key=str.encode)
+
+
+def _quoted(words: list[str]) -> str:
+    return ", ".join("'" + w.replace("\\", "\\\\").replace("'", "\\'") + "'" for w in words)
+
+
+def counts(docs: DataFrame, common: list[str]) -> DataFrame:
     """The narrow table: base counts and histograms of every row of docs."""
     d = docs.select("doc_id", F.col("lang").cast("string").alias("lang"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     d = d.withColumn("words", F.expr(f"regexp_extract_all(text, r'{WORD_RE}', 0)")).withColumn("n", F.size("words"))
@@ -55,14 +71,14 @@ def counts(docs: DataFrame) -> DataFrame:
     for name, pattern in CLASSES.items():
         d = d.withColumn(f"c_{name}", F.length(F.regexp_replace("cut", F.lit(pattern), F.lit(""))))
     d = d.withColumn("chars", chars)
-    inside = "(" + ", ".join(f"'{w}'" for w in COMMON) + ")"
     # Every listed word joins the sorted words once, so its count is the gap to the next one less one.
-    listed = "array(" + ", ".join(f"'{w}'" for w in COMMON) + ")"
-    d = d.withColumn("common", F.expr(f"filter(transform(words, w -> lower(w)), w -> w IN {inside})"))
+    listed = f"CAST(array({_quoted(common)}) AS array<string>)"
+    inside = f"w IN ({_quoted(common)})" if common else "false"
+    d = d.withColumn("common", F.expr(f"filter(transform(words, w -> lower(w)), w -> {inside})"))
     d = d.withColumn("ranked", F.expr(f"sort_array(concat(common, {listed}))"))
     d = d.withColumn("first_at", F.expr(f"transform({listed}, w -> array_position(ranked, w))"))
     gap = "(p, i) -> CAST(coalesce(get(first_at, i + 1), size(ranked) + 1) - p - 1 AS INT)"
-    d = d.withColumn("word_hist", F.expr(f"CASE WHEN size(common) = 0 THEN array_repeat(0, {len(COMMON)}) ELSE transform(first_at, {gap}) END"))
+    d = d.withColumn("word_hist", F.expr(f"CASE WHEN size(common) = 0 THEN array_repeat(0, {len(common)}) ELSE transform(first_at, {gap}) END"))
     rest = F.col("chars") - sum((F.col(f"c_{c}") for c in CLASSES), F.lit(0))
     return d.select(
         "doc_id", "lang", F.col("n").cast("long").alias("n_words"), (F.col("chars") - F.col("c_space")).cast("long").alias("word_chars"), F.col("c_symbol").cast("long").alias("n_symbols"),
@@ -90,29 +106,37 @@ def js_sql(p: str, q: str) -> str:
     return distance_sql(share_sql(p), share_sql(q))
 
 
-def references(narrow: DataFrame) -> DataFrame:
-    """Pooled histograms per language, from all rows (one shuffle row per task and language)."""
-    sums = lambda c, n: F.array(*[F.sum(F.col(c)[i]).cast("double") for i in range(n)]).alias(c)
-    return narrow.groupBy("lang").agg(F.count("*").alias("n"), sums("char_hist", len(CLASSES) + 1), sums("word_hist", len(COMMON) + 1))
+def references(shares: DataFrame, words: int) -> DataFrame:
+    """lang, n and the reference histograms, from the shares of all rows (one shuffle row per
+    task and language).  Words stand with their mean share, as most have the median 0."""
+    mid = lambda c, i: F.percentile_approx(F.col(c)[i], 0.5, 1000)
+    char = F.array(*[mid("char_share", i) for i in range(len(CLASSES) + 1)]).alias("char_hist")
+    word = F.array(*[F.avg(F.col("word_share")[i]) for i in range(words + 1)]).alias("word_hist")
+    return shares.groupBy("lang").agg(F.count("*").alias("n"), char, word)
 
 
-def quality(docs: DataFrame, max_char_js: float = 0.35, max_word_js: float = 0.62, min_words: int = 50, min_chars: int = 200, share: float = 0.005, listed: float = 0.05) -> DataFrame:
-    """doc_id, n_words, the four base counts, base_failed, char_js, word_js, kept.
-
-    share: a language needs this share of all rows to serve as a reference."""
-    narrow = stash(counts(docs), "quality")
-    refs = [r for r in references(narrow).orderBy(F.desc("n"), "lang").limit(200).collect()]  # a row per language
-    total = sum(r["n"] for r in refs)
-    refs = [r for r in refs if r["n"] >= share * total and (r["lang"] is not None or len(refs) == 1)] or refs
-    lit = lambda r: "array(" + ", ".join(f"{float(x) / sum(r)!r}D" for x in r) + ")" if sum(r) > 0 else "CAST(NULL AS array<double>)"
+def quality(docs: DataFrame, min_words: int = 50, min_chars: int = 200, min_docs: int = 10, spread: float = 16.0, listed: float = 0.05, per_lang: int = 24) -> DataFrame:
+    """doc_id, n_words, the four base counts, base_failed, char_js, word_js, char_far, word_far, kept."""
+    words = common_words(docs, per_lang)
+    narrow = stash(counts(docs, words), "quality")
+    base_failed = F.expr("n_words < 50 OR 100 * n_repeat_words > 50 * n_words")
+    long_enough = (F.col("n_words") >= min_words) & (F.col("word_chars") >= min_chars)
     d = narrow.withColumns({f"{name}_share": F.expr(share_sql(f"{name}_hist")) for name in ("char", "word")})
+    refs = references(d.where(long_enough & ~base_failed), len(words)).orderBy(F.desc("n"), "lang").collect()  # a row per language
+    refs = [r for r in refs if r["lang"] is not None] or refs
+    refs = [r for r in refs if r["n"] >= min_docs] or refs
+    lit = lambda r: "array(" + ", ".join(f"{float(x) / sum(r)!r}D" for x in r) + ")" if sum(r) > 0 else "CAST(NULL AS array<double>)"
+    least = lambda each: "least(" + ", ".join(each) + ")" if len(each) > 1 else each[0] if each else "1D"
     for name in ("char", "word"):
-        each = [distance_sql(f"{name}_share", lit(r[f"{name}_hist"])) for r in refs]
-        d = d.withColumn(f"{name}_js", F.expr("least(" + ", ".join(each) + ")" if len(each) > 1 else each[0] if each else "1D"))
-    # Per reference: its own distance against its limit, which follows from the pooled counts of all rows.
-    none = "array_append(array_repeat(0D, " + str(len(COMMON)) + "), 1D)"
-    tests = [f"({distance_sql('word_share', ref)} >= least({max_word_js!r}D, {distance_sql(none, ref)} - 1e-9D))" for r in refs if sum(r["word_hist"][:-1]) >= listed * sum(r["word_hist"]) > 0 and (ref := lit(r["word_hist"]))]
-    d = d.withColumn("wordless", F.expr(" AND ".join(tests) if refs and len(tests) == len(refs) else "false"))
-    base_failed = F.expr("n_words < 50 OR 100 * n_repeat_words > 50 * n_words")
-    far = (F.col("n_words") >= min_words) & (F.col("word_chars") >= min_chars) & ((F.col("char_js") > max_char_js) | F.col("wordless") | (F.col("word_js") > max_word_js))
-    return d.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base_failed.alias("base_failed"), F.round("char_js", 6).alias("char_js"), F.round("word_js", 6).alias("word_js"), (~base_failed & ~far).alias("kept"))
+        d = d.withColumn(f"{name}_js", F.expr(least([distance_sql(f"{name}_share", lit(r[f"{name}_hist"])) for r in refs])))
+    quartiles = [F.percentile_approx(f"{name}_js", F.array(F.lit(0.25), F.lit(0.75)), 1000).alias(name) for name in ("char", "word")]
+    q = d.where(long_enough & ~base_failed).agg(*quartiles).first()
+    fence = {name: q[name][1] + spread * (q[name][1] - q[name][0]) if q[name] else 1.0 for name in ("char", "word")}
+    # A text without common words, against each reference that knows enough of its language's words.
+    none = f"array_append(array_repeat(0D, {len(words)}), 1D)"
+    told = [r for r in refs if sum(r["word_hist"][:-1]) >= listed * sum(r["word_hist"]) > 0]
+    tests = [f"({distance_sql('word_share', lit(r['word_hist']))} >= least({fence['word']!r}D, {distance_sql(none, lit(r['word_hist']))} - 1e-9D))" for r in told]
+    d = d.withColumn("char_far", long_enough & (F.col("char_js") > fence["char"]))
+    d = d.withColumn("word_far", long_enough & F.expr(" AND ".join(tests) if refs and len(tests) == len(refs) else "false"))
+    kept = ~base_failed & ~F.col("char_far") & ~F.col("word_far")
+    return d.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base_failed.alias("base_failed"), F.round("char_js", 6).alias("char_js"), F.round("word_js", 6).alias("word_js"), "char_far", "word_far", kept.alias("kept"))
