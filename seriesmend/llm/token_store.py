@@ -12,12 +12,14 @@ File format (Parquet tables under one folder):
   chunks    hash (first 16 bytes of the SHA-256 of the payload), n, payload: ids as
             little-endian unsigned integers of `width` bytes; each distinct chunk once
   recipes   doc_id, copy, start, seq, n, hash in ascending doc_id and seq: the documents
-  manifest  Merkle tree over the chunk hashes, level by level, by hash prefix; the root
-            seals the store
+  manifest  two Merkle trees, level by level, by hash prefix: over the chunk hashes and over
+            one hash per document's recipe; the root over both seals the store
 One shuffle, keyed by chunk hash, carries payloads; a chunk met again in the same task sends
-its hash only.
+its hash only.  References carry no payload and are dealt by chunk and document, so a chunk
+that many documents share gathers nowhere.
 
-Reading.  `read_back` scans the written chunks, checks each payload against its address, and
+Reading.  `verify` recomputes both trees from the files and compares them with the manifest.
+`read_back` does so first, then scans the chunks, checks each payload against its address, and
 combines per-chunk CRCs into per-document CRCs with the recipes (a CRC of a concatenation is
 a sum over its parts), so payloads are not shuffled again.  `restore` rebuilds whole streams.
 
@@ -40,7 +42,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import mix64, n_partitions, shared_dir, split_words
+from .common import lean, mix64, n_partitions, shared_dir, split_words
 
 END_ID = 1
 _WINDOW = 16
@@ -115,6 +117,11 @@ def gather(flat: np.ndarray, size: np.ndarray, codes: np.ndarray) -> np.ndarray:
     return flat[np.repeat((np.cumsum(size) - size)[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())]
 
 
+def id_width(path: str) -> int:
+    """Bytes that every id of a tokenizer file fits in (2 or 4)."""
+    return 2 if encoder(path).whole.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
+
+
 _encoders: dict[str, WordEncoder] = {}
 
 
@@ -173,6 +180,7 @@ def _chunker(path: str, width: int, average: int, least: int, most: int):
     kind = np.dtype(f"<u{width}")
     names = ["hash", "payload", "n", "doc_id", "copy", "seq", "after", "n_doc"]
 
+    @lean
     def run(batches):
         sent: set[bytes] = set()
         for batch in batches:
@@ -182,6 +190,8 @@ def _chunker(path: str, width: int, average: int, least: int, most: int):
                 # so no window that decides a cut reaches over a document's start.
                 marks = rolling_marks(ids, average)
                 span = np.searchsorted(marks, off, side="right")
+                if len(ids) and int(ids.max()) >> (8 * width):
+                    raise ValueError(f"id {ids.max()} does not fit in {width} bytes")
                 payloads, keys, copies = ids.astype(kind), batch.column(0).slice(first, len(off) - 1).to_pylist(), batch.column(1).slice(first, len(off) - 1).to_pylist()
                 for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist(), strict=True)):
                     last = 0
@@ -202,9 +212,10 @@ def _chunker(path: str, width: int, average: int, least: int, most: int):
     return run, "hash binary, payload binary, n long, doc_id long, copy long, seq long, after long, n_doc long"
 
 
+@lean
 def _keep_once(batches):
-    """Within a partition (all rows of a hash are here): the payload at its first appearance
-    as a row of kind chunk, and every reference as a row of kind ref."""
+    """Within a partition (all rows of a hash with a payload are here): the payload at its first
+    appearance as a row of kind chunk, and every reference as a row of kind ref."""
     seen: set[bytes] = set()
     for batch in batches:
         cols = [batch.column(i) for i in range(batch.num_columns)]
@@ -221,21 +232,37 @@ def _keep_once(batches):
         yield pa.RecordBatch.from_arrays([cols[0], null(pa.binary(), m), *cols[2:], pa.array(["ref"] * m)], names=[*batch.schema.names, "kind"])
 
 
-def write_store(docs: DataFrame, tokenizer: str, folder: str | None = None, width: int = 2, average: int = 256, least: int = 32, most: int = 1024) -> str:
+def write_store(docs: DataFrame, tokenizer: str, folder: str | None = None, width: int | None = None, average: int = 256, least: int = 32, most: int = 1024) -> str:
     """Encode docs and write the store; returns its folder."""
     spark = docs.sparkSession
     folder = folder or f"{shared_dir(spark)}/seriesmend/store-{uuid.uuid4().hex}"
     if least < _WINDOW:
         raise ValueError(f"a chunk holds {_WINDOW} ids at least")
+    width = width or id_width(tokenizer)
     run, kind = _chunker(tokenizer, width, average, least, most)
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.xxhash64(F.col("text").cast("string")), F.lit(0)).alias("copy"), F.col("text").cast("string").alias("text"))
-    dealt = slim.mapInArrow(run, kind).repartition(n_partitions(spark), "hash")
+    # All payloads of a hash meet in one task; references without one are spread.
+    spread = F.when(F.col("payload").isNull(), F.pmod(F.xxhash64("doc_id", "copy", "seq"), F.lit(1 << 20)) + 1).otherwise(F.lit(0))
+    dealt = slim.mapInArrow(run, kind).repartition(n_partitions(spark), "hash", spread)
     dealt.mapInArrow(_keep_once, f"{kind}, kind string").write.partitionBy("kind").parquet(f"{folder}/parts")
     _write_recipes(spark.read.schema(f"{kind}, kind string").parquet(f"{folder}/parts").where("kind = 'ref'").drop("payload", "kind"), folder)
-    _write_manifest(chunks(spark, folder), folder)
+    for tree in TREES:
+        _write_manifest(_leaves(spark, folder, tree), folder, tree)
     return folder
 
 
+TREES = ("chunks", "recipes")
+
+
+def _leaves(spark: SparkSession, folder: str, tree: str) -> DataFrame:
+    """The hashes under a tree: the chunks' addresses, or one for each document's recipe."""
+    if tree == "chunks":
+        return chunks(spark, folder).select(F.hex("hash").alias("leaf"))
+    parts = F.sort_array(F.collect_list(F.struct("seq", "n", F.hex("hash").alias("h"))))
+    told = recipes(spark, folder).groupBy("doc_id", "copy", "nth", "start").agg(parts.alias("c"))
+    return told.select(F.upper(F.sha2(F.concat_ws("|", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), "start", F.transform("c", lambda x: F.concat_ws(":", x["seq"], x["n"], x["h"]))), 256)).alias("leaf"))
+
+
 def chunks(spark: SparkSession, folder: str) -> DataFrame:
     return spark.read.schema("hash binary, payload binary, n long, kind string").parquet(f"{folder}/parts").where("kind = 'chunk'").drop("kind")
 
@@ -272,22 +299,45 @@ def _merkle_nodes(below: DataFrame, d: int) -> DataFrame:
     return grouped.select(F.col("up").alias("prefix"), F.sha2(F.expr("array_join(transform(c, x -> x.node), '')"), 256).alias("node"))
 
 
-def _write_manifest(store: DataFrame, folder: str) -> None:
+def _write_manifest(leaves: DataFrame, folder: str, tree: str) -> None:
     """Bottom-up, a hex digit of prefix less per level; the leaf level has about a node per
-    eight chunks, so no node gathers more than a few dozen children."""
-    spark = store.sparkSession
-    depth, n = 0, store.count() // 8
+    eight leaves, so no node gathers more than a few dozen children."""
+    spark = leaves.sparkSession
+    depth, n = 0, leaves.count() // 8
     while 16**depth < n:
         depth += 1
-    level = store.select(F.hex("hash").alias("prefix"), F.hex("hash").alias("node"))
+    level = leaves.select(F.col("leaf").alias("prefix"), F.col("leaf").alias("node"))
     for d in range(depth, -1, -1):
-        _merkle_nodes(level, d).write.parquet(f"{folder}/manifest/level={d}")
-        level = spark.read.schema("prefix string, node string").parquet(f"{folder}/manifest/level={d}")
+        _merkle_nodes(level, d).write.parquet(f"{folder}/manifest/{tree}/level={d}")
+        level = _level(spark, folder, tree).where(f"level = {d}")
+
+
+def _level(spark: SparkSession, folder: str, tree: str) -> DataFrame:
+    return spark.read.schema("prefix string, node string, level int").parquet(f"{folder}/manifest/{tree}")
 
 
 def merkle_root(spark: SparkSession, folder: str) -> str | None:
-    row = spark.read.schema("prefix string, node string").parquet(f"{folder}/manifest/level=0").first()
-    return row["node"] if row else None
+    """The hash that seals chunks and recipes; None for an empty store."""
+    tops = [_level(spark, folder, tree).where("level = 0").first() for tree in TREES]
+    if None in tops:
+        return None
+    return hashlib.sha256("".join(t["node"] for t in tops).encode()).hexdigest()
+
+
+def verify(spark: SparkSession, folder: str) -> None:
+    """Recompute every node of both trees from what it covers; raise where one differs."""
+    for tree in TREES:
+        kept = _level(spark, folder, tree)
+        depth = kept.agg(F.max("level")).first()[0]
+        if depth is None:
+            if not _leaves(spark, folder, tree).isEmpty():
+                raise ValueError(f"the manifest of {tree} is missing")
+            continue
+        for d in range(depth, -1, -1):
+            below = _leaves(spark, folder, tree).select(F.col("leaf").alias("prefix"), F.col("leaf").alias("node")) if d == depth else kept.where(f"level = {d + 1}")
+            mine, own = _merkle_nodes(below, d).alias("m"), kept.where(f"level = {d}").alias("k")
+            if not mine.join(own, F.expr("m.prefix = k.prefix AND m.node = k.node"), "full").where("m.node IS NULL OR k.node IS NULL").isEmpty():
+                raise ValueError(f"the {tree} of the store do not match their manifest")
 
 
 def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -314,9 +364,12 @@ def _shift(n: np.ndarray) -> np.ndarray:
 def read_back(spark: SparkSession, folder: str, width: int = 2) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of every document, from the written files.
 
-    Raises if a payload does not match its address or a reference has no chunk."""
+    Raises if the files do not match the manifest, a payload its address, or a reference has
+    no chunk."""
+    verify(spark, folder)
 
-    def verify(batches):
+    @lean
+    def checked(batches):
         for batch in batches:
             crc = []
             for h, payload in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -325,6 +378,7 @@ def read_back(spark: SparkSession, folder: str, width: int = 2) -> DataFrame:
                 crc.append(zlib.crc32(np.frombuffer(payload, f"<u{width}").astype("<u4").tobytes()))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(crc, pa.int64())], names=["hash", "crc"])
 
+    @lean
     def part(batches):
         for batch in batches:
             t = pa.Table.from_batches([batch]).to_pandas()
@@ -333,7 +387,7 @@ def read_back(spark: SparkSession, folder: str, width: int = 2) -> DataFrame:
             moved = _times(_shift(4 * t["after"].to_numpy()), t["crc"].to_numpy().astype(np.int64)) if len(t) else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*[batch.column(i) for i in range(5)], pa.array(moved.astype(np.int64))], names=["doc_id", "copy", "nth", "start", "n", "crc"])
 
-    sums = chunks(spark, folder).select("hash", "payload").mapInArrow(verify, "hash binary, crc long")
+    sums = chunks(spark, folder).select("hash", "payload").mapInArrow(checked, "hash binary, crc long")
     refs = recipes(spark, folder).join(sums, "hash", "left").select("doc_id", "copy", "nth", "start", "n", "crc", "after")
     parts = refs.mapInArrow(part, "doc_id long, copy long, nth long, start long, n long, crc long")
     return parts.groupBy("doc_id", "start").agg(F.sum("n").alias("n_tokens"), F.bit_xor("crc").alias("ids_crc32"))
@@ -344,6 +398,7 @@ def restore(spark: SparkSession, folder: str, width: int = 2) -> DataFrame:
     joined = recipes(spark, folder).join(chunks(spark, folder).select("hash", "payload"), "hash")
     whole = joined.groupBy("doc_id", "start").agg(F.sort_array(F.collect_list(F.struct("seq", "payload"))).alias("c"))
 
+    @lean
     def run(batches):
         for batch in batches:
             out = [np.frombuffer(b"".join(x["payload"] for x in row), f"<u{width}").astype(np.int64) for row in batch.column(2).to_pylist()]
