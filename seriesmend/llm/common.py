@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import tempfile
+import ctypes
+import functools
 import uuid
 
 import numpy as np
@@ -11,6 +12,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.scratch import shared_dir
+
 #: A word is a run without these characters; all operators share the definition.
 WORD_RE = r"[^\x20\x09-\x0D]+"
 _MULT = np.uint64(0x9E3779B97F4A7C15)
@@ -20,21 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; where none is configured, a temporary one, in local mode only."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        sc = spark.sparkContext
-        known = sc._jsc.sc().getCheckpointDir()
-        if known.isEmpty():
-            if not sc.master.startswith("local[") and sc.master != "local":
-                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-            sc.setCheckpointDir(tempfile.mkdtemp(prefix="seriesmend-"))
-            known = sc._jsc.sc().getCheckpointDir()
-        base = known.get()
-    return base.rstrip("/")
-
-
 def stash(df: DataFrame, label: str, partition_by: str | None = None) -> DataFrame:
     """Cut the lineage: write df as Parquet into the shared folder and read it back.
 
@@ -59,6 +47,30 @@ def discard(df: DataFrame) -> None:
     path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
+def _trim_function():
+    """glibc's malloc_trim, where there is one."""
+    try:
+        return ctypes.CDLL("libc.so.6").malloc_trim
+    except (OSError, AttributeError):
+        return lambda _: 0
+
+
+def lean(run):
+    """A batch function whose worker gives freed memory back after every batch.
+
+    Workers serve many tasks, and an executor holds as many of them as cores."""
+
+    @functools.wraps(run)
+    def trimmed(batches):
+        give_back = _trim_function()
+        for out in run(batches):
+            yield out
+            pa.default_memory_pool().release_unused()
+            give_back(0)
+
+    return trimmed
+
+
 def n_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

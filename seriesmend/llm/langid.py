@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, sample_ids, split_words
+from .common import lean, mix64, sample_ids, split_words
 
 SLOTS = 1 << 12
 _TRIM = ".,!?;:()[]{}\"'`*$%&#|<>0123456789"
@@ -142,6 +142,7 @@ def fit(docs: DataFrame, per_lang: int = 400) -> CodeModel:
         some = sample_ids(named.where(F.col("lang") == lang), per_lang)
         picked = some if picked is None else picked.unionByName(some)
 
+    @lean
     def run(batches):
         for batch in batches:
             for k in range(0, batch.num_rows, 200):
@@ -161,6 +162,7 @@ def predict(docs: DataFrame, model: CodeModel, gap: float = 0.2) -> DataFrame:
     """doc_id, lang_pred, score, ambiguous for every row of docs."""
     names = np.array([*model.langs, "und"], object)
 
+    @lean
     def run(batches):
         for batch in batches:
             texts = batch.column(1)

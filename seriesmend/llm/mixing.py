@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import hash_strings, split_words, stash
+from .common import hash_strings, lean, split_words, stash
 
 FEATURES = 1024
 
@@ -49,11 +49,6 @@ def fit_softmax(x: np.ndarray, y: np.ndarray, k: int, l2: float = 1e-3, steps: i
     x1 = np.column_stack([x, np.ones(len(x), np.float32)])
     w, v = np.zeros((x1.shape[1], k), np.float32), np.zeros((x1.shape[1], k), np.float32)
     hot = np.eye(k, dtype=np.float32)[y]
-    misses: list[float] = []
-
-    def relative(have: np.ndarray) -> np.ndarray:
-        return (have - goal * scale) / np.maximum(goal * scale, 1e-9)
-
     for _ in range(steps):
         v = 0.9 * v + (x1.T @ (softmax(x1 @ w) - hot) / len(x) + l2 * w)
         w = w - 1.0 * v
@@ -96,6 +91,7 @@ def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | Non
     index = {d: i for i, d in enumerate(domains)}
     ids = F.broadcast(known.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample))
 
+    @lean
     def featured(batches):
         for batch in batches:
             for at, (x, _) in _in_slices(batch.column(2)):
@@ -106,6 +102,7 @@ def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | Non
     x = np.stack([np.frombuffer(r[2], np.float16) for r in rows]).astype(np.float32)
     weights = fit_softmax(x, np.array([index[r[1]] for r in rows]), k)
 
+    @lean
     def membership(batches):
         for batch in batches:
             for at, (x, n) in _in_slices(batch.column(2)):
@@ -124,6 +121,7 @@ def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | Non
     def summed(make) -> np.ndarray:
         """Sum over all rows of what make(matrix) returns, a vector of k numbers a partition."""
 
+        @lean
         def run(batches):
             total = np.zeros(k)
             for batch in batches:
@@ -155,6 +153,7 @@ def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | Non
     left = relative(summed(lambda m: (m * scale).T @ replay(m * scale, history, 0.9, pull)[0]))
     unmet = ",".join(f"{d}:{x:.4f}" for d, x, g in zip(domains, left, goal, strict=True) if abs(x) >= tolerance and abs(x) * g >= 1e-6 * goal.sum())
 
+    @lean
     def rated(batches):
         for batch in batches:
             m = matrix(batch)

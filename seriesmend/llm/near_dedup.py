@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, hash_strings, mix64, split_words, stash
+from .common import discard, hash_strings, lean, mix64, split_words, stash
 
 BANDS, ROWS = 32, 4
 _SLICE = 4096
@@ -81,12 +81,20 @@ def minima(items: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return best
 
 
+def sliced(batches, rows: int):
+    """Batches of at most `rows` rows."""
+    for batch in batches:
+        for k in range(0, batch.num_rows, rows):
+            yield batch.slice(k, rows)
+
+
 def _signer(w: int, bands: int, rows: int):
     a, b = hash_family(bands * rows)
     salt = mix64(np.arange(1, bands + 1, dtype=np.uint64))
 
+    @lean
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches, 1000):
             sets = shingle_sets(batch.column(1), w)
             keys, band_keys, seen = [], [], {}
             for s in sets:
@@ -113,15 +121,11 @@ def _signer(w: int, bands: int, rows: int):
 def _setter(w: int, bands: int, rows: int):
     a, b = hash_family(bands * rows)
 
+    @lean
     def run(batches):
-        for batch in batches:
-            for k in range(0, batch.num_rows, 512):
-                part = batch.slice(k, 512)
-                sets = shingle_sets(part.column(1), w)
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array([minima(s, a, b).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())],
-                    names=["rep", "sig", "items"],
-                )
+        for part in sliced(batches, 512):
+            sets = shingle_sets(part.column(1), w)
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([minima(s, a, b).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["rep", "sig", "items"])
 
     return run
 
@@ -129,6 +133,7 @@ def _setter(w: int, bands: int, rows: int):
 def _confirmer(percent: int):
     """Signature check (six standard errors below the threshold), then the full sets."""
 
+    @lean
     def run(batches):
         for batch in batches:
             good = np.zeros(batch.num_rows, bool)
@@ -152,6 +157,7 @@ def _differ(percent: int, frequent: np.ndarray):
     partners of other rows are outside, which asks for more shared elements."""
     up, down = 100 + percent, 100 - percent
 
+    @lean
     def run(batches):
         for batch in batches:
             out = []
@@ -170,6 +176,7 @@ def _differ(percent: int, frequent: np.ndarray):
     return run, "rep long, hub long, n long, is_open boolean, d array<long>"
 
 
+@lean
 def _tally(batches):
     """Element counts of a batch of sets."""
     for batch in batches:

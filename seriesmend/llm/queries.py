@@ -18,7 +18,9 @@ def op2_pii(spark, sf_dir):
 
 
 def op3_best_fit_packing(spark, sf_dir):
-    return packing.pack(table(spark, sf_dir, "documents"), packing.word_count())
+    from seriesmend import _tokenizer_assets
+
+    return packing.sequences(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
 def op4_bit_sliced_topk(spark, sf_dir):
