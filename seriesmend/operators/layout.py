@@ -154,3 +154,13 @@ def profile(df: DataFrame, dim: int = 0) -> DataFrame:
     v = F.col("x")[dim]
     q = F.percentile(v, F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)))
     return df.groupBy("series_id").agg(F.count("*").alias("n"), F.min(v).alias("lo"), F.max(v).alias("hi"), F.avg(v).alias("mean"), F.stddev_pop(v).alias("sd"), F.skewness(v).alias("skew"), F.kurtosis(v).alias("kurt"), q.alias("q"))
+
+
+def scaled(df: DataFrame, columns: list[str], by: str = "x") -> DataFrame:
+    """df with array columns in units of each dimension's deviation in `by` (constant dimensions
+    keep their unit), so that distances do not add up different units."""
+    from .batch import global_moments
+
+    m = global_moments(df.select("series_id", "t", F.col(by).alias("x"))).select("series_id", F.col("sd").alias("__sd"))
+    unit = lambda c: F.zip_with(F.col(c), F.col("__sd"), lambda v, s: F.when(s > 0, v / s).otherwise(v))
+    return df.join(m, "series_id").withColumns({c: unit(c) for c in columns}).select(*df.columns)

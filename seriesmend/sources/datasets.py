@@ -75,6 +75,18 @@ def s6m(spark: SparkSession, sf: str) -> DataFrame:
     return trailing_mean(s6(spark, sf), digits=8)
 
 
+def s7(spark: SparkSession, sf: str) -> DataFrame:
+    """Daily order value by nation, missing days as zero: 25 dimensions."""
+    r = read_table
+    d = r(spark, sf, "orders").join(r(spark, sf, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    wide = d.groupBy("o_orderdate").pivot("c_nationkey", list(range(25))).agg(F.round(F.sum("o_totalprice"), 2)).na.fill(0.0)
+    return _form(wide, F.lit("nations"), "o_orderdate", [F.col(str(k)) for k in range(25)])
+
+
+def s7m(spark: SparkSession, sf: str) -> DataFrame:
+    return trailing_mean(s7(spark, sf))
+
+
 def s8(spark: SparkSession, sf: str) -> DataFrame:
     """Six flag-status pairs by four measures, gaps held, trailing mean: 24 dimensions."""
     pairs = ["A-F", "A-O", "N-F", "N-O", "R-F", "R-O"]
@@ -98,6 +110,10 @@ def s10(spark: SparkSession, sf: str) -> DataFrame:
     return _form(e, F.lit("xy"), "ts", [F.col("value"), F.col("k")])
 
 
+def s10m(spark: SparkSession, sf: str) -> DataFrame:
+    return trailing_mean(s10(spark, sf), digits=8)
+
+
 def s11(spark: SparkSession, sf: str) -> DataFrame:
     """Cumulative events, value and new users per event type, hourly."""
     e = read_table(spark, sf, "events").withColumn("h", F.date_trunc("hour", "ts"))
@@ -124,6 +140,11 @@ def s14(spark: SparkSession, sf: str) -> DataFrame:
     return read_table(spark, sf, "conversations").select(F.concat(F.lit("c"), F.col("conv_id")).alias("series_id"), F.timestamp_seconds("turn").alias("t"), F.array(F.length("text").cast("double")).alias("x"))
 
 
+def s15(spark: SparkSession, sf: str) -> DataFrame:
+    """Length of a page's source in id order."""
+    return read_table(spark, sf, "pages").select(F.lit("pages").alias("series_id"), F.timestamp_seconds("page_id").alias("t"), F.array(F.length("html").cast("double")).alias("x"))
+
+
 def s16(spark: SparkSession, sf: str) -> DataFrame:
     """All event values as one long series."""
     return _form(read_table(spark, sf, "events"), F.lit("all"), "ts", [F.col("value")])
