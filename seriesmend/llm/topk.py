@@ -138,38 +138,40 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0
     n = vectors.count()
     blocks, groups = -(-max(n, 1) // block_rows), max(1, -(-index.where(is_query).count() // query_group))
     dealt = index.withColumn("block", F.pmod(F.xxhash64("vec_id", "v", F.lit(1)), F.lit(blocks)).cast("int"))
-    queries = index.where(is_query).dropDuplicates(["vec_id", "v"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(2)), F.lit(groups)).cast("int"))
+    # An id that several vectors hold asks once for each; `key` tells its questions apart.
+    queries = index.where(is_query).dropDuplicates(["vec_id", "v"]).withColumn("key", F.xxhash64("vec_id", "v")).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(2)), F.lit(groups)).cast("int"))
 
-    def gathered(key: str, p: str):
+    def gathered(by: str, p: str):
         def run(table: pa.Table) -> pa.Table:
-            return pa.Table.from_arrays([table.column(key).slice(0, 1), *_packed(table)], names=[key, f"{p}_ids", f"{p}_data", f"{p}_kind"])
+            keys = table.column("key").to_pylist() if "key" in table.column_names else []
+            return pa.Table.from_arrays([table.column(by).slice(0, 1), *_packed(table), pa.array([keys], pa.list_(pa.int64()))], names=[by, f"{p}_ids", f"{p}_data", f"{p}_kind", f"{p}_keys"])
 
-        return run, f"{key} int, {p}_ids array<long>, {p}_data binary, {p}_kind string"
+        return run, f"{by} int, {p}_ids array<long>, {p}_data binary, {p}_kind string, {p}_keys array<long>"
 
     packed = queries.groupBy("part").applyInArrow(*gathered("part", "q"))
-    built = dealt.groupBy("block").applyInArrow(*gathered("block", "b"))
+    built = dealt.groupBy("block").applyInArrow(*gathered("block", "b")).drop("b_keys")
     sent = packed.withColumn("block", F.explode(F.expr(f"sequence(0, {blocks - 1})")))
-    paired = sent.join(built, "block").select("q_ids", "q_data", "q_kind", "b_ids", "b_data", "b_kind", "block", "part").repartition(F.col("block"), F.col("part"))
+    paired = sent.join(built, "block").select("q_ids", "q_data", "q_kind", "b_ids", "b_data", "b_kind", "q_keys", "block", "part").repartition(F.col("block"), F.col("part"))
 
     def search(batches):
         for batch in batches:
             for row in range(batch.num_rows):
-                q_ids, q_data, q_kind, b_ids, b_data, b_kind = (batch.column(c)[row].as_py() for c in range(6))
+                q_ids, q_data, q_kind, b_ids, b_data, b_kind, q_keys = (batch.column(c)[row].as_py() for c in range(7))
                 queries, rows = _matrix(q_ids, q_data, q_kind), _matrix(b_ids, b_data, b_kind)
                 dims = min(queries.shape[1], rows.shape[1])  # what one side lacks counts as zero
                 queries, block = queries[:, :dims], BitSlicedBlock(np.array(b_ids), np.ascontiguousarray(rows[:, :dims]))
                 out = []
-                for qid, q in zip(q_ids, queries, strict=True):
+                for qid, key, q in zip(q_ids, q_keys, queries, strict=True):
                     own = int((block.ids == qid).sum())
                     at = block.top(q, k + own)
                     at = at[block.ids[at] != qid]
                     score = block.rows[at] @ q
                     best = np.lexsort((block.ids[at], -score))[:k]
-                    out += [(qid, int(block.ids[at[i]]), int(score[i])) for i in best]
-                yield pa.RecordBatch.from_arrays([pa.array([o[j] for o in out], pa.int64()) for j in range(3)], names=["query_id", "vec_id", "score"])
+                    out += [(qid, key, int(block.ids[at[i]]), int(score[i])) for i in best]
+                yield pa.RecordBatch.from_arrays([pa.array([o[j] for o in out], pa.int64()) for j in range(4)], names=["query_id", "key", "vec_id", "score"])
 
-    hits = paired.mapInArrow(search, "query_id long, vec_id long, score long")
-    best = hits.groupBy("query_id").agg(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("s"), "vec_id"))).alias("all"))  # k rows per block
+    hits = paired.mapInArrow(search, "query_id long, key long, vec_id long, score long")
+    best = hits.groupBy("query_id", "key").agg(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("s"), "vec_id"))).alias("all"))  # k rows per block
     return best.select("query_id", F.posexplode(F.slice("all", 1, k)).alias("rank", "hit")).select("query_id", (F.col("rank") + 1).cast("int").alias("rank"), F.col("hit.vec_id").alias("vec_id"), (-F.col("hit.s")).alias("score"))
 
 
