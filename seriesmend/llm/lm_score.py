@@ -57,7 +57,7 @@ def _bucket_edges(h: np.ndarray, buckets: int) -> np.ndarray:
     return np.concatenate([np.searchsorted(h, np.array(edge, np.uint64)), [len(h)]])
 
 
-def score(docs: DataFrame, order: int = 2, discount: float = 0.4, chars_per_block: int = 16_000_000) -> DataFrame:
+def score(docs: DataFrame, order: int = 2, discount: float = 0.4, chars_per_block: int = 8_000_000) -> DataFrame:
     """doc_id, n_tokens, n_backoff, logprob (sum of log10 S), score (mean) per row of docs."""
     spark = docs.sparkSession
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
