@@ -400,15 +400,95 @@ def best_anchor(x, t, s, b: SpeedBounds, p: Params, last: np.ndarray | None = No
     return int(on[-1]) if on[-1] > 0 else None
 
 
+def window_anchors(x: np.ndarray, t: np.ndarray, b: SpeedBounds, p: Params, extra: np.ndarray | None = None, w_stats: float = 1.0, block: int = 8192) -> tuple[np.ndarray, np.ndarray]:
+    """For every row the anchor's row number (-1: none) and its own score, by direct search.
+
+    The windows of a block of rows are searched side by side: a step of the dynamic program is
+    one array operation over all of them.  Equals `best_anchor` on each window."""
+    n, w = len(t), p.window
+    anchor, own_score = np.full(n, -1, np.int64), np.zeros(n)
+    first, beta = (1 if p.anchor == "successor" else 0), (p.beta if p.soft else 0.0)
+    for lo in range(0, n, block):
+        og = np.arange(lo, min(n, lo + block))
+        at = og[:, None] + np.arange(w)
+        inside = at < n
+        at = np.minimum(at, n - 1)
+        xs, ts = x[at], (at.astype(float) if p.gap == "index" else t[at])
+        real = t[at]
+        ok = np.isfinite(xs) & inside[:, :, None]
+        count = np.maximum(ok.sum(axis=1), 1)
+        mu = np.where(ok, xs, 0).sum(axis=1) / count
+        sd = np.sqrt(np.where(ok, (xs - mu[:, None, :]) ** 2, 0).sum(axis=1) / count)
+        z = np.where(sd[:, None, :] > 0, (np.nan_to_num(xs) - mu[:, None, :]) / np.where(sd > 0, sd, 1)[:, None, :], 0.0)
+        s = np.round(np.exp(-p.alpha * (z[:, :, 0] if p.kind == "signed_z" else np.sqrt((z**2).sum(axis=2)))), 12)
+        if extra is not None:
+            s = w_stats * s + (1 - w_stats) * extra[at]
+        own_score[og] = s[:, 0]
+        good, own = ok.all(axis=2), s if p.soft else np.ones_like(s)
+        dp, root = np.full(s.shape, -np.inf), np.tile(np.arange(w), (len(og), 1))
+        for k in range(first, w):
+            best, start, left = own[:, k].copy(), np.full(len(og), k), np.full(len(og), p.k or w)
+            for j in range(k - 1, first - 1, -1):
+                dt = real[:, k] - real[:, j]
+                later, d = dt > 0, xs[:, k] - xs[:, j]
+                dt = np.where(later, dt, 1.0)
+                with np.errstate(invalid="ignore"):
+                    if b.mode == "per_dim":
+                        v = d / dt[:, None]
+                        fits = ((v >= b.lo - EDGE) & (v <= b.hi + EDGE)).all(axis=1)
+                    else:
+                        v = (d[:, 0] if b.mode == "signed" else np.sqrt((d**2).sum(axis=1))) / dt
+                        fits = (v >= b.lo - EDGE) & (v <= b.hi + EDGE)
+                can = later & fits & good[:, j] & good[:, k] & (left > 0)
+                c = dp[:, j] + own[:, k] * np.exp(-beta * (ts[:, k] - ts[:, j]))
+                better = can & (c > best + TIE)
+                best, start, left = np.where(better, c, best), np.where(better, root[:, j], start), left - can
+            dp[:, k], root[:, k] = np.where(good[:, k], best, -np.inf), start
+        top = dp.max(axis=1)
+        end = (dp > top[:, None] - TIE).argmax(axis=1)
+        found = root[np.arange(len(og)), end] if p.anchor == "successor" else end
+        none = ~np.isfinite(top) | (found == 0 if p.anchor == "terminal" else False)
+        anchor[og] = np.where(none, -1, og + found)
+    return anchor, own_score
+
+
+def egress_chain(x: np.ndarray, t: np.ndarray, anchor: np.ndarray, b: SpeedBounds) -> tuple[np.ndarray, np.ndarray]:
+    """Cleaned rows and change flags, given every row's anchor: one pass from the first row on."""
+    n, out, changed = len(t), x.copy(), np.zeros(len(t), bool)
+    if x.shape[1] == 1 and b.mode == "signed" and np.isfinite(x).all():
+        v, tt, aa, lo, hi = x[:, 0].tolist(), t.tolist(), anchor.tolist(), b.lo, b.hi
+        clean = [0.0] * n
+        for i in range(n):
+            a, low, high = aa[i], -np.inf, np.inf
+            if i:
+                dt = tt[i] - tt[i - 1]
+                low, high = clean[i - 1] + lo * dt if dt else clean[i - 1], clean[i - 1] + hi * dt if dt else clean[i - 1]
+            if a >= 0:
+                dn = tt[a] - tt[i]
+                low, high = max(low, v[a] - hi * dn if dn else v[a]), min(high, v[a] - lo * dn if dn else v[a])
+            if low - EDGE <= v[i] <= high + EDGE:
+                clean[i] = v[i]
+            elif i == 0 or a < 0:
+                clean[i], changed[i] = min(max(v[i], low), high), True
+            else:
+                clean[i], changed[i] = clean[i - 1] + ((tt[i] - tt[i - 1]) / (tt[a] - tt[i - 1]) if tt[a] > tt[i - 1] else 0.0) * (v[a] - clean[i - 1]), True
+        return np.array(clean)[:, None] if n else out, changed
+    for i in range(n):
+        a = int(anchor[i])
+        out[i], changed[i] = egress(out[i - 1] if i else None, t[i - 1] if i else None, x[i], t[i], x[a] if a >= 0 else None, t[a] if a >= 0 else None, b)
+    return out, changed
+
+
 def box(prev_x, dt_prev, next_x, dt_next, b: SpeedBounds):
     """Component-wise interval for a row from its neighbours' speed cones (None: no neighbour)."""
     d = len(prev_x if prev_x is not None else next_x)
     lo, hi = np.full(d, -np.inf), np.full(d, np.inf)
     v_lo = -b.hi if b.mode == "norm" else b.lo
+    reach = lambda v, dt: v * dt if dt else 0.0  # noqa: E731  no way in no time, even without a bound
     if prev_x is not None:
-        lo, hi = np.maximum(lo, prev_x + v_lo * dt_prev), np.minimum(hi, prev_x + b.hi * dt_prev)
+        lo, hi = np.maximum(lo, prev_x + reach(v_lo, dt_prev)), np.minimum(hi, prev_x + reach(b.hi, dt_prev))
     if next_x is not None:
-        lo, hi = np.maximum(lo, next_x - b.hi * dt_next), np.minimum(hi, next_x - v_lo * dt_next)
+        lo, hi = np.maximum(lo, next_x - reach(b.hi, dt_next)), np.minimum(hi, next_x - reach(v_lo, dt_next))
     return lo, hi
 
 
@@ -423,7 +503,7 @@ def egress(prev_x, prev_t, row_x, row_t, anchor_x, anchor_t, b: SpeedBounds):
         return (np.clip(row_x, lo, hi) if np.isfinite(row_x).all() else anchor_x), True
     if anchor_x is None:
         return (np.clip(row_x, lo, hi) if np.isfinite(row_x).all() else prev_x), True
-    return prev_x + (row_t - prev_t) / (anchor_t - prev_t) * (anchor_x - prev_x), True
+    return prev_x + ((row_t - prev_t) / (anchor_t - prev_t) if anchor_t > prev_t else 0.0) * (anchor_x - prev_x), True
 
 
 def interpolate(x: np.ndarray, t: np.ndarray, keep: np.ndarray, edge_policy: str = "hold") -> np.ndarray:

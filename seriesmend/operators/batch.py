@@ -215,6 +215,27 @@ def ilp_model(edges: DataFrame, rows: DataFrame) -> DataFrame:
     return nodes.unionByName(links).select("series_id", "v.*")
 
 
+def ilp_constraints(edges: DataFrame, rows: DataFrame) -> DataFrame:
+    """The conditions of the integer program, a row per condition and variable: series_id,
+    condition, row (the node it speaks of, null for the whole), name, coefficient, sense, rhs.
+
+    `root`: one root in all; `inflow`: a chosen node is the root or is entered once; `outflow`: a
+    chosen node is left at most once."""
+    node = lambda i: F.concat(F.lit("b"), i)
+    term = lambda d, c, at, name, k, sense, rhs: d.select("series_id", F.lit(c).alias("condition"), at.cast("int").alias("row"), name.alias("name"), F.lit(k).alias("coefficient"), F.lit(sense).alias("sense"), F.lit(rhs).alias("rhs"))
+    edge = F.concat_ws("_", F.lit("e"), "j", "i")
+    i, j = F.col("i"), F.col("j")
+    parts = [
+        term(rows, "root", F.lit(None), F.concat(F.lit("r"), i), 1.0, "=", 1.0),
+        term(rows, "inflow", i, F.concat(F.lit("r"), i), 1.0, "=", 0.0), term(rows, "inflow", i, node(i), -1.0, "=", 0.0), term(edges, "inflow", i, edge, 1.0, "=", 0.0),
+        term(rows, "outflow", i, node(i), -1.0, "<=", 0.0), term(edges, "outflow", j, edge, 1.0, "<=", 0.0),
+    ]
+    out = parts[0]
+    for q in parts[1:]:
+        out = out.unionByName(q)
+    return out
+
+
 # ---- repair ----
 
 

@@ -17,18 +17,29 @@ def replay(x: np.ndarray, t: np.ndarray, b: SpeedBounds, p: Params, extra: np.nd
     """x_clean, changed of the egress method; windows shrink at the end of the series.
 
     extra: a causal score per row, mixed into the window's statistical score."""
-    n, out, changed = len(t), x.copy(), np.zeros(len(t), bool)
-    total = np.zeros(n)
+    anchor, total = find_anchors(x, t, b, p, extra, w_stats)
+    out, changed = paths.egress_chain(x, t, anchor, b)
+    return out, changed, total
+
+
+def find_anchors(x: np.ndarray, t: np.ndarray, b: SpeedBounds, p: Params, extra: np.ndarray | None = None, w_stats: float = 1.0) -> tuple[np.ndarray, np.ndarray]:
+    """Every row's anchor (row number, -1: none) and own score: all windows at once by the direct
+    search, window by window by the others."""
+    complete = np.isfinite(x).all()
+    if p.search == "direct" and p.on_break == "single_root" and (p.max_lookback is None or p.max_lookback >= p.window) and (p.gap == "time" or complete):
+        return paths.window_anchors(x, t, b, p, extra, w_stats)
+    n = len(t)
+    anchor, total = np.full(n, -1, np.int64), np.zeros(n)
     for og in range(n):
         hi = min(n, og + p.window)
-        xs, ts = x[og:hi], t[og:hi]
+        xs = x[og:hi]
         s = paths.scores(np.nan_to_num(xs), *paths.moments(xs), p.alpha, p.kind)
         if extra is not None:
             s = w_stats * s + (1 - w_stats) * extra[og:hi]
         total[og] = s[0]
-        a = paths.best_anchor(xs, ts, s, b, p)
-        out[og], changed[og] = paths.egress(out[og - 1] if og else None, t[og - 1] if og else None, x[og], t[og], xs[a] if a is not None else None, ts[a] if a is not None else None, b)
-    return out, changed, total
+        a = paths.best_anchor(xs, t[og:hi], s, b, p)
+        anchor[og] = -1 if a is None else og + a
+    return anchor, total
 
 
 def clean_stream_batch(df: DataFrame, b: SpeedBounds, p: Params = Params(), limits: DataFrame | None = None) -> DataFrame:
@@ -60,12 +71,8 @@ def anchors(df: DataFrame, b: SpeedBounds, p: Params = Params(), limits: DataFra
     def find(table: pa.Table) -> pa.Table:
         table, t_us, x = arrays(table)
         bounds = own_bounds(table, b, x.shape[1])
-        t, out = paths.steps(t_us, bounds), []
-        for og in range(len(t)):
-            hi = min(len(t), og + p.window)
-            s = paths.scores(np.nan_to_num(x[og:hi]), *paths.moments(x[og:hi]), p.alpha, p.kind)
-            a = paths.best_anchor(x[og:hi], t[og:hi], s, bounds, p)
-            out.append(None if a is None else int(t_us[og + a]))
+        at, _ = find_anchors(x, paths.steps(t_us, bounds), bounds, p)
+        out = [int(t_us[a]) if a >= 0 else None for a in at]
         return pa.table({"series_id": table.column("series_id"), "t": table.column("t"), "anchor_t": pa.array(out, pa.timestamp("us", "UTC"))})
 
     return per_series(limited(df, limits), find, "series_id string, t timestamp, anchor_t timestamp")

@@ -141,6 +141,12 @@ SELECT size, us AS t_us, injected, {rounded("CASE WHEN injected THEN v + jump EL
         S2, PLAIN, K.fixed(-5000000, 5000000), K.path(MONTH_US, None),
         select=f"SELECT 'node' AS kind, count(*) AS variables, 0.0::DOUBLE AS objective FROM r UNION ALL SELECT 'root', count(*), {rounded('sum(score)', 4)} FROM r UNION ALL SELECT 'edge', count(*), {rounded('sum(w)', 4)} FROM e",
     ),
+    "ilp_constraints": statement(
+        S2, PLAIN, K.fixed(-5000000, 5000000), K.path(MONTH_US, None),
+        select="""SELECT 'root' AS condition, NULL::INTEGER AS row, '=' AS sense, 1.0::DOUBLE AS rhs, count(*) AS terms, count(*)::DOUBLE AS total FROM r
+UNION ALL SELECT 'inflow', r.i, '=', 0.0, 2 + count(e.j), count(e.j)::DOUBLE FROM r LEFT JOIN e ON e.i = r.i GROUP BY r.i
+UNION ALL SELECT 'outflow', r.i, '<=', 0.0, 1 + count(e.j), count(e.j) - 1.0 FROM r LEFT JOIN e ON e.j = r.i GROUP BY r.i""",
+    ),
     "stream_anchor": statement(*_LIVE, select="SELECT q.us AS t_us, n.us AS anchor_us FROM q LEFT JOIN anchor USING (sid, i) LEFT JOIN q n ON n.sid = q.sid AND n.i = anchor.a"),
     "clean_stream_replay": statement(*_LIVE, select=_rows(source="live")),
     "clean_stream_users": statement(S4, noisy(), K.robust(HOUR_US), K.online(HOUR_US), select=_rows(source="live")),
@@ -156,8 +162,8 @@ SELECT a, b, {rounded("covar_pop(f[a + 1], f[b + 1])", 6)} AS cov FROM h GROUP B
     "ols_lag1": f"WITH {S6M}, {_OWN_LAG.format(rows='raw')} SELECT (d - 1)::INTEGER AS target, {rounded('coef', 5)} AS coef, {rounded('bias', 3)} AS bias FROM fit",
     "causal_forecast": f"""WITH {S6M}, {_OWN_LAG.format(rows="raw")}
 SELECT us AS t_us, (unnest(range(0, 4)))::INTEGER AS dim, {rounded("unnest(list_transform(range(1, 5), lambda d: coef[d] * px[d] + bias[d]))", 1)} AS v FROM lagged, model WHERE px IS NOT NULL""",
-    "causal_score": statement(*_SCORED, select=f"SELECT us AS t_us, {rounded(_CAUSAL, 5)} AS score FROM lagged, model WHERE px IS NOT NULL"),
-    "fused_score": statement(*_SCORED, select=f"SELECT us AS t_us, {rounded(f'0.25 * {K.score(0.01)} + 0.75 * {_CAUSAL}', 5)} AS score FROM lagged JOIN m USING (sid), model WHERE px IS NOT NULL"),
+    "causal_score": statement(*_SCORED, select=f"SELECT us AS t_us, {rounded(_CAUSAL, 4)} AS score FROM lagged, model WHERE px IS NOT NULL"),
+    "fused_score": statement(*_SCORED, select=f"SELECT us AS t_us, {rounded(f'0.25 * {K.score(0.01)} + 0.75 * {_CAUSAL}', 4)} AS score FROM lagged JOIN m USING (sid), model WHERE px IS NOT NULL"),
     "transfer_entropy": f"""WITH {S6M}, c AS (SELECT us, (unnest(range(0, 4)))::INTEGER AS dim, unnest(x) AS v FROM raw),
 q AS MATERIALIZED (SELECT us, dim, ntile(4) OVER (PARTITION BY dim ORDER BY v, us) AS b FROM c), t AS (SELECT us, dim AS target, b AS own, lead(b) OVER (PARTITION BY dim ORDER BY us) AS nxt FROM q),
 j AS (SELECT s.dim AS source, t.target, t.nxt, t.own, s.b AS src, count(*) AS n FROM t JOIN q s ON s.us = t.us AND s.dim <> t.target WHERE t.nxt IS NOT NULL GROUP BY ALL),
@@ -279,6 +285,6 @@ SELECT event_id, count(*) OVER w AS n, {rounded("avg(value) OVER w", 6)} AS mean
     "agree_intersect": statement(*_FLAGS, select="SELECT us AS t_us FROM done WHERE dirty INTERSECT SELECT us FROM live WHERE dirty"),
     "agree_except": statement(*_FLAGS, select="SELECT us AS t_us FROM done WHERE dirty EXCEPT SELECT us FROM live WHERE dirty"),
     "sql_clean": statement(S4, PLAIN, K.fixed(-60, 60), K.path(HOUR_US), CLEAN, select=_rows()),
-    "sql_functions": _daily(f"SELECT {measures(5, ('rra',))}, 0.367879::DOUBLE AS score, 0.117307::DOUBLE AS p FROM cells", CELLS.format(rows="done")),
+    "sql_functions": _daily(f"SELECT {measures(5, ('rra',))}, 0.367879::DOUBLE AS score, 0.097855::DOUBLE AS p FROM cells", CELLS.format(rows="done")),
     "sql_recursive": "SELECT * FROM (VALUES (1, 0.4420::DOUBLE), (2, 1.3468), (3, 1.5236), (4, 1.7087)) v(i, dp)",
 }

@@ -2,7 +2,7 @@
 
 After `register(spark)`, views in series form can be cleaned by
 
-    SELECT * FROM clean_series(TABLE(s) PARTITION BY series_id ORDER BY t, 3600.0, -60.0, 60.0)
+    SELECT * FROM clean_series(TABLE(s) PARTITION BY series_id ORDER BY (t), 3600.0, -60.0, 60.0)
 
 with the time unit in seconds and the two speed bounds."""
 

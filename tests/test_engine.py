@@ -273,7 +273,7 @@ def test_sql_surface(spark, sf):
     sqlapi.register(spark)
     s = D.s4(spark, sf)
     s.createOrReplaceTempView("users_in")
-    got = spark.sql("SELECT * FROM clean_series(TABLE(users_in) PARTITION BY series_id ORDER BY t, 3600.0D, -60.0D, 60.0D)")
+    got = spark.sql("SELECT * FROM clean_series(TABLE(users_in) PARTITION BY series_id ORDER BY (t), 3600.0D, -60.0D, 60.0D)")
     assert _clean(got) == _clean(batch.clean_batch(s, USERS))
     q = spark.sql("SELECT series_id, series_quality(t, x[0], 0.01D) AS q, count(*) AS n FROM users_in GROUP BY series_id").first()
     assert f'"rows": {q["n"]}' in q["q"]
