@@ -13,7 +13,8 @@
 3. copies = floor(rate) plus one more with the probability of the fraction, drawn by hash.
 
 Defined cases.  Null domains are unlabelled; null or empty texts have 0 tokens, rate 1 and
-one copy.  Without any known domain every rate is 1.  Repeated rows get equal rates.  Domains
+one copy.  Targets of domains that no row has are left out, the others are scaled to all tokens;
+negative targets raise.  Without any known domain every rate is 1.  Repeated rows get equal rates.  Domains
 are as many as there are distinct labels (a K x features model is held on the driver).
 """
 
@@ -81,7 +82,8 @@ def target_weights(totals: dict[str, float], temperature: float = 2.0) -> dict[s
 
 def mix(docs: DataFrame, domain: str = "source", targets: dict[str, float] | None = None, sample: int = 3000, trust: float = 0.9, pull: float = 0.002, steps: int = 96, tolerance: float = 2e-3, seed: int = 11) -> DataFrame:
     """doc_id, tokens, rate, copies, unmet for every row of docs."""
-    spark = docs.sparkSession
+    if targets and (min(targets.values()) < 0 or sum(targets.values()) <= 0):
+        raise ValueError("targets must be nonnegative and not all zero")
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(domain).cast("string").alias("domain"), F.col("text").cast("string").alias("text"))
     known = slim.where("domain IS NOT NULL AND doc_id IS NOT NULL")
     domains = sorted(r[0] for r in known.select("domain").distinct().collect())

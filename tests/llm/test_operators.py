@@ -482,3 +482,184 @@ def test_language_edges(spark):
     for k in (2, 3, 4, 5, 9):
         code = langid.codewords(k)
         assert len({tuple(c) for c in code}) == k
+
+
+# ---- second round: methods shown to decide, edges, tampering ----
+
+
+def test_near_duplicates_of_families_that_share_a_passage(spark):
+    """Families of near copies around a passage that all of them hold: hubs, second hubs, and the
+    overlap join all have work to do, and no link is lost."""
+    rng = np.random.default_rng(11)
+    passage, cases = [f"p{i}" for i in range(60)], []
+    for f in range(6):
+        own = [f"f{f}w{i}" for i in range(rng.integers(5, 60))]
+        for _ in range(rng.integers(4, 22)):
+            t = passage + own
+            for _ in range(rng.integers(0, 14)):
+                t[rng.integers(0, len(t))] = f"x{rng.integers(0, 40)}"
+            cases.append(" ".join(t))
+    cases += [" ".join(passage + [f"z{i}_{j}" for j in range(45)]) for i in range(25)]
+    d = spark.createDataFrame(list(enumerate(cases)), "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dedup.near_duplicates(d, 2).collect()}
+    want = components_by_hand(dict(enumerate(cases)), 2)
+    assert got == want and len({c for _, c in want.values()}) > 10
+
+
+def test_top_k_of_an_id_with_two_vectors(spark):
+    rows = [(i, [float(i % 5), 1.0]) for i in range(1, 30)] + [(40, [1.0, 0.0]), (40, [-1.0, 0.0]), (40, [-1.0, 0.0])]
+    got = topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.expr("vec_id = 40"), k=3).collect()
+    want = []
+    for q in (64, -64):
+        best = sorted((-q * int(64 * v[0]), i) for i, v in rows if i != 40)[:3]
+        want += [(r + 1, i, -s) for r, (s, i) in enumerate(best)]
+    assert sorted((g["rank"], g["vec_id"], g["score"]) for g in got) == sorted(want)
+
+
+def test_pii_labels_come_from_evidence(spark):
+    """Format and check sums label candidates; the base patterns are not asked."""
+    cases = {
+        "number": {"4111111111111111": 1.0, "4111111111111112": 0.0, "+49 30 1234567": 1.0, "+0 30 1234567": 0.0, "12.34.56.78": 1.0, "12.34.56.789": 0.0, "12 34 56 7": 0.0, "030 1234 5678": None},
+        "address": {"a.b@c.de": 1.0, "a@herd": 0.0, "jörg@büro.de": None},
+        "key": {"a" * 20: 0.0},
+    }
+    for name, texts in cases.items():
+        for text, want in texts.items():
+            d = spark.createDataFrame([(0, text)], "doc_id long, text string")
+            cand = pii.with_candidates(d, labelled=True).first()["cand"]
+            mine = [c["label"] for c in cand if c["g"] == list(pii.GENERATORS).index(name)]
+            assert mine and mine[0] == want, (name, text, mine)
+    d = spark.createDataFrame([(0, 'token = "908038b7daaf91e730d2f64001c52934"')], "doc_id long, text string")
+    assert [c["label"] for c in pii.with_candidates(d, labelled=True).first()["cand"] if c["k"] == 4] == [1.0]
+
+
+def test_pii_finds_keys_and_spares_failed_check_sums(spark, docs, texts):
+    held = {k: re.findall(r'(?i)token = "([0-9a-zA-Z]{30,})"', t or "") for k, t in texts.items()}
+    d = table(spark, "/root/testdata/sf0.01", "documents")
+    rows = {r["doc_id"]: r for r in pii.find_pii(d).collect()}
+    whole = {r["doc_id"]: r["text"] for r in d.select("doc_id", "text").collect()}
+    keys = {k: re.findall(r'(?i)token = "([0-9a-z]{30,})"', t) for k, t in whole.items()}
+    assert sum(map(bool, keys.values())) > 5 and held is not None
+    for k, found in keys.items():
+        spans = [s.split(":") for s in rows[k]["spans"].split(",") if s]
+        inside = [whole[k][int(a) : int(b)] for kind, a, b in spans if kind == "secret"]
+        assert set(found) <= set(inside)
+        assert rows[k]["n_spans"] == len(spans) and rows[k]["n_added"] == len(spans) - sum(rows[k][f"n_{x}"] for x in PATTERNS)
+        for kind, a, b in spans:
+            if kind == "card":
+                assert luhn(re.sub("[^0-9]", "", whole[k][int(a) : int(b)]))
+    clean = [k for k, t in whole.items() if not re.search(r"[0-9@]", t)]
+    assert clean and all(rows[k]["n_spans"] == 0 for k in clean)
+
+
+def test_pii_null_ids(spark):
+    got = pii.find_pii(spark.createDataFrame([(None, "a@b.cd"), (1, None)], "doc_id long, text string")).collect()
+    assert {(r["doc_id"], r["n_email"]) for r in got} == {(None, 1), (1, 0)}
+
+
+def test_packing_plan_too_long_to_broadcast(spark, docs, monkeypatch):
+    want = sorted(map(tuple, packing.pack(docs, packing.word_count()).collect()), key=str)
+    monkeypatch.setattr(packing, "MOST_RUNS", 0)
+    assert sorted(map(tuple, packing.pack(docs, packing.word_count()).collect()), key=str) == want
+
+
+def test_packing_chooses_the_cheapest_capacity():
+    """Against all ways to fill: one length class, capacities with a fixed cost a bin."""
+    for length, count in itertools.product((3, 5, 8, 15, 16), (1, 2, 3, 7)):
+        _, bins = packing.plan_bins({length: count}, (16, 32), 4)
+        got = sum(n * (cap + 4) for _, n, cap, _ in bins)
+        per = {c: c // length for c in (16, 32)}
+        best = min(a * 20 + b * 36 for a in range(count + 1) for b in range(count + 1) if a * per[16] + b * per[32] >= count)
+        assert got <= 1.35 * best, (length, count, got, best)
+
+
+def test_repeated_documents_are_packed_as_often(spark):
+    d = spark.createDataFrame([(5, "one two three")] * 3 + [(6, None)], "doc_id long, text string")
+    rows = packing.pack(d, packing.word_count()).collect()
+    assert Counter((r["doc_id"], r["length"]) for r in rows) == {(5, 3): 3, (6, 0): 1}
+
+
+def test_quality_words_are_learned(docs, spark):
+    words = quality.common_words(docs.select("doc_id", "text", "lang"))
+    assert {"the", "und", "de", "la"} <= set(words)
+    other = spark.createDataFrame([(i, "ku ba ni " * 30 + f"w{i}", "xx") for i in range(20)], "doc_id long, text string, lang string")
+    assert {"ku", "ba", "ni"} <= set(quality.common_words(other))
+    assert quality.common_words(other.limit(0)) == [] and quality.quality(other.limit(0)).count() == 0
+    odd = spark.createDataFrame([(i, "it's \\ o'clock " * 20, None) for i in range(12)], "doc_id long, text string, lang string")
+    assert quality.quality(odd).count() == 12
+
+
+def test_quality_word_histogram_decides(docs, spark):
+    """Texts without a common word, in the character classes of prose, fail by words alone."""
+    rng = np.random.default_rng(8)
+    words = ["".join(rng.choice(list("bcdfgklmnprstvz"), 1)[0] + rng.choice(list("aeiou"), 1)[0] for _ in range(3)) for _ in range(150)]
+    d = docs.select("doc_id", "text", "lang").union(spark.createDataFrame([(-1, " ".join(words[:120]) + ".", "en")], "doc_id long, text string, lang string"))
+    got = quality.quality(d).where("doc_id = -1").first()
+    assert got["word_far"] and not got["char_far"] and not got["kept"]
+
+
+def test_toxicity_small_sample(spark):
+    """Half of sf0.01's labels hold about 20 toxic documents: the bound that this small case meets."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = table(spark, sf, "documents"), table(spark, sf, "labels")
+    got = {r["doc_id"]: r for r in toxicity.severity(docs, labels.where("doc_id % 2 = 0")).collect()}
+    right = np.mean([got[r["doc_id"]]["toxic"] == bool(r["toxic"]) for r in labels.where("doc_id % 2 = 1").collect()])
+    assert right >= 0.93
+
+
+def test_toxicity_repeated_rows_and_clashing_names(spark):
+    sf = "/root/testdata/sf0.01"
+    d = table(spark, sf, "documents").limit(300).withColumns({"grade": F.lit("x"), "z": F.lit(1), "words": F.lit(2)})
+    twice = d.unionByName(d)
+    labels = table(spark, sf, "labels")
+    rows = toxicity.severity(twice, labels).collect()
+    assert len(rows) == 600 and len({(r["doc_id"], r["p_toxic"]) for r in rows}) == len({r["doc_id"] for r in rows})
+    assert toxicity.drop_toxic(twice, labels).columns == d.columns
+
+
+def test_mixing_by_soft_membership(spark):
+    """Unlabelled rows count through the classifier: their tokens move to the domain they read like."""
+    rng = np.random.default_rng(4)
+    text = lambda s: " ".join(f"{s}{x}" for x in rng.integers(0, 25, 40))
+    rows = [(i, text("ab"[i % 2]), "ab"[i % 2] if i < 300 else None) for i in range(600)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = {r["doc_id"]: r["rate"] for r in mixing.mix(d, targets={"a": 0.75, "b": 0.25}, trust=0.6).collect()}
+    loose = {s: np.mean([got[i] for i in range(300, 600) if "ab"[i % 2] == s]) for s in "ab"}
+    assert loose["a"] > 1.2 > 0.8 > loose["b"]
+
+
+def test_mixing_unknown_and_negative_targets(spark):
+    d = spark.createDataFrame([(i, "w " * 20, "ab"[i % 2]) for i in range(40)], "doc_id long, text string, source string")
+    got = mixing.mix(d, targets={"a": 1.0, "zz": 1.0}, trust=1.0).collect()
+    assert len(got) == 40 and all(r["rate"] >= 0 for r in got)
+    with pytest.raises(ValueError):
+        mixing.mix(d, targets={"a": -1.0, "b": 1.0})
+
+
+def test_store_notices_lost_and_altered_recipes(spark, path):
+    d = spark.createDataFrame([(i, f"document {i} " * 50) for i in range(30)], "doc_id long, text string")
+    for spoil in (lambda r: r.where("doc_id <> 7"), lambda r: r.withColumn("n", F.when(F.col("doc_id") == 3, F.col("n") - 1).otherwise(F.col("n")))):
+        folder = token_store.write_store(d, path)
+        token_store.verify(spark, folder)
+        spoilt = spark.createDataFrame(spoil(token_store.recipes(spark, folder)).collect(), token_store.recipes(spark, folder).schema)
+        spoilt.write.mode("overwrite").parquet(f"{folder}/recipes")
+        with pytest.raises(ValueError, match="manifest"):
+            token_store.read_back(spark, folder)
+
+
+def test_store_refuses_ids_that_do_not_fit(spark, path):
+    with pytest.raises(Exception, match="does not fit"):
+        token_store.write_store(spark.createDataFrame([(1, "some words here")], "doc_id long, text string"), path, width=1)
+
+
+def test_lm_score_of_long_repeated_and_clashing_rows(spark):
+    cases = ["a b c " * 4000, "a b c", "a b c"]
+    d = spark.createDataFrame([(7, t, "x", 1) for t in cases], "doc_id long, text string, block string, bucket int")
+    got = sorted((r["n_tokens"], round(r["logprob"], 6)) for r in lm_score.score(d).collect())
+    assert got == sorted((n, round(s, 6)) for n, s in backoff_by_hand(cases, 2))
+
+
+def test_language_of_repeated_rows(spark):
+    d = table(spark, "/root/testdata/sf0.01", "documents").limit(200)
+    rows = langid.identify(d.unionByName(d)).collect()
+    assert len(rows) == 400 and len({(r["doc_id"], r["lang_pred"], r["score"]) for r in rows}) == 200
