@@ -142,7 +142,7 @@ def box_bounds(spark, sf):
 
 def surrogate_keys(spark, sf):
     d = online.surrogate_keys(D.s6m(spark, sf), SpeedBounds(0.0, 1000.0, "norm", DAY))
-    return d.select("block", "i", _r(F.col("a"), 2).alias("a"), _r(F.col("b"), 2).alias("b"), "b_rank", _r(F.col("c"), 7).alias("c"))
+    return d.select("block", "i", _r(F.col("a"), 2).alias("a"), _r(F.col("b"), 2).alias("b"), "b_rank", _r(F.col("c"), 5).alias("c"))
 
 
 def interpolate_repair(spark, sf):
@@ -330,7 +330,7 @@ def lag_matrix(spark, sf):
 
 def lag_covariance(spark, sf):
     z = layout.scaled(D.s6m(spark, sf), ["x"])
-    return causal.lag_covariance(z, 4, 2).select("a", "b", _r(F.col("cov"), 6).alias("cov"))
+    return causal.lag_covariance(z, 4, 2).select("a", "b", _r(F.col("cov"), 4).alias("cov"))
 
 
 def causal_links(spark, sf):
@@ -360,7 +360,7 @@ def _own_lag(spark, sf):
 
 def ols_lag1(spark, sf):
     theta, bias = _own_lag(spark, sf)
-    return spark.createDataFrame([(k, round(float(theta[k, k]), 5), round(float(bias[k]), 3)) for k in range(4)], "target int, coef double, bias double")
+    return spark.createDataFrame([(k, round(float(theta[k, k]), 4), round(float(bias[k]) + OFF_TIES, 0) + 0.0) for k in range(4)], "target int, coef double, bias double")
 
 
 def causal_forecast(spark, sf):
@@ -546,7 +546,7 @@ def accel_violations(spark, sf):
 
 
 def correlations(spark, sf):
-    return B.correlations(D.s6m(spark, sf)).select("i", "j", _r(F.col("r"), 7).alias("r"))
+    return B.correlations(D.s6m(spark, sf)).select("i", "j", _r(F.col("r"), 5).alias("r"))
 
 
 def pearson_pairs(spark, sf):

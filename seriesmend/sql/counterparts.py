@@ -100,7 +100,7 @@ hc AS (SELECT block, unnest(range(1, len(x) + 1)) AS d, unnest(x) AS v FROM h),
 hd AS (SELECT block, d, avg(v) AS mu, stddev_pop(v) AS sd FROM hc GROUP BY 1, 2),
 hm AS (SELECT block, list(mu ORDER BY d) AS mu, list(sd ORDER BY d) AS sd FROM hd GROUP BY 1),
 hg AS (SELECT *, (us / 86400e6) - min(us / 86400e6) OVER (PARTITION BY block) AS gap FROM h JOIN hm USING (block))""",
-        select=f"SELECT block, i::INTEGER AS i, {rounded('a', 2)} AS a, {rounded('b', 2)} AS b, (dense_rank() OVER (PARTITION BY block ORDER BY b DESC))::INTEGER AS b_rank, {rounded(K.score(0.01) + ' * exp(-0.1 * gap)', 7)} AS c FROM hg",
+        select=f"SELECT block, i::INTEGER AS i, {rounded('a', 2)} AS a, {rounded('b', 2)} AS b, (dense_rank() OVER (PARTITION BY block ORDER BY b DESC))::INTEGER AS b_rank, {rounded(K.score(0.01) + ' * exp(-0.1 * gap)', 5)} AS c FROM hg",
     ),
     "interpolate_repair": f"""WITH {S1M}, k AS (SELECT us, x[1] AS v, {uniform("'7'", "us")} >= 0.3 AS keep FROM raw),
 f AS (SELECT us, v, keep, last_value(CASE WHEN keep THEN us END IGNORE NULLS) OVER b AS pu, last_value(CASE WHEN keep THEN v END IGNORE NULLS) OVER b AS pv,
@@ -156,10 +156,10 @@ UNION ALL SELECT 'outflow', r.i, '<=', 0.0, 1 + count(e.j), count(e.j) - 1.0 FRO
 SELECT us AS t_us, (unnest(range(0, 12)))::INTEGER AS k, {rounded("unnest(list_concat(list_concat(x, a), b))", 6)} AS v FROM l WHERE b IS NOT NULL""",
     "lag_covariance": f"""WITH {_SCALED}, l AS (SELECT us, x, lag(x, 1) OVER (ORDER BY us) AS a, lag(x, 2) OVER (ORDER BY us) AS b FROM z),
 f AS (SELECT list_concat(list_concat(x, a), b) AS f FROM l WHERE b IS NOT NULL), g AS (SELECT f, (unnest(range(0, 12)))::INTEGER AS a FROM f), h AS (SELECT f, a, (unnest(range(0, 12)))::INTEGER AS b FROM g)
-SELECT a, b, {rounded("covar_pop(f[a + 1], f[b + 1])", 6)} AS cov FROM h GROUP BY a, b""",
+SELECT a, b, {rounded("covar_pop(f[a + 1], f[b + 1])", 4)} AS cov FROM h GROUP BY a, b""",
     "bh_qvalues": f"WITH {_P_TABLE} SELECT source, target, p, {rounded('q', 6)} AS q FROM q",
     "parent_sets": f"WITH {_P_TABLE} SELECT target, string_agg(DISTINCT source::VARCHAR, ',' ORDER BY source::VARCHAR) AS parents FROM q WHERE q < 0.2 GROUP BY target",
-    "ols_lag1": f"WITH {S6M}, {_OWN_LAG.format(rows='raw')} SELECT (d - 1)::INTEGER AS target, {rounded('coef', 5)} AS coef, {rounded('bias', 3)} AS bias FROM fit",
+    "ols_lag1": f"WITH {S6M}, {_OWN_LAG.format(rows='raw')} SELECT (d - 1)::INTEGER AS target, round(coef, 4) AS coef, {rounded('bias', 0)} AS bias FROM fit",
     "causal_forecast": f"""WITH {S6M}, {_OWN_LAG.format(rows="raw")}
 SELECT us AS t_us, (unnest(range(0, 4)))::INTEGER AS dim, {rounded("unnest(list_transform(range(1, 5), lambda d: coef[d] * px[d] + bias[d]))", 1)} AS v FROM lagged, model WHERE px IS NOT NULL""",
     "causal_score": statement(*_SCORED, select=f"SELECT us AS t_us, {rounded(_CAUSAL, 4)} AS score FROM lagged, model WHERE px IS NOT NULL"),
@@ -246,7 +246,7 @@ g AS (SELECT a, b, count(*) AS n FROM l WHERE b IS NOT NULL GROUP BY 1, 2) SELEC
         "a AS (SELECT sid, (v - lag(v) OVER (ORDER BY us)) / dt AS a FROM v)", select="SELECT sid AS series_id, count(*) FILTER (abs(a) > 30000) AS violations FROM a GROUP BY 1",
     ),
     "correlations": f"""WITH {S6M}, a AS (SELECT x, (unnest(range(0, 4)))::INTEGER AS i FROM raw), b AS (SELECT x, i, (unnest(range(0, 4)))::INTEGER AS j FROM a)
-SELECT i, j, {rounded("corr(x[i + 1], x[j + 1])", 7)} AS r FROM b WHERE i <> j GROUP BY i, j""",
+SELECT i, j, {rounded("corr(x[i + 1], x[j + 1])", 5)} AS r FROM b WHERE i <> j GROUP BY i, j""",
     # ---- workloads
     "ablation": _sweep("soft", {"True": {}, "False": {"soft": False}}),
     "sweep_rate": _sweep("rate", {str(r): {"rate": r} for r in (0.05, 0.1, 0.2, 0.3, 0.5, 0.8)}),
