@@ -49,9 +49,9 @@ ADDED_KINDS = (*KINDS, "secret")
 ADDRESS_LIKE = r"(?<![^\x20\x09-\x0D|])[^\x20\x09-\x0D@|]++@[^\x20\x09-\x0D@|]{3,}+"
 NUMBER_LIKE = r"(?<![0-9])[+(]?[0-9][0-9\x20().-]{5,}[0-9]"
 GROUPED = r"(?<![0-9])[0-9]{3,4}(?:[-.\x20][0-9]{3,4}){2,3}+(?![0-9])"
-KEY_LIKE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{16,}+"
+KEY_LIKE = r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]++[0-9]|[0-9+/_-]++[A-Za-z])[A-Za-z0-9+/_-]{16,}+"
 NUMERIC = r"text RLIKE r'[0-9][0-9\x20().-]{5}'"
-KEYED = r"text RLIKE r'[A-Za-z0-9+/_-]{16}'"
+KEYED = r"(text RLIKE r'[A-Za-z+/_-][0-9]|[0-9][A-Za-z+/_-]' AND text RLIKE r'[A-Za-z0-9+/_-]{16}')"
 GENERATORS = {"address": (ADDRESS_LIKE, "contains(text, '@')"), "number": (NUMBER_LIKE, NUMERIC), "grouped": (GROUPED, NUMERIC), "key": (KEY_LIKE, KEYED)}
 CUES = "(?i)(?:mail|contact|write|phone|tel|call|mobile|card|visa|iban|account|host|server|addr)"
 FEATURES = ("digits", "chars", "separators", "plus", "at", "dots", "groups", "luhn", "cue", "glued", "digit_after", "generator", "turns", "assigned", "dots_after_at", "capitals")

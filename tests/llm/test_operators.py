@@ -521,7 +521,7 @@ def test_pii_labels_come_from_evidence(spark):
     cases = {
         "number": {"4111111111111111": 1.0, "4111111111111112": 0.0, "+49 30 1234567": 1.0, "+0 30 1234567": 0.0, "12.34.56.78": 1.0, "12.34.56.789": 0.0, "12 34 56 7": 0.0, "030 1234 5678": None},
         "address": {"a.b@c.de": 1.0, "a@herd": 0.0, "jörg@büro.de": None},
-        "key": {"a" * 20: 0.0},
+        "key": {"a" * 20 + "1": 0.0, "page-12-of-the-report": 0.0},
     }
     for name, texts in cases.items():
         for text, want in texts.items():
