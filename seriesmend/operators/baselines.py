@@ -212,6 +212,10 @@ def lsq_change(df: DataFrame, tol: float = 1.5, variant: str = "segments", budge
                 base = (uy - slope * ux) / m
                 rest = max(0.0, uyy - base * uy - slope * uxy) / m
                 if m > 3 and rest > (tol * noise) ** 2:
+                    # One row off the line does not end it, if the next one is on it again.
+                    if n >= 3 and j + 1 < len(y) and abs(y[j + 1] - (line[0] * (t[j + 1] - t[i]) + line[1])) <= 3 * noise:
+                        j += 1
+                        continue
                     break
                 n, sx, sy, sxx, sxy, syy, line = m, ux, uy, uxx, uxy, uyy, (slope, base + y[i])
                 j += 1

@@ -153,19 +153,52 @@ def cleaned_table(table: pa.Table, x: np.ndarray, clean: np.ndarray, dirty: np.n
     n = len(x)
     nan = np.full(n, np.nan)
     return pa.table({
-        "series_id": table.column("series_id"), "t": table.column("t"), "x": table.column("x"), "x_clean": as_lists(clean), "is_dirty": pa.array(dirty.astype(bool)),
+        "series_id": table.column("series_id"), "t": table.column("t"), "x": table.column("x").cast(pa.list_(pa.float64())), "x_clean": as_lists(clean), "is_dirty": pa.array(dirty.astype(bool)),
         "score": pa.array(nan if s is None else s), "dp": pa.array(nan if dp is None else dp), "prev": pa.array(np.arange(n) if prev is None else prev, pa.int32()),
     })
 
 
-def per_series(df: DataFrame, clean_one, schema: str = CLEANED, *extra: str) -> DataFrame:
+def _groups(batches):
+    """Whole series, as Arrow tables, from batches that are sorted by series."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if batch.num_rows == 0:
+            continue
+        ids = batch.column(0).dictionary_encode("encode").indices.to_numpy()
+        cuts = [0, *(np.flatnonzero(np.diff(ids)) + 1).tolist(), batch.num_rows]
+        for lo, hi in zip(cuts, cuts[1:], strict=False):
+            part = batch.slice(lo, hi - lo)
+            if held and held[-1].column(0)[0].as_py() != part.column(0)[0].as_py():
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(part)
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def per_series(df: DataFrame, clean_one, schema: str = CLEANED, *extra: str, rows_out: int = 20_000) -> DataFrame:
     """One shuffle by series; clean_one sees one series at a time as an Arrow table.
 
-    Ids, times and values are cast to the types of SERIES, so that neither names of other types
-    nor arrays declared without nulls reach the kernels."""
+    Rows are sorted by series and time before they reach Python, so a task goes through many
+    short series in one stream and results leave in batches, without a round trip a series.  Ids,
+    times and values are cast to the types of SERIES, so that neither names of other types nor
+    arrays declared without nulls reach the kernels."""
     cols = [F.col("series_id").cast("string").alias("series_id"), F.col("t").cast("timestamp").alias("t"), F.col("x").cast("array<double>").alias("x")]
     cols += [F.col(c).cast("double").alias(c) for c in ("lo", "hi") if c in df.columns] + [F.col(c) for c in extra]
-    return df.select(*cols).groupBy("series_id").applyInArrow(clean_one, schema)
+
+    def run(batches):
+        done, size = [], 0
+        for table in _groups(batches):
+            out = clean_one(table)
+            done.append(out)
+            size += out.num_rows
+            if size >= rows_out:
+                yield from pa.concat_tables(done).combine_chunks().to_batches(max_chunksize=rows_out)
+                done, size = [], 0
+        if done:
+            yield from pa.concat_tables(done).combine_chunks().to_batches(max_chunksize=rows_out)
+
+    return df.select(*cols).repartition("series_id").sortWithinPartitions("series_id", "t").mapInArrow(run, schema)
 
 
 def batch_kernel(b: SpeedBounds, p: Params):

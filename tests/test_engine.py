@@ -125,8 +125,9 @@ def test_chunks_equal_one_task(spark, sf, chunks):
 def test_planner_uses_chunks(spark, sf):
     rows = D.s16(spark, sf)
     assert planner.choose(rows, max_group_rows=200)["strategy"] == "chunked" and planner.choose(rows)["strategy"] == "grouped"
-    a = planner.clean(rows, USERS, max_group_rows=400)
-    assert _clean(a) == _clean(batch.clean_batch(rows, USERS, Params(max_lookback=planner.CHUNK_LOOKBACK)))
+    got = _clean(planner.clean(rows, USERS, max_group_rows=400))
+    want = _clean(batch.clean_batch(rows, USERS, Params(max_lookback=planner.CHUNK_LOOKBACK)))
+    assert [a[:2] for a in got] == [b[:2] for b in want] and np.allclose([a[2] for a in got], [b[2] for b in want], atol=1e-9)
 
 
 # ---- layout ----
@@ -275,6 +276,7 @@ def test_sql_surface(spark, sf):
     s.createOrReplaceTempView("users_in")
     got = spark.sql("SELECT * FROM clean_series(TABLE(users_in) PARTITION BY series_id ORDER BY (t), 3600.0D, -60.0D, 60.0D)")
     assert _clean(got) == _clean(batch.clean_batch(s, USERS))
-    q = spark.sql("SELECT series_id, series_quality(t, x[0], 0.01D) AS q, count(*) AS n FROM users_in GROUP BY series_id").first()
-    assert f'"rows": {q["n"]}' in q["q"]
+    n = {r["series_id"]: r["count"] for r in s.groupBy("series_id").count().collect()}
+    for r in spark.sql("SELECT series_id, series_quality(t, x[0], 0.01D) AS q FROM users_in GROUP BY series_id").collect():
+        assert f'"rows": {n[r["series_id"]]}' in r["q"]
     assert spark.sql("SELECT dtw_distance(array(1D, 2D, 3D), array(1D, 2D, 2D, 3D), -1) AS d").first()["d"] == 0.0

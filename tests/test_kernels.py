@@ -141,3 +141,68 @@ def test_causal_algebra():
     assert {r[:3] for r, v in zip(tests, q, strict=True) if v < 0.01} == {(0, 1, 1)}
     theta, bias = C.ols(cov, mean, 2, [[], [0]])
     assert theta[1, 0] == pytest.approx(0.8, abs=0.05) and np.isnan(bias[0])
+
+
+# ---- second round ----
+
+
+def _random_series(rng, n, d):
+    x = np.cumsum(rng.normal(size=(n, d)), axis=0)
+    x[rng.random(n) < 0.2] += 10 * rng.normal()
+    return x
+
+
+def test_envelope_gives_the_additive_recurrence():
+    rng = np.random.default_rng(5)
+    for trial in range(40):
+        n, d = int(rng.integers(1, 50)), 1 + trial % 3
+        x, t = _random_series(rng, n, d), np.cumsum(rng.integers(1, 4, n)).astype(float)
+        b = SpeedBounds(-2, 2, "signed", 1.0) if d == 1 else SpeedBounds(0, 3, "norm", 1.0)
+        s = P.scores(x, *P.moments(x), 0.3)
+        want, _, _ = P.path_dp(x, t, s, b, Params(k=None))
+        got, prev = P.tree_path(x, t, s, b, Params(k=None, search="envelope"))
+        assert np.allclose(got, want)
+        assert all(j == i or P.feasible(x[i], t[i], x[j : j + 1], t[j : j + 1], b)[0] for i, j in enumerate(prev))
+
+
+def test_envelope_updates_stay_near_linear():
+    rng, counts = np.random.default_rng(6), []
+    for n in (64, 128, 256):
+        x, t, stats = _random_series(rng, n, 1), np.arange(float(n)), {}
+        P.tree_path(x, t, P.scores(x, *P.moments(x), 0.3), SpeedBounds(-2, 2, "signed", 1.0), Params(k=None, search="envelope"), stats=stats)
+        counts.append(stats["updates"] / (n * np.log2(n) ** 2))
+    assert max(counts) < 1.5
+
+
+@pytest.mark.parametrize("anchor", ["successor", "terminal"])
+def test_windows_side_by_side_equal_each_window(anchor):
+    rng = np.random.default_rng(7)
+    for trial in range(30):
+        n, d = int(rng.integers(0, 50)), 1 + trial % 3
+        x, t = _random_series(rng, n, d), np.cumsum(rng.integers(0, 3, n)).astype(float)
+        if trial % 3 == 0:
+            x[rng.random(n) < 0.1] = np.nan
+        b = SpeedBounds(-2, 2, "signed", 1.0) if d == 1 else SpeedBounds(0, 3, "norm", 1.0)
+        p = Params(window=int(rng.integers(2, 12)), anchor=anchor, k=(None, 2, 5)[trial % 3])
+        got, _ = P.window_anchors(x, t, b, p, block=16)
+        out, changed = P.egress_chain(x, t, got, b)
+        last = None
+        for og in range(n):
+            xs, ts = x[og : og + p.window], t[og : og + p.window]
+            a = P.best_anchor(xs, ts, P.scores(np.nan_to_num(xs), *P.moments(xs), p.alpha), b, p)
+            assert got[og] == (-1 if a is None else og + a)
+            prev = (None, None) if last is None else last
+            want, flag = P.egress(*prev, x[og], t[og], None if a is None else xs[a], None if a is None else ts[a], b)
+            assert np.allclose(out[og], want, equal_nan=True) and changed[og] == flag
+            last = (want, t[og])
+
+
+def test_pairs_tested_grow_with_k_not_with_length():
+    rng, stats = np.random.default_rng(9), []
+    for n in (200, 400):
+        x, t, one, every = _random_series(rng, n, 1), np.arange(float(n)), {}, {}
+        s = P.scores(x, *P.moments(x), 0.01)
+        P.path_dp(x, t, s, SpeedBounds(-20, 20), Params(), one)
+        P.path_dp(x, t, s, SpeedBounds(-20, 20), Params(k=None), every)
+        stats.append((one["tested"], every["tested"]))
+    assert stats[1][0] < 3 * stats[0][0] and stats[1][1] > 3.5 * stats[0][1]
