@@ -37,26 +37,36 @@ def clean_stream(rows: DataFrame, b: SpeedBounds, p: Params = Params(), watermar
     def step(key, batches, state):
         # buffer: (t, x) not yet left; last: the last cleaned row; raw: the raw row before the buffer
         buffer, last, raw = pickle.loads(state.get[0]) if state.exists else ([], None, None)
+        mark = state.getCurrentWatermarkMs() * 1000
         for pdf in batches:
-            buffer += [(ts.value // 1000, list(x)) for ts, x in zip(pdf["t"], pdf["x"], strict=True) if x is not None and len(x)]
+            # Spark itself lets late rows of one more batch through.
+            buffer += [(ts.value // 1000, list(x)) for ts, x in zip(pdf["t"], pdf["x"], strict=True) if x is not None and len(x) and (ts.value // 1000 > mark or mark <= 0)]
         buffer.sort(key=lambda r: r[0])
-        ended = state.hasTimedOut
-        ready = len(buffer) if ended else int(np.searchsorted([r[0] for r in buffer], state.getCurrentWatermarkMs() * 1000, side="right"))
-        out, at = [], 0
-        while at < ready and (ended or ready - at >= p.window):
-            span = buffer[at : min(at + p.window, ready)]
-            x, t = np.array([r[1] for r in span], float), np.array([r[0] for r in span], float) / 1e6 / b.unit
-            bounds = b.for_dims(x.shape[1])
-            s = paths.scores(np.nan_to_num(x), *paths.moments(x), p.alpha, p.kind)
-            if model is not None:
-                before = x[:0] if raw is None else np.array([raw], float)
-                s = w_stats * s + (1 - w_stats) * causal_scores(np.concatenate([before, x]), model)[len(before) :]
-            a = paths.best_anchor(x, t, s, bounds, p)
-            clean, changed = paths.egress(None if last is None else np.array(last[1]), None if last is None else last[0] / 1e6 / b.unit, x[0], t[0], x[a] if a is not None else None, t[a] if a is not None else None, bounds)
-            out.append((key[0], pd.Timestamp(span[0][0] * 1000), span[0][1], clean.tolist(), bool(changed)))
-            last, raw = (span[0][0], clean.tolist()), span[0][1]
-            at += 1
-        buffer = buffer[at:]
+        ended, out, idle = state.hasTimedOut, [], int(idle_s * 1e6)
+        while buffer:
+            if last is not None and buffer[0][0] - last[0] > idle:
+                last = raw = None
+            # The rows up to the next pause; it is a pause for good once the watermark has passed it.
+            cut = next((q + 1 for q in range(len(buffer) - 1) if buffer[q + 1][0] - buffer[q][0] > idle), len(buffer))
+            whole = ended or (cut < len(buffer) and mark >= buffer[cut - 1][0] + idle)
+            ready, at = cut if whole else int(np.searchsorted([r[0] for r in buffer[:cut]], mark, side="right")), 0
+            while at < ready and (whole or ready - at >= p.window):
+                span = buffer[at : min(at + p.window, ready)]
+                x, t = np.array([r[1] for r in span], float), np.array([r[0] for r in span], float) / 1e6 / b.unit
+                bounds = b.for_dims(x.shape[1])
+                s = paths.scores(np.nan_to_num(x), *paths.moments(x), p.alpha, p.kind)
+                if model is not None:
+                    before = x[:0] if raw is None else np.array([raw], float)
+                    s = w_stats * s + (1 - w_stats) * causal_scores(np.concatenate([before, x]), model)[len(before) :]
+                a = paths.best_anchor(x, t, s, bounds, p)
+                clean, changed = paths.egress(None if last is None else np.array(last[1]), None if last is None else last[0] / 1e6 / b.unit, x[0], t[0], x[a] if a is not None else None, t[a] if a is not None else None, bounds)
+                out.append((key[0], pd.Timestamp(span[0][0] * 1000), span[0][1], clean.tolist(), bool(changed)))
+                last, raw = (span[0][0], clean.tolist()), span[0][1]
+                at += 1
+            buffer = buffer[at:]
+            if not whole:
+                break
+            last = raw = None
         if ended:
             state.remove()
         else:
