@@ -15,7 +15,8 @@ elements in which x differs from the hub, two sets that share no element of D di
 needs at least (f(x) + f(y)) / 2 shared elements of D, f(x) = |D(x)| - k |x|,
 k = (1 - t) / (1 + t).  So those members are joined by hub and element on the first elements
 of D only (as many as the needed overlap leaves, elements outside the hub first, those known
-to be frequent last), which meets every linked pair and hardly any other.  No cap applies.
+to be frequent last), where what stands behind the element still suffices; that meets every
+linked pair and hardly any other.  No cap applies.
 Pairs are tested from cheap to full: set sizes, signatures, then the full sets.  Misses come
 only from banding (32 bands of 4 rows: below 1e-7 for a link at 0.8) and from the signature
 test (six standard errors: below 1e-8).  Keys that a large share of the rows may hold (a set,
@@ -160,7 +161,7 @@ def _differ(percent: int, frequent: np.ndarray):
     @lean
     def run(batches):
         for batch in batches:
-            out = []
+            out, size, mine = [], [], []
             for apart, x, p in zip(*(batch.column(n) for n in ("is_open", "items_a", "items_b")), strict=True):
                 x, p = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(p.as_py(), np.uint64)
                 new, gone = np.setdiff1d(x, p, assume_unique=True), np.setdiff1d(p, x, assume_unique=True)
@@ -171,9 +172,11 @@ def _differ(percent: int, frequent: np.ndarray):
                 shared = own - down * len(p) if apart.as_py() else own + down * len(p)
                 need = max(1, far, shared // (2 * up) + 1)
                 out.append(d[: max(0, len(d) - need + 1)].view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column("rep"), batch.column("hub"), batch.column("n"), batch.column("is_open"), pa.array(out, pa.list_(pa.int64()))], names=["rep", "hub", "n", "is_open", "d"])
+                size.append(len(d))
+                mine.append(own)
+            yield pa.RecordBatch.from_arrays([batch.column("rep"), batch.column("hub"), batch.column("n"), batch.column("is_open"), pa.array(size, pa.int64()), pa.array(mine, pa.int64()), pa.array(out, pa.list_(pa.int64()))], names=["rep", "hub", "n", "is_open", "size", "own", "d"])
 
-    return run, "rep long, hub long, n long, is_open boolean, d array<long>"
+    return run, "rep long, hub long, n long, is_open boolean, size long, own long, d array<long>"
 
 
 @lean
@@ -277,9 +280,11 @@ def near_duplicates(docs: DataFrame, w: int = 5, percent: int = 80, bands: int =
     groups = state.join(busy, "bucket", "left_semi").where("rep <> hub").select("rep", "hub", "n", "is_open").distinct()
     run, kind = _differ(percent, frequent_elements(sets))
     differing = groups.join(side("a", "rep", sig=False), "rep").join(side("b", "hub", sig=False), "hub").select("rep", "hub", "n", "is_open", "items_a", "items_b").mapInArrow(run, kind)
-    parts = stash(differing.select("rep", "hub", "n", "is_open", F.explode("d").alias("item")).join(component("component", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep")), "differences")
+    parts = stash(differing.select("rep", "hub", "n", "is_open", "size", "own", F.posexplode("d").alias("pos", "item")).join(component("component", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep")), "differences")
     x, y = parts.where("is_open").alias("x"), parts.alias("y")
-    fresh = f"x.component <> y.component AND (NOT y.is_open OR x.rep < y.rep) AND 100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n)"
+    # The first shared element leaves as many as stand behind it; the pair needs (f(x) + f(y)) / 2.
+    enough = f"x.own + y.own <= {2 * (100 + percent)} * least(x.size - x.pos, y.size - y.pos)"
+    fresh = f"{enough} AND x.component <> y.component AND (NOT y.is_open OR x.rep < y.rep) AND 100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n)"
     pairs = x.join(y, (F.col("x.hub") == F.col("y.hub")) & (F.col("x.item") == F.col("y.item")) & F.expr(fresh)).select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b"))
     comp = merged(confirmed(pairs.distinct()))
     discard(parts)
