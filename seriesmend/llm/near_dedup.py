@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, hash_strings, lean, mix64, split_words, stash
+from .common import discard, hash_strings, lean, mix64, sliced, split_words, stash
 
 BANDS, ROWS = 32, 4
 _SLICE = 4096
@@ -82,13 +82,6 @@ def minima(items: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return best
 
 
-def sliced(batches, rows: int):
-    """Batches of at most `rows` rows."""
-    for batch in batches:
-        for k in range(0, batch.num_rows, rows):
-            yield batch.slice(k, rows)
-
-
 def _signer(w: int, bands: int, rows: int):
     a, b = hash_family(bands * rows)
     salt = mix64(np.arange(1, bands + 1, dtype=np.uint64))

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, lean, n_partitions, stash
+from .common import WORD_RE, lean, n_partitions, sliced, stash
 
 CAPACITIES = (256, 512, 1024, 2048)
 #: Fixed cost of a sequence (padding to alignment, launch), in tokens.
@@ -161,7 +161,7 @@ def tokenized(docs: DataFrame, path: str) -> tuple[DataFrame, int]:
 
     @lean
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches, 4000):
             for first, off, ids in encode_texts(batch.column(1), path):
                 flat, off = ids.astype(kind), off.tolist()
                 part = batch.column(0).slice(first, len(off) - 1)

@@ -80,7 +80,7 @@ class WordEncoder:
         if got is None:
             text = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.alphabet)
             got = [t.id for t in self.model.tokenize(text)]
-            if len(self.known) > 200_000:
+            if len(self.known) > 60_000:
                 self.known.clear()
             self.known[piece] = got
         return got

@@ -31,11 +31,13 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import hash_strings, lean, mix64, sample_ids, split_words, stash
+from .common import hash_strings, lean, mix64, sample_ids, sliced, split_words, stash
 
 _TRIM = ".,!?;:()[]{}\"'`*$%&#|<>"
 
 
+#: Texts whose features are counted at once.
+SLICE = 2000
 #: Besides whole words, their beginnings of these lengths are features (0: the word).
 STEMS = (0, 4, 5, 6, 7, 8)
 
@@ -77,7 +79,7 @@ def _bags(only: np.ndarray | None = None):
 
     @lean
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches, SLICE):
             rows, words, n = _counts(batch.column(2), only)
             cut = np.searchsorted(rows, np.arange(batch.num_rows + 1))
             spans = list(zip(cut[:-1], cut[1:], strict=True))
@@ -94,7 +96,7 @@ def _half(ids):
 @lean
 def _frequencies(batches):
     """Documents that hold a feature, by half and class: (word, n00, n01, n10, n11) a batch."""
-    for batch in batches:
+    for batch in sliced(batches, 500):
         words = [np.frombuffer(w, np.uint64) for w in batch.column("words").to_pylist()]
         cell = 2 * _half(batch.column("doc_id").to_numpy()) + (batch.column("grade").to_numpy() > 0)
         seen, inv = np.unique(np.concatenate(words), return_inverse=True)
@@ -247,7 +249,7 @@ def scores(docs: DataFrame, model: CumulativeLink) -> DataFrame:
 
     @lean
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches, SLICE):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(batch.column(1)))], names=["doc_id", "z"])
 
     return docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, z double")
@@ -301,7 +303,7 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, per_class: int = 1500, thresh
 
     @lean
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches, SLICE):
             yield batch.filter(pa.array(model.exceed(model.score(batch.column(at)))[:, 0] < threshold))
 
     return docs.mapInArrow(run, docs.schema)
