@@ -23,14 +23,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
 
 
-def stash(df: DataFrame, label: str, partition_by: str | None = None) -> DataFrame:
+def stash(df: DataFrame, label: str, partition_by: str | None = None, codec: str = "snappy") -> DataFrame:
     """Cut the lineage: write df as Parquet into the shared folder and read it back.
 
     Executors may be lost at any time afterwards; the files stay.  They live as long as
     checkpoints do there (the cluster's retention), like those of DataFrame.checkpoint()."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/seriesmend/{label}-{uuid.uuid4().hex}"
-    writer = df.write.mode("overwrite")
+    writer = df.write.mode("overwrite").option("compression", codec)
     if partition_by:
         writer.partitionBy(partition_by).parquet(path)
     else:

@@ -126,7 +126,7 @@ def pack(docs: DataFrame, length, capacities=CAPACITIES, overhead: float = OVERH
     sized = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(length.cast("long"), F.lit(0)).alias("n"), F.col(payload).alias("payload") if payload else F.lit(None).cast("binary").alias("payload"))
     cuts = F.expr(f"transform(sequence(0L, greatest(0L, CAST(ceil(n / {top}) AS BIGINT) - 1L)), i -> struct(i AS piece, least({top}L, n - i * {top}L) AS length))")
     pieces = sized.select("doc_id", "payload", F.explode(cuts).alias("p")).select("doc_id", "p.piece", (F.col("p.piece") * top).alias("piece_start"), F.col("p.length").alias("length"), F.expr(f"substring(payload, CAST(p.piece * {top * width} + 1 AS INT), CAST(p.length * {width} AS INT))").alias("payload"))
-    pieces = stash(pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(shards)).cast("int")), "pieces")
+    pieces = stash(pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(shards)).cast("int")), "pieces", codec="zstd")
     tally = stash(pieces.where("length > 0").groupBy("length", "shard").agg(F.count("*").alias("n")), "tally")
     histogram = {r[0]: r[1] for r in tally.groupBy("length").agg(F.sum("n")).collect()}  # at most `top` rows
     placements, bins = plan_bins(histogram, capacities, overhead)
