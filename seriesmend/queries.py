@@ -628,10 +628,14 @@ def _uni(name):
     return run
 
 
+#: Methods of the registered comparison on series of more than eight dimensions; `compare` takes all.
+WIDE = {"path_batch", "path_stream", "path_causal", "identity", "b_ewma", "b_speed_window", "b_cluster_speed", "b_row_constraint", "b_recon_detect", "b_impute_detect"}
+
+
 def _multi(name):
     def run(spark, sf):
         make, b, dims = MULTI_SETS[name]
-        return compare(_scaled_noisy(make(spark, sf)), b, name, dims)
+        return compare(_scaled_noisy(make(spark, sf)), b, name, dims, WIDE if dims > 8 else None)
 
     return run
 
