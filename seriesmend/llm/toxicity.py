@@ -125,7 +125,7 @@ class CumulativeLink:
         if len(self.words) == 0:
             return np.zeros(n)
         rows, words, count = _counts(texts, self.words)
-        return np.bincount(rows, self.weights[np.searchsorted(self.words, words)] * np.log1p(count), n)
+        return np.bincount(rows, self.weights[np.searchsorted(self.words, words)] * np.log1p(count), n).astype(float)  # counts of nothing are whole numbers
 
 
 def fit_cumulative_link(x: np.ndarray, grade: np.ndarray, l2: float = 0.01, steps: int = 400) -> tuple[np.ndarray, np.ndarray]:
