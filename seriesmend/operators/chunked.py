@@ -140,7 +140,7 @@ def _pointers(b: SpeedBounds, p: Params):
             came[i] = 0 if j == i else c.left - j if j < c.left else came[j]
         own = dp[c.left :]
         top = own.max() if len(own) else -np.inf
-        end = int(np.flatnonzero(own > top - TIE)[0]) if np.isfinite(top) else -1
+        end = int(np.flatnonzero(own >= top - TIE)[0]) if np.isfinite(top) else -1
         rows = list(c.tail(p.max_lookback))
         sid, chunk = c.key()
         return pa.table({"series_id": [sid], "chunk": pa.array([chunk], pa.int32()), "top": pa.array([float(top)]), "end": pa.array([c.own - end if end >= 0 else 0], pa.int64()), "end_came": pa.array([int(came[c.left + end]) if end >= 0 else 0], pa.int64()), "came": pa.array([came[rows].tolist()], pa.list_(pa.int64()))})
@@ -156,7 +156,7 @@ def _exits(table: pa.Table) -> pa.Table:
     tops = np.array([x["top"] for x in r])
     out = np.zeros(len(r), np.int64)
     if len(r) and np.isfinite(tops).any():
-        k = int(np.flatnonzero(tops > tops.max() - TIE)[0])
+        k = int(np.flatnonzero(tops >= tops.max() - TIE)[0])
         back, came = r[k]["end"], r[k]["end_came"]
         while True:
             out[k] = back

@@ -122,6 +122,14 @@ def test_chunks_equal_one_task(spark, sf, chunks):
         assert a[:2] == b[:2] and a[2][0] == pytest.approx(b[2][0], abs=1e-9)
 
 
+def test_chunks_of_a_heavy_path(spark):
+    """Beyond a weight of 8,192 the tie tolerance is below the spacing of floats."""
+    rows = spark.range(20_000).select(F.lit("a").alias("series_id"), F.timestamp_seconds("id").alias("t"), F.array(F.when(F.col("id") % 1000 == 7, 500.0).otherwise(F.col("id") % 2)).alias("x"))
+    b, p = SpeedBounds(-2.0, 2.0, "signed", 1.0), Params(soft=False, max_lookback=4)
+    want, got = (sorted((r["t"], r["x_clean"][0], r["is_dirty"]) for r in d.collect()) for d in (batch.clean_batch(rows, b, p), chunked.clean_chunked(rows, b, p, 3)))
+    assert got == want and sum(r[2] for r in got) == 20
+
+
 def test_planner_uses_chunks(spark, sf):
     rows = D.s16(spark, sf)
     assert planner.choose(rows, max_group_rows=200)["strategy"] == "chunked" and planner.choose(rows)["strategy"] == "grouped"

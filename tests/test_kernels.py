@@ -206,3 +206,8 @@ def test_pairs_tested_grow_with_k_not_with_length():
         P.path_dp(x, t, s, SpeedBounds(-20, 20), Params(k=None), every)
         stats.append((one["tested"], every["tested"]))
     assert stats[1][0] < 3 * stats[0][0] and stats[1][1] > 3.5 * stats[0][1]
+
+
+def test_best_end_of_heavy_paths():
+    dp, prev = np.array([1.0, 20_000.0, 20_000.0]), np.array([0, 0, 1])
+    assert P.trace(dp, prev, Params()).tolist() == [True, True, False]
