@@ -42,6 +42,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import bpe
 from .common import lean, mix64, n_partitions, shared_dir, split_words
 
 END_ID = 1
@@ -71,8 +72,12 @@ class WordEncoder:
         self.normal = self.whole.normalizer.normalize_str
         # Plain words are composed and hold no white space, so of these steps only lower case tells.
         steps = [n for n in spec["normalizer"].get("normalizers", []) if n["type"] != "NFC" and n.get("pattern") != {"Regex": r"\s+"}]
-        if [n["type"] for n in steps] == ["Lowercase"]:
+        lower = [n["type"] for n in steps] == ["Lowercase"]
+        if lower:
             self.normal = str.lower
+        letters = [chr(b) if b in keep else self.alphabet[b] for b in range(256)]
+        self.merges = bpe.Merges.of(spec, letters)
+        self.latin = lower and split == bpe.SPLIT
         self.known: dict[str, list[int]] = {}
 
     def piece(self, piece: str) -> list[int]:
@@ -85,30 +90,55 @@ class WordEncoder:
             self.known[piece] = got
         return got
 
+    def pieces(self, pieces: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of distinct pieces (large binary) in a row, and the number of ids of each."""
+        data, off = bpe.raw(pieces)
+        size = np.diff(off)
+        short = (size > 0) & (size <= bpe.LONGEST) & (self.merges is not None)
+        rest = [self.piece(pieces[i].as_py().decode()) for i in np.flatnonzero(~short).tolist()]
+        if not rest:
+            return self.merges(data, off)
+        some = pieces.filter(pa.array(short))
+        ids, n = self.merges(*bpe.raw(some)) if len(some) else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+        return interlace(short, ids, n, np.fromiter(itertools.chain.from_iterable(rest), np.uint32), np.fromiter(map(len, rest), np.int64, len(rest)))
+
+    def plain(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """As a call, for plain words."""
+        quoted = pc.match_substring(words, "'").to_numpy(zero_copy_only=False) if self.latin else np.ones(len(words), bool)
+        if self.latin and not quoted.any():
+            pieces, word = bpe.latin_pieces(words)
+        elif quoted.all():
+            found = self.split.findall(self.normal(" ".join(words.to_pylist())))
+            pieces = pa.array(found, pa.large_string())
+            blank = pc.equal(pieces, " ").to_numpy(zero_copy_only=False)
+            pieces, word = pieces.filter(pa.array(~blank)).cast(pa.large_binary()), np.cumsum(blank)[~blank]
+        else:
+            return interlace(quoted, *self.plain(words.filter(pa.array(quoted))), *self.plain(words.filter(pa.array(~quoted))))
+        coded = pieces.dictionary_encode()
+        codes = coded.indices.to_numpy()
+        flat, n = self.pieces(coded.dictionary)
+        return gather(flat, n, codes), np.bincount(word, n[codes], len(words)).astype(np.int64)
+
     def __call__(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all words in a row, and the number of ids of each word."""
-        simple = pc.match_substring_regex(words, PLAIN).to_numpy(zero_copy_only=False) if len(words) else np.zeros(0, bool)
-        plain, size = np.flatnonzero(simple), np.zeros(len(words), np.int64)
-        odd = {i: self.whole.encode(w, add_special_tokens=False).ids for i, w in zip(np.flatnonzero(~simple).tolist(), words.filter(pa.array(~simple)).to_pylist(), strict=True)}
-        pieces = self.split.findall(self.normal(" ".join(words.take(pa.array(plain)).to_pylist())))
-        coded = pa.array(pieces, pa.large_string()).dictionary_encode()
-        codes, texts = coded.indices.to_numpy(), coded.dictionary.to_pylist()
-        del pieces, coded
-        each = [[] if t == " " else self.piece(t) for t in texts]
-        n = np.fromiter(map(len, each), np.int64, len(each))
-        flat = np.fromiter(itertools.chain.from_iterable(each), np.uint32, int(n.sum()))
-        ends = np.array([t == " " for t in texts], bool)
-        if len(plain):
-            word = plain[np.cumsum(ends[codes])]
-            size += np.bincount(word, n[codes], len(words)).astype(np.int64)
-        ids = gather(flat, n, codes)
-        if odd:
-            size[list(odd)] = [len(x) for x in odd.values()]
-            out = np.zeros(int(size.sum()), np.uint32)
-            out[np.repeat(simple, size)] = ids
-            out[np.repeat(~simple, size)] = np.fromiter(itertools.chain.from_iterable(odd.values()), np.uint32)
-            ids = out
-        return ids, size
+        if not len(words):
+            return np.zeros(0, np.uint32), np.zeros(0, np.int64)
+        simple = pc.match_substring_regex(words, PLAIN).to_numpy(zero_copy_only=False)
+        odd = [self.whole.encode(w, add_special_tokens=False).ids for w in words.filter(pa.array(~simple)).to_pylist()]
+        some = words if simple.all() else words.filter(pa.array(simple))
+        ids, size = self.plain(some) if len(some) else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+        return interlace(simple, ids, size, np.fromiter(itertools.chain.from_iterable(odd), np.uint32), np.fromiter(map(len, odd), np.int64, len(odd)))
+
+
+def interlace(mine: np.ndarray, a: np.ndarray, n_a: np.ndarray, b: np.ndarray, n_b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two rows of lists (laid end to end, with their sizes) as one: a's where `mine`, b's elsewhere."""
+    if mine.all():
+        return a, n_a
+    size = np.zeros(len(mine), np.int64)
+    size[mine], size[~mine] = n_a, n_b
+    out, own = np.zeros(int(size.sum()), np.uint32), np.repeat(mine, size)
+    out[own], out[~own] = a, b
+    return out, size
 
 
 def gather(flat: np.ndarray, size: np.ndarray, codes: np.ndarray) -> np.ndarray:

@@ -424,6 +424,23 @@ def ids_by_hand(path, text):
 ODD_TEXTS = ["it's WE'LL they've 'S I'M", "<|endoftext|> a<|startoftext|>b <|endof", "naïve Éçole ÀÉÎ ÿ ß ſ İ ı", "é àb ﬁ  x y\u0085z", "中文字 かな 🙂👍🏽 ﷺ", "1234 5.6 --- ...!!! a_b __ x²½", "ǅ ΣΑΣ ς ​ ﻿ ­", "\x1c\x1d a\x00b", "»«¡¿ª°·µ"]
 
 
+def test_words_encode_side_by_side(path):
+    """Short pieces are merged in matrices, not one by one in the model, and give the model's ids."""
+    rng = np.random.default_rng(5)
+    signs = [*map(chr, [*range(33, 127), *range(0xA1, 0xAD), *range(0xAE, 0x100)]), *"aeiouthnrs''''0123²½ÀÉ"]
+    words = {"".join(rng.choice(signs, n)) for n in rng.integers(1, 60, 4000)} | {"ab" * n for n in range(1, 60)} | {"é" * n for n in range(1, 60)}
+    words |= {w for t in ODD_TEXTS for w in t.split()} | {"it's", "'S'S", "we'LL've", "!'s", "1'd", "''ve"}
+    words = sorted(w for w in words if w.split() == [w])
+    encode = token_store.WordEncoder(path)
+    ids, size = encode(pa.array(words, pa.large_string()))
+    ends = np.cumsum(size)
+    for w, end, n in zip(words, ends.tolist(), size.tolist(), strict=True):
+        assert ids[end - n : end].tolist() == encode.whole.encode(w, add_special_tokens=False).ids, w
+    assert all(len(p.encode()) > 64 for p in encode.known) and [len(x) for x in encode(pa.array([], pa.large_string()))] == [0, 0]
+    encode.merges, encode.latin = None, False  # as for a file whose model or split has more to it
+    assert all((a == b).all() for a, b in zip((ids, size), encode(pa.array(words, pa.large_string())), strict=True))
+
+
 def test_store_round_trip(spark, texts, path):
     cases = dict(enumerate([*ODD_TEXTS, *AWKWARD])) | {100 + k: t for k, t in itertools.islice(texts.items(), 80)} | {-5: "the same text " * 400, 9999: "the same text " * 400}
     d = spark.createDataFrame([(k, t, "z", 3) for k, t in cases.items()], "doc_id long, text string, hash string, seq int").repartition(5)
