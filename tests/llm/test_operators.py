@@ -463,6 +463,15 @@ def test_store_round_trip(spark, texts, path):
     assert token_store.merkle_root(spark, again) == root
 
 
+def test_store_encodes_without_the_model(path):
+    """Short pieces of a store's texts never go through the model one by one."""
+    encode = token_store.encoder(path)
+    encode.known.clear()
+    texts = pa.array(["it's naïve, isn't it? 12²", None, "Éçole " * 40 + "x" * 70])
+    got = [ids[a:b].tolist() for _, off, ids in token_store.encode_texts(texts, path) for a, b in zip(off[:-1], off[1:], strict=True)]
+    assert got == [ids_by_hand(path, t) for t in texts.to_pylist()] and list(encode.known) == ["x" * 70]
+
+
 def test_store_repeats_and_empty(spark, path):
     d = spark.createDataFrame([(3, "a b"), (3, "a b"), (3, "c"), (None, None)], "doc_id long, text string")
     rows = sorted((r["start"], r["doc_id"] or -1, r["n_tokens"]) for r in token_store.read_back(spark, token_store.write_store(d, path)).collect())
