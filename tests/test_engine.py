@@ -288,3 +288,10 @@ def test_sql_surface(spark, sf):
     for r in spark.sql("SELECT series_id, series_quality(t, x[0], 0.01D) AS q FROM users_in GROUP BY series_id").collect():
         assert f'"rows": {n[r["series_id"]]}' in r["q"]
     assert spark.sql("SELECT dtw_distance(array(1D, 2D, 3D), array(1D, 2D, 2D, 3D), -1) AS d").first()["d"] == 0.0
+
+
+def test_compared_frame_is_built_once(spark, sf):
+    n = noise.inject_points(D.s1m(spark, sf))
+    assert "md5" in n._jdf.queryExecution().optimizedPlan().toString()
+    d = Q.compare(n, Q.BY_DAY, "S1m", only={"identity", "b_ewma"})
+    assert "md5" not in d._jdf.queryExecution().optimizedPlan().toString() and d.count() == 2

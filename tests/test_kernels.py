@@ -211,3 +211,25 @@ def test_pairs_tested_grow_with_k_not_with_length():
 def test_best_end_of_heavy_paths():
     dp, prev = np.array([1.0, 20_000.0, 20_000.0]), np.array([0, 0, 1])
     assert P.trace(dp, prev, Params()).tolist() == [True, True, False]
+
+
+@pytest.mark.parametrize("search", ["tree", "literal"])
+@pytest.mark.parametrize("anchor", ["successor", "terminal"])
+def test_tree_windows_side_by_side_equal_one_by_one(search, anchor):
+    rng = np.random.default_rng(5)
+    for k, (d, mode) in enumerate([(1, "signed"), (2, "norm"), (3, "per_dim")] * 6):
+        n = int(rng.integers(1, 90))
+        x = rng.normal(0, 1, (n, d)).cumsum(axis=0)
+        x = np.round(x) if k % 3 == 1 else x
+        x[rng.random(x.shape) < 0.03] = np.nan
+        t = np.sort(np.round(rng.random(n) * n, 1))
+        hi = float(rng.random() * 2)
+        b, p = SpeedBounds(0.0 if mode == "norm" else -hi, hi, mode, 1.0), Params(search=search, anchor=anchor, window=int(rng.integers(2, 12)))
+        got, _, sure = P.window_anchors_tree(x, t, b, p, block=16)
+        for og in np.flatnonzero(sure):
+            xs = x[og : og + p.window]
+            a = P.best_anchor(xs, t[og : og + p.window], P.scores(xs, *P.moments(xs), p.alpha), b, p)
+            assert got[og] == (-1 if a is None else og + a)
+    # Without equal values every whole window is decided side by side.
+    x, t = rng.normal(0, 1, (500, 2)).cumsum(axis=0), np.arange(500.0)
+    assert P.window_anchors_tree(x, t, SpeedBounds(0.0, 2.0, "norm", 1.0), Params(search=search, anchor=anchor))[2][:490].all()
