@@ -55,6 +55,12 @@ def _trim_function():
         return lambda _: 0
 
 
+def give_back() -> None:
+    """Return freed memory to the system, where the driver is done with a large piece of work."""
+    pa.default_memory_pool().release_unused()
+    _trim_function()(0)
+
+
 def lean(run):
     """A batch function whose worker gives freed memory back after every batch.
 

@@ -43,7 +43,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import lean, mix64, n_partitions, shared_dir, split_words
+from .common import give_back, lean, mix64, n_partitions, shared_dir, split_words
 
 END_ID = 1
 _WINDOW = 16
@@ -147,9 +147,21 @@ def gather(flat: np.ndarray, size: np.ndarray, codes: np.ndarray) -> np.ndarray:
     return flat[np.repeat((np.cumsum(size) - size)[codes] - (np.cumsum(n) - n), n) + np.arange(n.sum())]
 
 
+def vocabulary_size(path: str) -> int:
+    """Tokens of a tokenizer file, added ones included."""
+    with open(path, encoding="utf-8") as file:
+        spec = json.load(file)
+    vocab = spec["model"]["vocab"]
+    return len({*(vocab if isinstance(vocab, dict) else (v[0] for v in vocab)), *(a["content"] for a in spec.get("added_tokens") or [])})
+
+
 def id_width(path: str) -> int:
-    """Bytes that every id of a tokenizer file fits in (2 or 4)."""
-    return 2 if encoder(path).whole.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
+    """Bytes that every id of a tokenizer file fits in (2 or 4).
+
+    Asked by the driver, which holds no encoder for it."""
+    size = vocabulary_size(path)
+    give_back()
+    return 2 if size <= 1 << 16 else 4
 
 
 _encoders: dict[str, WordEncoder] = {}

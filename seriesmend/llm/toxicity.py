@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import hash_strings, lean, mix64, sample_ids, sliced, split_words, stash
+from .common import give_back, hash_strings, lean, mix64, sample_ids, sliced, split_words, stash
 
 _TRIM = ".,!?;:()[]{}\"'`*$%&#|<>"
 
@@ -207,14 +207,25 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, max_words: in
 
     rows = sorted(bags.select("doc_id", "grade", "words", "counts").mapInArrow(narrowed, _BAG).collect(), key=lambda r: r[0])  # selected features of 2 * per_class documents
     ids, grade = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], int)
-    x = np.zeros((len(rows), len(union)), np.float32)
-    for i, r in enumerate(rows):
-        x[i, np.frombuffer(r[2], np.int32)] = np.log1p(np.frombuffer(r[3], np.int32))
+    owner = np.repeat(np.arange(len(rows)), [len(r[2]) // 4 for r in rows])
+    at = np.frombuffer(b"".join(r[2] for r in rows), np.int32)
+    value = np.log1p(np.frombuffer(b"".join(r[3] for r in rows), np.int32)).astype(np.float32)
+    del rows
+
+    def dense(part: np.ndarray, columns: np.ndarray, kind=np.float32) -> np.ndarray:
+        """The counts of some rows and features as a matrix; the whole one, of all features, is never held."""
+        row, column = np.cumsum(part) - 1, np.full(len(union), -1)
+        column[columns] = np.arange(len(columns))
+        hit = part[owner] & (column[at] >= 0)
+        out = np.zeros((int(part.sum()), len(columns)), kind, order="F")
+        out[row[owner[hit]], column[at[hit]]] = value[hit]
+        return out
+
     half = _half(ids) % 2
     place = {h: np.searchsorted(union, w) for h, (w, _) in features.items()}
     level = np.where(grade > 0, 1, 0)
     for h in (0, 1):
-        mine, proof = (half == h) & (grade > 0), x[:, place[(1 - h,)][features[(1 - h,)][1]]].sum(axis=1)
+        mine, proof = (half == h) & (grade > 0), dense(np.ones(len(ids), bool), place[(1 - h,)][features[(1 - h,)][1]]).sum(axis=1)
         if mine.any():
             level[mine & (proof > np.median(proof[mine]))] = 2
     n1, n0 = (grade > 0).sum(), (grade == 0).sum()
@@ -224,19 +235,20 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, max_words: in
         part, (words, _) = np.isin(half, halves), features[halves]
         if len(words) == 0:
             return none
-        weights, cuts = fit_cumulative_link(x[part][:, place[halves]].astype(float), np.unique(level[part], return_inverse=True)[1], l2)
+        weights, cuts = fit_cumulative_link(dense(part, place[halves], float), np.unique(level[part], return_inverse=True)[1], l2)
         # The sample is balanced by class; shift the cuts to the labelled base rate.
         bad = (grade[part] > 0).mean()
         if 0 < base < 1 and 0 < bad < 1:
             cuts = cuts + np.log(bad / (1 - bad)) - np.log(base / (1 - base))
         return CumulativeLink(words, weights, cuts)
 
-    held = np.zeros(len(rows))
+    held = np.zeros(len(ids))
     for h in (0, 1):
         m = train((1 - h,))
-        held[half == h] = m.exceed(x[half == h][:, place[(1 - h,)]] @ m.weights)[:, 0] if len(m.words) else 0
+        held[half == h] = m.exceed(dense(half == h, place[(1 - h,)]) @ m.weights)[:, 0] if len(m.words) else 0
     full = train((0, 1))
     full.held = (ids, grade, held)
+    give_back()
     return full
 
 

@@ -689,3 +689,11 @@ def test_language_of_repeated_rows(spark):
     d = table(spark, "/root/testdata/sf0.01", "documents").limit(200)
     rows = langid.identify(d.unionByName(d)).collect()
     assert len(rows) == 400 and len({(r["doc_id"], r["lang_pred"], r["score"]) for r in rows}) == 200
+
+
+def test_id_width_leaves_no_encoder_with_the_driver(path, monkeypatch):
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(token_store, "_encoders", {})
+    assert token_store.id_width(path) == 2 and not token_store._encoders
+    assert token_store.vocabulary_size(path) == Tokenizer.from_file(path).get_vocab_size(with_added_tokens=True)
